@@ -5,7 +5,7 @@ def session() -> SparkSession:
     spark = (
         SparkSession.builder.master("local[8]").appName("graphmend-tests")
         .config("spark.sql.shuffle.partitions", "8").config("spark.sql.session.timeZone", "UTC")
-        .config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").config("spark.sql.warehouse.dir", "/tmp/graphmend-warehouse")
+        .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "8g").config("spark.sql.warehouse.dir", "/tmp/graphmend-warehouse")
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
