@@ -1,4 +1,8 @@
 """All queries of the engine with their SQL twins."""
 
-QUERIES: dict = {}
-ORACLE_SQL: dict = {}
+from __future__ import annotations
+
+from . import graph_queries
+
+QUERIES: dict = {**graph_queries.QUERIES}
+ORACLE_SQL: dict = {**graph_queries.ORACLE_SQL}
