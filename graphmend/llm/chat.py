@@ -110,7 +110,7 @@ def format_chat(turns: DataFrame, schemas: dict[str, dict] | None = None) -> Dat
     )
     message = F.concat(
         F.lit('{"content":'), _quoted("text"), F.lit(',"role":'), _quoted("role"),
-        F.coalesce(F.concat(F.lit(',"tool_call_id":'), _quoted("call_id")), F.lit("")), F.lit("}"),
+        F.when(F.col("call_id").isNotNull(), F.concat(F.lit(',"tool_call_id":'), _quoted("call_id"))).otherwise(F.lit("")), F.lit("}"),
     )
     chats = placed.groupBy("conv_id").agg(
         F.count("*").alias("n_turns"), F.sort_array(F.collect_list(F.struct(order.alias("o"), message.alias("j")))).alias("messages")
