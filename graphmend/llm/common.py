@@ -15,6 +15,8 @@ FILTER_BITS = 1 << 26  # 8 MB when every bit is set: the fixed bound of a member
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """One of the given tables; Arrow batches are kept to 4 MB, which bounds what a Python task holds."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", "4m")
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -106,7 +108,7 @@ def _mark(df: DataFrame) -> tuple:
 # Arrow batches ---------------------------------------------------------------
 
 
-def pieces(batches, column: str, most: int = 2 << 20):
+def pieces(batches, column: str, most: int = 1 << 20):
     """Record batches cut so that the texts of a piece hold about `most` bytes (one long text may hold more)."""
     for batch in batches:
         if batch.num_rows == 0:
@@ -121,13 +123,15 @@ def pieces(batches, column: str, most: int = 2 << 20):
 
 
 def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """The bytes of a string column end to end and the n+1 offsets; null counts as empty."""
-    column = pc.fill_null(column.cast(pa.large_binary()) if not pa.types.is_large_binary(column.type) else column, b"")
+    """The bytes of a string or binary column end to end and the n+1 offsets, without a copy; null counts as empty."""
+    if column.null_count:
+        column = pc.fill_null(column, b"" if pa.types.is_binary(column.type) or pa.types.is_large_binary(column.type) else "")
     n = len(column)
-    offsets = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + n + 1]
+    wide = pa.types.is_large_string(column.type) or pa.types.is_large_binary(column.type)
+    offsets = np.frombuffer(column.buffers()[1], np.int64 if wide else np.int32)[column.offset : column.offset + n + 1]
     data = column.buffers()[2]
     whole = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
-    return whole[offsets[0] : offsets[-1]], (offsets - offsets[0]).astype(np.int64)
+    return whole[offsets[0] : offsets[-1]], offsets.astype(np.int64) - offsets[0]
 
 
 def string_lists(values: list, per_row: np.ndarray, kind: pa.DataType) -> pa.Array:

@@ -10,7 +10,8 @@ from . import common, hashing
 from .hashing import U, mix
 
 GRAM = 32
-SYMBOL = 40  # bytes of one symbol; the length of the repeats must be a multiple of it
+DEPTH = 2  # symbols of a window
+SOME = 1 << 17  # bytes of contexts that one merge takes, unless one gram has more
 _PLACE = (1 << 28) - 1
 
 
@@ -99,7 +100,8 @@ def merge(shards: list[Shard], depth: int) -> tuple[np.ndarray, np.ndarray, np.n
     strings = np.array([s.strings for s in shards])
     before = np.concatenate([s.before for s in shards])
     heads = np.repeat(np.arange(len(shards)), strings)  # the sentinel lines stay first, by shard
-    interleave = np.concatenate([heads, np.repeat(np.arange(len(shards)), sizes - strings)]).astype(np.int32)
+    kind = np.uint16 if len(shards) < 1 << 16 else np.int64  # few shards sort by radix
+    interleave = np.concatenate([heads, np.repeat(np.arange(len(shards)), sizes - strings)]).astype(kind)
     common_prefix = np.full(len(before), depth, np.int64)
     block = np.zeros(len(before), np.int64)  # lines that agree so far; sentinels part in round 1
     top = int(strings.sum())
@@ -110,7 +112,7 @@ def merge(shards: list[Shard], depth: int) -> tuple[np.ndarray, np.ndarray, np.n
         lines = np.empty(len(before), np.int64)
         lines[np.argsort(interleave, kind="stable")] = before
         go = np.argsort(lines, kind="stable")[top:]  # lines at a string's start lead to the sentinels, which are in place
-        interleave = np.concatenate([heads.astype(np.int32), interleave[go]])
+        interleave = np.concatenate([heads.astype(kind), interleave[go]])
         symbol, origin = lines[go], block[go]
         new = np.ones(len(go), bool)
         new[1:] = (symbol[1:] != symbol[:-1]) | (origin[1:] != origin[:-1])
@@ -122,50 +124,80 @@ def merge(shards: list[Shard], depth: int) -> tuple[np.ndarray, np.ndarray, np.n
     return interleave, place, common_prefix
 
 
-def repeated_windows(data: np.ndarray, offsets: np.ndarray, group: np.ndarray, weight: np.ndarray, length: int, shard_bytes: int = 1 << 17) -> tuple[np.ndarray, np.ndarray]:
+def repeated_windows(
+    data: np.ndarray, offsets: np.ndarray, lead: np.ndarray, group: np.ndarray, weight: np.ndarray, length: int, most: int = 1 << 17, shard_strings: int = 1 << 14, powers: hashing.Powers | None = None
+) -> tuple[np.ndarray, np.ndarray]:
     """(context, window start) of every window of `length` bytes that its group of contexts holds twice or more.
 
-    A context is cut into SYMBOL strings, one for each remainder of the position, whose
-    symbols are SYMBOL bytes wide, so a window is length / SYMBOL symbols of one string.
-    weight: how often a context occurs.
+    A symbol is length / DEPTH bytes wide.  A context is cut into one string of symbols for
+    each remainder of the distance from its anchor (lead: the anchor's place), so a window is
+    DEPTH symbols of one string, and equal windows lie in strings of one remainder.  Remainders
+    are therefore independent; about `most` symbols are merged at a time, which bounds the
+    memory of a group of many contexts.  weight: how often a context occurs.
     """
-    powers = hashing.Powers()
-    ranges = hashing.Ranges(data, powers)
-    n = len(offsets) - 1
-    per = np.maximum(np.diff(offsets) - SYMBOL + 1, 0)
-    context = np.repeat(np.arange(n), per)
-    within = np.arange(per.sum()) - np.repeat(np.cumsum(per) - per, per)
-    at = offsets[:-1][context] + within
-    code = np.unique(mix(ranges(at, at + SYMBOL) ^ mix(group.astype(np.int64).view(U)[context])), return_inverse=True)[1]
-    order = np.lexsort((within, within % SYMBOL, context))
-    context, within, code = context[order], within[order], code[order]
-    name = context * SYMBOL + within % SYMBOL
-    new = np.ones(len(name), bool)
-    new[1:] = name[1:] != name[:-1]
-    string = np.cumsum(new) - 1
-    shard_of = np.cumsum(np.diff(offsets))[context] // shard_bytes
-    edges = np.concatenate([[0], np.flatnonzero(np.diff(shard_of)) + 1, [len(name)]])
-    shards, bases = [], []
+    width, powers = length // DEPTH, powers or hashing.Powers()
+    sizes = np.diff(offsets)
+    total = int(np.maximum(sizes - width + 1, 0).sum())
+    rounds = min(width, max(1, -(-total // most)))
+    cuts = np.linspace(0, width, rounds + 1).astype(np.int64)
+    out = [_repeated_of(data, offsets, lead, group, weight, width, np.arange(a, b), shard_strings, powers) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+    return np.concatenate([o[0] for o in out]), np.concatenate([o[1] for o in out])
+
+
+def _symbols(data, offsets, lead, group, width, remainders, powers):
+    """Symbol hashes of the strings of some remainders: hash, string (context-major), place in the context."""
+    sizes = np.diff(offsets)
+    low, parts = 0, []
+    while low < len(sizes):
+        high = max(low + 1, int(np.searchsorted(offsets, offsets[low] + (1 << 20), "right")) - 1)
+        high = min(high, len(sizes))
+        ranges = hashing.Ranges(data[offsets[low] : offsets[high]], powers)
+        first = (remainders[None, :] + lead[low:high, None]) % width
+        count = np.maximum((sizes[low:high, None] - width - first) // width + 1, 0).ravel()
+        string = np.repeat(np.arange(len(count)), count)
+        step = np.arange(len(string)) - np.repeat(np.cumsum(count) - count, count)
+        within = first.ravel()[string] + step * width
+        at = (offsets[low:high] - offsets[low])[string // len(remainders)] + within
+        name = hashing.mix(group[low:high].astype(np.int64).view(U))[string // len(remainders)]
+        parts.append((mix(ranges(at, at + width) ^ name), string + low * len(remainders), within))
+        low = high
+    return (np.concatenate(x) for x in zip(*parts, strict=True))
+
+
+def _repeated_of(data, offsets, lead, group, weight, width, remainders, shard_strings, powers):
+    empty = np.zeros(0, np.int64)
+    value, string, within = _symbols(data, offsets, lead, group, width, remainders, powers)
+    if not len(value):
+        return empty, empty
+    code = np.unique(value, return_inverse=True)[1]
+    context = string // len(remainders)
+    often = np.bincount(code, weight[context])[code] >= 2
+    run = often.copy()
+    for d in range(1, DEPTH):
+        run[:-d] &= often[d:] & (string[d:] == string[:-d])
+        run[len(run) - d :] = False
+    if not run.any():
+        return empty, empty
+    keep = np.zeros(string[-1] + 1, bool)
+    keep[string[run]] = True  # other strings hold no window of symbols that all occur twice
+    at = np.flatnonzero(keep[string])
+    code, context, within = np.unique(code[at], return_inverse=True)[1], context[at], within[at]
+    string = (np.cumsum(keep) - 1)[string[at]]
+    edges = np.searchsorted(string, np.arange(0, string[-1] + 1 + shard_strings, shard_strings))
+    shards = []
     for low, high in zip(edges[:-1], edges[1:], strict=True):
-        if low == high:
-            continue
         own = string[low:high] - string[low]
         shards.append(Shard(code[low:high], own, int(own[-1]) + 1))
-        bases.append(low)
-    if not shards:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    depth = length // SYMBOL
-    shard, place, shared = merge(shards, depth)
+    shard, place, shared = merge(shards, DEPTH)
     sizes = np.array([len(s.source) for s in shards])
     start = np.cumsum(sizes) - sizes
-    source = np.concatenate([np.where(s.source < 0, -1, s.source + b) for s, b in zip(shards, bases, strict=True)])[start[shard] + place]
-    run = np.cumsum(shared < depth) - 1
+    source = np.concatenate([np.where(s.source < 0, -1, s.source + b) for s, b in zip(shards, edges, strict=False)])[start[shard] + place]
+    block = np.cumsum(shared < DEPTH) - 1
     real = source >= 0
-    total = np.bincount(run[real], weight[context[source[real]]], run[-1] + 1)
+    held = np.bincount(block[real], weight[context[source[real]]], block[-1] + 1)
     whole = np.zeros(len(source), bool)
-    fits = within + length <= np.diff(offsets)[context]
-    whole[real] = fits[source[real]]
-    hit = source[whole & (total[run] >= 2)]
+    whole[real] = (within + width * DEPTH <= np.diff(offsets)[context])[source[real]]
+    hit = source[whole & (held[block] >= 2)]
     return context[hit], within[hit]
 
 
@@ -175,7 +207,7 @@ def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
     Removes each byte covered by a string of `length` bytes that also starts anywhere else in
     docs, the same text included; all judged on the input, overlaps joined.  Texts are UTF-8,
     null is empty, shorter texts keep everything.  Repeated rows are repeats of each other.
-    length: a multiple of 40.
+    length: an even number.
 
     1. Texts are cut into anchored contexts, about one per 185 bytes; (gram, context) hashes
        are counted, and grams that occur once are done with.
@@ -185,15 +217,15 @@ def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
        them by interleave refinement and reads repeated windows off the common prefixes.
     4. Windows go back to all occurrences and are cut from the texts.
     """
-    if length % SYMBOL or length < 2 * GRAM:
-        raise ValueError(f"length must be a multiple of {SYMBOL}, {2 * GRAM} at least")
+    if length % DEPTH or length < 2 * GRAM:
+        raise ValueError(f"length must be a multiple of {DEPTH}, {2 * GRAM} at least")
     spark = docs.sparkSession
     folder = common.scratch(spark)
     named = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("uid", F.xxhash64("doc_id", "text"))
 
     def find(batches):
         powers = hashing.Powers()
-        for piece in common.pieces(batches, "text", 1 << 20):
+        for piece in common.pieces(batches, "text", 1 << 19):
             data, offsets = common.utf8(piece.column(1))
             ranges = hashing.Ranges(data, powers)
             row, s0, s1, place, gram = anchors(data, offsets, ranges, length)
@@ -202,42 +234,42 @@ def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
             whole = mix(ranges(s0, s1 + length) + (place - s0).astype(U))
             uid = piece.column(0).to_numpy(zero_copy_only=False)[row]
             yield pa.RecordBatch.from_arrays(
-                [pa.array(uid), pa.array((s0 - offsets[row]).astype(np.int32)), pa.array((s1 - s0).astype(np.int32)), pa.array(gram.view(np.int64)), pa.array(whole.view(np.int64))],
-                names=["uid", "at", "extent", "gram", "context"],
+                [pa.array(uid), pa.array((s0 - offsets[row]).astype(np.int32)), pa.array((s1 - s0).astype(np.int32)), pa.array((place - s0).astype(np.int32)), pa.array(gram.view(np.int64)), pa.array(whole.view(np.int64))],
+                names=["uid", "at", "extent", "lead", "gram", "context"],
             )
 
-    spots = common.staged(named.select("uid", "text").mapInArrow(find, "uid long, at int, extent int, gram long, context long"), f"{folder}/spots")
+    spots = common.staged(named.select("uid", "text").mapInArrow(find, "uid long, at int, extent int, lead int, gram long, context long"), f"{folder}/spots")
     again = spots.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1").select("gram")
     again = common.staged(again, f"{folder}/again")
     twice = common.member_filter(spots, "gram", again, "gram").join(again, "gram", "left_semi")
     twice = common.staged(twice, f"{folder}/twice")
     common.remove(spark, f"{folder}/spots")
-    kinds = twice.groupBy("gram", "context", "extent").agg(F.count("*").alias("n"), F.min(F.struct("uid", "at")).alias("one"))
+    kinds = twice.groupBy("gram", "context", "extent", "lead").agg(F.count("*").alias("n"), F.min(F.struct("uid", "at")).alias("one"))
     kinds = common.staged(kinds, f"{folder}/kinds")
     mixed = kinds.groupBy("gram").agg(F.count("*").alias("kinds"), F.min("n").alias("least")).where("kinds > 1 and least = 1").select("gram")
     wanted = kinds.join(mixed, "gram", "left_semi")
-    wanted = wanted.groupBy(F.col("one.uid").alias("uid")).agg(F.collect_list(F.struct(F.col("one.at").alias("at"), "extent", "gram", "context", "n")).alias("w"))
+    wanted = wanted.groupBy(F.col("one.uid").alias("uid")).agg(F.collect_list(F.struct(F.col("one.at").alias("at"), "extent", "lead", "gram", "context", "n")).alias("w"))
     wanted = common.staged(wanted, f"{folder}/wanted")
     fetched = common.member_filter(named.select("uid", "text"), "uid", wanted, "uid").dropDuplicates(["uid"]).join(wanted, "uid")
     part = F.col("text").cast("binary")
     bytes_of = fetched.select(part.alias("bytes"), F.explode("w").alias("w")).select(
-        "w.gram", "w.context", "w.extent", "w.n", F.substring(F.col("bytes"), F.col("w.at") + 1, F.col("w.extent") + length).alias("bytes")
+        "w.gram", "w.context", "w.extent", "w.lead", "w.n", F.substring(F.col("bytes"), F.col("w.at") + 1, F.col("w.extent") + length).alias("bytes")
     )
 
     def windows(batches):
-        held, size = [], 0
+        powers = hashing.Powers()
 
         def flush(table):
             data, offsets = common.utf8(table.column("bytes").combine_chunks())
             gram = table.column("gram").to_numpy()
             weight = table.column("n").to_numpy()
-            context, start = repeated_windows(data, offsets, gram, weight, length)
+            context, start = repeated_windows(data, offsets, table.column("lead").to_numpy(), gram, weight, length, powers=powers)
             order = np.lexsort((start, context))
             context, start = context[order], start[order]
             new = np.ones(len(context), bool)
             new[1:] = (context[1:] != context[:-1]) | (start[1:] != start[:-1] + 1)
             first = np.flatnonzero(new)
-            last = np.concatenate([first[1:], [len(context)]]) - 1
+            last = np.concatenate([first[1:], [len(context)]])[: len(first)].astype(np.int64) - 1
             which = pa.array(context[first])
             return pa.RecordBatch.from_arrays(
                 [table.column(c).take(which).combine_chunks() for c in ("gram", "context", "extent")]
@@ -245,22 +277,31 @@ def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
                 names=["gram", "context", "extent", "start", "stop"],
             )
 
+        def portions(table):
+            """Cuts before a gram begins, about SOME bytes apart."""
+            grams = table.column("gram").to_numpy()
+            size = np.concatenate([[0], np.cumsum(table.column("extent").to_numpy() + length)])
+            begins = np.concatenate([[0], np.flatnonzero(grams[1:] != grams[:-1]) + 1])
+            cuts, low = [0], 0
+            for k in begins[1:]:
+                if size[k] - size[low] >= SOME:
+                    cuts.append(int(k))
+                    low = k
+            return cuts, int(begins[-1])
+
+        held = None
         for batch in batches:
             if not batch.num_rows:
                 continue
-            held.append(batch)
-            size += batch.nbytes
-            if size < 1 << 20:
-                continue
-            table = pa.Table.from_batches(held)
-            grams = table.column("gram").to_numpy()
-            cut = len(grams) - int(np.argmax(grams[::-1] != grams[-1])) if grams[0] != grams[-1] else 0
-            if cut:  # the last gram may go on in the next batch
-                yield flush(table.slice(0, cut))
-            held = table.slice(cut).combine_chunks().to_batches()
-            size = sum(b.nbytes for b in held) if cut else 0
-        if held:
-            yield flush(pa.Table.from_batches(held))
+            table = pa.Table.from_batches([batch])
+            held = table if held is None else pa.concat_tables([held, table])
+            cuts, last = portions(held)
+            for low, high in zip(cuts, [*cuts[1:], last], strict=True):
+                if low < high <= last:
+                    yield flush(held.slice(low, high - low))
+            held = held.slice(last)  # the last gram may go on in the next batch
+        if held is not None:
+            yield flush(held)
 
     dealt = bytes_of.repartition("gram").sortWithinPartitions("gram")
     found = dealt.mapInArrow(windows, "gram long, context long, extent int, start int, stop int")
