@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, functions as F
 
 from ..fuse.split import HalfRule
-from ..match.reach import reach, unary_condition
+from ..match.reach import meeting, reach
 from ..model.graph import PropertyGraph
 
 
@@ -25,7 +25,7 @@ def match_by_common_arms(graph: PropertyGraph, halves: list[HalfRule], stage=lam
                 tables[key] = stage(f"arm{len(tables)}", pairs.groupBy("center").agg(F.collect_set("leaf").alias("leaves")))
             own = tables[key]
             tests = [p for s, p in half.unary if s == slot]
-            values = F.filter("leaves", lambda x, t=tests: unary_condition(x, t)) if tests else F.col("leaves")
+            values = meeting("leaves", tests) if tests else F.col("leaves")
             frame = frame.join(own.select("center", values.alias(f"a_{name}")), "center").where(F.size(f"a_{name}") > 0)
         out[half.rule, half.side] = frame
     return out

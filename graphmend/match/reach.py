@@ -22,6 +22,11 @@ def unary_condition(column, predicates: list[Unary]):
     return out
 
 
+def meeting(column, predicates: list[Unary]):
+    """The elements of a list that meet the predicates."""
+    return F.filter(column, lambda x: unary_condition(x, predicates))
+
+
 def reach(graph: PropertyGraph, center: str, arm: Arm, predicates: list[Unary] | None = None, carry: bool = True) -> DataFrame:
     """Distinct rows (center, leaf) of an arm, leaf being the leaf's attribute; without carry only (center).
 

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, functions as F
 from ..fuse.split import FusedStar, HalfRule
 from ..model.graph import PropertyGraph
 from ..rules.rule import Arm
-from .reach import reach, unary_condition
+from .reach import meeting, reach, unary_condition
 
 
 @dataclass
@@ -117,7 +117,7 @@ def retrieve(table: StarTable, half: HalfRule) -> tuple[DataFrame, dict[str, tup
         value = F.col(column)
         residual = [p for s, p in half.unary if s == slot and (s, p.op, p.constant) not in star.shared_tests]
         if residual and listed:
-            value = F.filter(value, lambda x, r=residual: unary_condition(x, r))
+            value = meeting(value, residual)
             frame = frame.where(F.coalesce(F.size(value) > 0, F.lit(False)))
         elif residual:
             frame = frame.where(unary_condition(value, residual))
