@@ -11,7 +11,8 @@ from .hashing import U, mix
 
 BANDS, ROWS = 20, 4  # a pair at similarity 0.8 meets in no band with probability 2.6e-5
 WORDS, SIMILARITY = 5, 0.8
-STAR_ROUNDS = 6
+STAR_ROUNDS = 2
+BLOCK = 500  # members of a bucket that a task holds at once, on either side
 
 
 def _uniform(seed: np.ndarray) -> np.ndarray:
@@ -64,7 +65,7 @@ def _profile(docs: DataFrame, bands: int, rows: int) -> DataFrame:
 
     def run(batches):
         powers = hashing.Powers()
-        for piece in common.pieces(batches, "text", 1 << 20):
+        for piece in common.pieces(batches, "text", 1 << 19):
             data, offsets = common.utf8(piece.column(1))
             n_rows = len(offsets) - 1
             value, row = hashing.shingles(data, offsets, powers, WORDS)
@@ -104,7 +105,7 @@ def _similar(pairs: DataFrame, texts: DataFrame, theta: float) -> DataFrame:
 
     def run(batches):
         powers = hashing.Powers()
-        for piece in common.pieces(batches, "text_a", 1 << 20):
+        for piece in common.pieces(batches, "text_a", 1 << 18):
             sides = []
             for k in (2, 3):
                 data, offsets = common.utf8(piece.column(k))
@@ -139,9 +140,9 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
     joins no class and stays; a doc_id with several texts stands for all of them.
 
     Texts with one shingle multiset collapse to one representative before banding.  Within a
-    band, members meet a pivot, not each other; stars are repeated with other pivots while
-    buckets still hold many members of different components, and what then remains apart is
-    compared pair by pair, so that no link found by a band is lost.
+    band, members meet a pivot, not each other; a second star has other pivots,
+    and what then remains apart in a bucket is compared in blocks, so that no link found by a
+    band is lost.
     """
     spark = docs.sparkSession
     folder = common.scratch(spark)
@@ -155,27 +156,11 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
     crowded = members.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")
     members = common.staged(members.join(crowded, "key"), f"{folder}/crowded")
     texts = named
-    n_heads = heads.count()
 
     links, tried, roots = None, None, None
     ratio = f"least(n_a, n_b) >= {theta!r} * greatest(n_a, n_b)"
-    for k in range(STAR_ROUNDS + 1):
-        placed = members.withColumn("root", F.col("doc_id")) if roots is None else (
-            members.join(roots, members["doc_id"] == roots["node"], "left").select("key", "doc_id", "n", F.coalesce("root", "doc_id").alias("root"))
-        )
-        if k:
-            placed = common.staged(placed, f"{folder}/placed{k}")
-            apart = placed.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(
-                F.count("*").alias("roots"), ((F.sum("c") * F.sum("c") - F.sum(F.col("c") * F.col("c"))) / 2).alias("pairs")
-            ).where("roots > 1")
-            placed = placed.join(apart.select("key"), "key")
-            if k == STAR_ROUNDS or apart.agg(F.coalesce(F.sum("pairs"), F.lit(0.0))).head()[0] <= 4 * n_heads:
-                pairs = _apart(placed, ratio)
-                if tried is not None:
-                    pairs = pairs.join(tried, ["a", "b"], "left_anti")
-                pairs = common.staged(pairs, f"{folder}/last")
-                links = _also(links, common.staged(_similar(pairs, texts, theta), f"{folder}/links_last"))
-                break
+    placed = members.withColumn("root", F.col("doc_id"))
+    for k in range(STAR_ROUNDS):
         order = F.struct(F.col("doc_id") if k == 0 else F.xxhash64("doc_id", F.lit(k)), F.col("doc_id").alias("pivot"), F.col("n"), F.col("root"))
         pivots = placed.groupBy("key").agg(F.min(order).alias("p")).select("key", "p.pivot", F.col("p.n").alias("n_b"), F.col("p.root").alias("pivot_root"))
         pairs = placed.join(pivots, "key").where("root <> pivot_root").withColumn("n_a", F.col("n")).where(ratio)
@@ -186,6 +171,12 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
         links = _also(links, common.staged(_similar(pairs, texts, theta), f"{folder}/links{k}"))
         tried = _also(tried, pairs)
         roots = common.components(links, f"{folder}/star{k}")
+        placed = placed.drop("root").join(roots, placed["doc_id"] == roots["node"], "left").select("key", "doc_id", "n", F.coalesce("root", "doc_id").alias("root"))
+        sizes = placed.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(F.count("*").alias("roots"), F.sum("c").alias("total"), F.max(F.struct("c", "root")).alias("most"))
+        apart = sizes.where("roots > 1").select("key", "total", F.col("most.c").alias("most"), F.col("most.root").alias("main"))
+        # buckets that lie in one component are settled for good
+        placed = common.staged(placed.join(apart, "key"), f"{folder}/placed{k}").drop(*(["total", "most", "main"] if k + 1 < STAR_ROUNDS else []))
+    links = _also(links, common.staged(_across(placed, profile, texts, theta), f"{folder}/across"))
     roots = common.components(links, f"{folder}/all")
     classes = heads.join(roots, heads["head"] == roots["node"], "left").select(*identity, F.coalesce("root", "head").alias("class_id"))
     out = profile.select("doc_id", *identity).join(classes, identity, "left")
@@ -199,8 +190,77 @@ def _also(old: DataFrame | None, new: DataFrame) -> DataFrame:
     return new if old is None else old.unionByName(new)
 
 
-def _apart(placed: DataFrame, ratio: str) -> DataFrame:
-    """Pairs of one bucket that lie in different components."""
-    left = placed.select("key", F.col("doc_id").alias("a"), F.col("n").alias("n_a"), F.col("root").alias("root_a"))
-    right = placed.select("key", F.col("doc_id").alias("b"), F.col("n").alias("n_b"), F.col("root").alias("root_b"))
-    return left.join(right, "key").where("a < b and root_a <> root_b").where(ratio).select("a", "b").distinct()
+def _across(placed: DataFrame, profile: DataFrame, texts: DataFrame, theta: float) -> DataFrame:
+    """Similar pairs of one bucket that lie in different components, every such pair compared.
+
+    Members outside a bucket's largest component meet all its members, in blocks of bounded
+    size: a block's texts are cut into shingles once, and a member is compared with the whole
+    block by one pass over its shingle codes.  No pair is listed unless it is a link.  A pair
+    that shares several bands is compared in the first.
+    """
+    bands = profile.select("doc_id", "bands").join(placed.select("doc_id").distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    wanted = placed.select(F.col("doc_id").alias("id")).distinct()
+    whole = common.member_filter(texts, "doc_id", wanted, "id").join(bands, "doc_id")
+    cut = placed.withColumn("few", F.ceil((F.col("total") - F.col("most")) / BLOCK).cast("int")).withColumn("many", F.ceil(F.col("total") / BLOCK).cast("int"))
+    slot = lambda n, salt: F.pmod(F.xxhash64("doc_id", F.lit(salt)), F.col(n)).cast("int")
+    spread = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    first = cut.where("root <> main").withColumn("i", slot("few", 1)).withColumn("j", spread("many")).withColumn("side", F.lit(0))
+    second = cut.withColumn("j", slot("many", 2)).withColumn("i", spread("few")).withColumn("side", F.lit(1))
+    rows = first.select("key", "i", "j", "side", "doc_id", "root", "main").unionByName(second.select("key", "i", "j", "side", "doc_id", "root", "main"))
+    rows = rows.join(whole, "doc_id").select("key", "i", "j", "side", "doc_id", "root", "main", "bands", "text")
+    dealt = rows.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "side")
+
+    def run(batches):
+        powers, held = hashing.Powers(), None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            one = pa.Table.from_batches([batch])
+            held = one if held is None else pa.concat_tables([held, one])
+            name = np.stack([held.column(c).to_numpy().astype(np.int64) for c in ("key", "i", "j")])
+            begins = np.concatenate([[0], np.flatnonzero((name[:, 1:] != name[:, :-1]).any(axis=0)) + 1])
+            for low, high in zip(begins[:-1], begins[1:], strict=True):
+                yield from _block_links(held.slice(low, high - low), powers, theta)
+            held = held.slice(begins[-1])  # the last block may go on in the next batch
+        if held is not None:
+            yield from _block_links(held, powers, theta)
+
+    return dealt.mapInArrow(run, "a long, b long, similarity double").distinct()
+
+
+def _block_links(block: pa.Table, powers: hashing.Powers, theta: float):
+    side, doc, root, main, key = (block.column(c).to_numpy() for c in ("side", "doc_id", "root", "main", "key"))
+    if not (side == 0).any() or not (side == 1).any():
+        return
+    values, rows, counts, done = [], [], [], 0
+    for piece in common.pieces(block.combine_chunks().to_batches(), "text", 1 << 19):
+        data, offsets = common.utf8(piece.column("text"))
+        value, row = hashing.shingles(data, offsets, powers, WORDS)
+        value, row, count = hashing.counted(value, row)
+        values.append(value)
+        rows.append(row + done)
+        counts.append(count)
+        done += piece.num_rows
+    count, row = np.concatenate(counts), np.concatenate(rows)
+    kinds, code = np.unique(np.concatenate(values), return_inverse=True)
+    begin = np.searchsorted(row, np.arange(done + 1))
+    total = np.bincount(row, count, done)
+    bands = block.column("bands").combine_chunks().flatten().to_numpy().reshape(done, -1)
+    second = np.flatnonzero(side == 1)
+    low = begin[second[0]]  # entries of the second side come last
+    weight = np.zeros(len(kinds))
+    out = []
+    for x in np.flatnonzero(side == 0):
+        own = slice(begin[x], begin[x + 1])
+        weight[code[own]] = count[own]
+        shared = np.add.reduceat(np.minimum(weight[code[low:]], count[low:]), begin[second] - low)
+        weight[code[own]] = 0
+        similarity = shared / (total[x] + total[second] - shared)
+        good = (similarity >= theta - 1e-12) & (root[second] != root[x]) & ((root[second] == main[x]) | (doc[second] > doc[x]))
+        for y in second[good]:
+            same = bands[x] == bands[y]
+            if bands[x][same.argmax()] == key[x]:
+                out.append((min(doc[x], doc[y]), max(doc[x], doc[y]), float(similarity[np.searchsorted(second, y)])))
+    if out:
+        a, b, s = zip(*out, strict=True)
+        yield pa.RecordBatch.from_arrays([pa.array(np.array(a)), pa.array(np.array(b)), pa.array(np.array(s))], names=["a", "b", "similarity"])

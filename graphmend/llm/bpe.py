@@ -153,7 +153,7 @@ def encode(df: DataFrame, text: str, ranks: dict[bytes, int], pattern: str, out:
     def run(batches):
         v = vocabulary.value
         find, places = regex.compile(v.pattern).findall, _Memo(v, memo)
-        for piece in common.pieces(batches, "_text", 1 << 20):
+        for piece in common.pieces(batches, "_text", 1 << 19):
             counts, codes = [], []
             for s in piece.column(piece.num_columns - 1).to_pylist():
                 tokens = find(s) if s else []
