@@ -104,6 +104,6 @@ def _rechained(keyed: DataFrame, unequal: DataFrame) -> DataFrame:
     best = marked.groupBy("key", "digest", "chain").agg(
         F.count("*").alias("group_size"), F.max(F.struct(F.col("n_points"), (-F.col("doc_id")).alias("minus_id"))).alias("top")
     )
-    best = best.select("key", "digest", F.col("chain").alias("link"), "group_size", (-F.col("top.minus_id")).alias("keep_id"))
-    same = [marked["key"] == best["key"], marked["digest"] == best["digest"], marked["chain"].eqNullSafe(best["link"])]
-    return marked.join(best, same).select("doc_id", "keep_id", "group_size", marked["digest"])
+    best = best.select(F.col("key").alias("k"), F.col("digest").alias("d"), F.col("chain").alias("link"), "group_size", (-F.col("top.minus_id")).alias("keep_id"))
+    same = (F.col("key") == F.col("k")) & (F.col("digest") == F.col("d")) & F.col("chain").eqNullSafe(F.col("link"))
+    return marked.join(best, same).select("doc_id", "keep_id", "group_size", "digest")

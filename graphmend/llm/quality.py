@@ -87,6 +87,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str, rows: Column, bound: i
     got = got.sort_values("doc_id", kind="stable")
     machine = Factorisation((1 << WORD_BITS) + STATS)
     if not len(got):
+        machine.factors[:] = 0.0
         return machine
     row = np.repeat(np.arange(len(got)), got["f"].map(len))
     y = (got["y"].to_numpy() == 1).astype(float)
