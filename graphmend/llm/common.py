@@ -52,16 +52,15 @@ def member_filter(df: DataFrame, key: str, members: DataFrame, member: str) -> D
     FILTER_BITS bits in blocks of 4 KB, so what is broadcast has a fixed bound, and a
     bitmap that fills up lets more rows pass but loses none.
     """
-    slot = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER_BITS))
+    slot = lambda c: F.xxhash64(c).bitwiseAND(F.lit(FILTER_BITS - 1))  # noqa: E731  never null: no null test is inferred below it
     blocks = (
         members.select(slot(F.col(member)).alias("_s"))
-        .groupBy(F.expr("bitmap_bucket_number(_s)").alias("_block"))
-        .agg(F.expr("bitmap_construct_agg(bitmap_bit_position(_s))").alias("_bits"))
+        .groupBy(F.expr("shiftright(_s, 15) + 1").alias("_block"))
+        .agg(F.expr("bitmap_construct_agg(_s & 32767)").alias("_bits"))
     )
-    probe = df.withColumn("_p", slot(F.col(key))).withColumn("_block", F.expr("bitmap_bucket_number(_p)"))
+    probe = df.withColumn("_p", slot(F.col(key))).withColumn("_block", F.expr("shiftright(_p, 15) + 1"))
     hit = F.expr(
-        "shiftright(cast(conv(hex(substring(_bits, cast(bitmap_bit_position(_p) div 8 as int) + 1, 1)), 16, 10) as int),"
-        " cast(bitmap_bit_position(_p) % 8 as int)) % 2 = 1"
+        "shiftright(cast(conv(hex(substring(_bits, cast(shiftright(_p & 32767, 3) as int) + 1, 1)), 16, 10) as int), cast(_p & 7 as int)) % 2 = 1"
     )
     return probe.join(F.broadcast(blocks), "_block").where(hit).drop("_p", "_block", "_bits")
 

@@ -78,7 +78,7 @@ def dedup(docs: DataFrame, capacity: int = 200_000, verify: bool = True) -> Data
 
     found = entries.join(index, ["key", "digest"]).select("doc_id", "keep_id", "group_size", "digest")
     if verify:
-        unequal = _unequal(keyed, index.where("group_size > 1"))
+        unequal = _unequal(rows, index.where("group_size > 1"))
         unequal = common.staged(unequal, f"{folder}/unequal")
         if not unequal.isEmpty():
             found = _rechained(keyed, unequal)
@@ -89,12 +89,15 @@ def dedup(docs: DataFrame, capacity: int = 200_000, verify: bool = True) -> Data
     )
 
 
-def _unequal(keyed: DataFrame, index: DataFrame) -> DataFrame:
-    """Groups in which some row's bytes differ from those of the row that stays (none, short of a SHA-256 collision)."""
-    texts = common.member_filter(keyed.select("doc_id", "key", "digest", "norm"), "key", index, "key")
-    own = texts.join(index.select("key", "digest", "keep_id"), ["key", "digest"])
-    first = own.where("doc_id = keep_id").select("key", "digest", F.col("norm").alias("kept_norm")).dropDuplicates(["key", "digest"])
-    return own.join(first, ["key", "digest"]).where("norm <> kept_norm").select("key", "digest").distinct()
+def _unequal(rows: DataFrame, index: DataFrame) -> DataFrame:
+    """Groups whose rows' bytes are not all the same (none, short of a SHA-256 collision).
+
+    The least and the greatest text of a group are compared; both are partial aggregates, so
+    copies that meet in one task cross the network once.
+    """
+    texts = common.member_filter(rows.select("norm").withColumn("key", F.xxhash64("norm")), "key", index, "key")
+    ends = texts.withColumn("digest", F.unhex(F.sha2("norm", 256))).groupBy("key", "digest").agg(F.min("norm").alias("low"), F.max("norm").alias("high"))
+    return ends.where("low <> high").select("key", "digest")
 
 
 def _rechained(keyed: DataFrame, unequal: DataFrame) -> DataFrame:
