@@ -12,6 +12,7 @@ from .hashing import U
 
 BUCKETS = 1 << 15
 SIZES = (2, 3, 4)  # bytes of an n-gram inside a word with one mark at either end
+LEADS = (1.0, 1.5, 2.0, 3.0, 4.0)
 SWITCH = 6.0  # nats that a change of language costs
 CHUNK = 64
 #: First bytes of the UTF-8 letters of a script.
@@ -138,10 +139,10 @@ def viterbi(score: np.ndarray, row: np.ndarray, penalty: float) -> np.ndarray:
 
 
 class Model:
-    """Log probabilities of n-gram buckets and allowed scripts, by language."""
+    """Log probabilities of n-gram buckets and allowed scripts, by language; lead: how much a byte of the first span counts."""
 
-    def __init__(self, languages: list[str], logs: np.ndarray, scripts: np.ndarray) -> None:
-        self.languages, self.logs, self.scripts = languages, logs, scripts
+    def __init__(self, languages: list[str], logs: np.ndarray, scripts: np.ndarray, lead: float = 1.0) -> None:
+        self.languages, self.logs, self.scripts, self.lead = languages, logs, scripts, lead
 
     def words(self, data, offsets, table):
         start, stop, row = hashing.word_bounds(data, offsets)
@@ -204,7 +205,38 @@ def train(docs: DataFrame, rows: Column, per_language: int = 3_000) -> Model:
     scripts[counts["k"][~real], -1 - counts["bucket"][~real]] = counts["n"][~real]
     logs = np.log((grams + 0.5) / (grams.sum(axis=0) + 0.5 * BUCKETS))
     allowed = scripts >= 0.001 * np.maximum(1, scripts[:, :-1].sum(axis=1, keepdims=True))
-    return Model(languages, logs - logs.max(axis=1, keepdims=True), allowed)
+    model = Model(languages, logs - logs.max(axis=1, keepdims=True), allowed)
+    model.lead = _lead(sample.where(F.pmod(F.xxhash64("text"), F.lit(4)) == 0), model)
+    return model
+
+
+def _lead(sample: DataFrame, model: Model) -> float:
+    """The weight of the first span, of LEADS, that names most of a quarter of the sample rightly (ties: the least)."""
+    shared = common.Shared(sample.sparkSession, model)
+
+    def right(batches):
+        m, table = shared.value, _script_table()
+        hits = np.zeros(len(LEADS), np.int64)
+        for piece in common.pieces(batches, "text", 1 << 19):
+            start, stop, row, score, script = m.words(*common.utf8(piece.column(1)), table)
+            if len(start):
+                state = viterbi(score, row, SWITCH)
+                truth = piece.column(0).to_numpy(zero_copy_only=False)
+                for i, lead in enumerate(LEADS):
+                    hits[i] += (_masses(state, row, start, stop, script, piece.num_rows, len(m.languages), lead).argmax(axis=1) == truth).sum()
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(LEADS))), pa.array(hits)], names=["i", "hits"])
+
+    hits = {r["i"]: r["hits"] for r in sample.mapInArrow(right, "i long, hits long").groupBy("i").agg(F.sum("hits").alias("hits")).collect()}
+    return LEADS[max(range(len(LEADS)), key=lambda i: (hits.get(i, 0), -i))]
+
+
+def _masses(state, row, start, stop, script, n: int, k: int, lead: float) -> np.ndarray:
+    """Bytes of words with letters by row and language; those of a row's first span count `lead` times."""
+    weight = np.where(script < N_SCRIPTS - 1, stop - start, 0).astype(float)
+    opening = np.searchsorted(row, np.arange(n))
+    turned = np.cumsum(np.concatenate([[0], (state[1:] != state[:-1]) & (row[1:] == row[:-1])]))
+    weight = np.where(turned == turned[np.minimum(opening, len(row) - 1)][row], weight * lead, weight)
+    return np.bincount(row * k + state, weight, n * k).reshape(n, k)
 
 
 def identify(docs: DataFrame, model: Model, penalty: float = SWITCH) -> DataFrame:
@@ -212,7 +244,8 @@ def identify(docs: DataFrame, model: Model, penalty: float = SWITCH) -> DataFram
 
     spans: runs of words of one language as (start, stop, lang), byte offsets in the UTF-8
     text.  lang_pred has the most bytes in spans of words with letters (ties: the first in the
-    model's order), score is its share of them.  und and 0.0 when the text is null, has no
+    model's order; the first span's bytes count as often as training found best), score is
+    its share of them.  und and 0.0 when the text is null, has no
     letter, or nothing was learned.  Letters of scripts that are not listed count by words.
     """
     shared = common.Shared(docs.sparkSession, model)
@@ -236,8 +269,7 @@ def identify(docs: DataFrame, model: Model, penalty: float = SWITCH) -> DataFram
                 spans = pa.ListArray.from_arrays(pa.array(np.zeros(n + 1, np.int32)), pa.array([], SPAN))
             else:
                 state = viterbi(score, row, penalty)
-                weight = np.where(script < N_SCRIPTS - 1, stop - start, 0)
-                mass = np.bincount(row * k + state, weight, n * k).reshape(n, k)
+                mass = _masses(state, row, start, stop, script, n, k, m.lead)
                 silent = mass.sum(axis=1) == 0
                 if silent.any():  # letters of no listed script: by words
                     mass[silent] = np.bincount(row * k + state, minlength=n * k).reshape(n, k)[silent]

@@ -10,7 +10,7 @@ from . import common, hashing
 from .boosting import Factorisation
 
 WORD_BITS = 14
-STATS = 16
+STATS = 17
 THRESHOLD = 0.3
 
 
@@ -47,6 +47,8 @@ def entries(data: np.ndarray, offsets: np.ndarray, powers: hashing.Powers) -> tu
         kinds, owner, count = hashing.counted(value, row)
         stats[:, 11] = np.bincount(owner, minlength=n) / np.maximum(words, 1)
         stats[:, 12] = np.bincount(row, stop - start, n) / np.maximum(words, 1) / 10
+        again = (value[1:] == value[:-1]) & (row[1:] == row[:-1])
+        stats[:, 16] = 2 * np.bincount(row[1:], again, n) / np.maximum(words, 1)
         ends = sign[stop - 1] & ~np.isin(data[stop - 1], np.frombuffer(b".,;:?)\"'", np.uint8))
         stats[:, 13] = np.bincount(row, ends, n) / np.maximum(words, 1)
         bucket = (kinds >> hashing.U(64 - WORD_BITS)).astype(np.int64)
