@@ -1,10 +1,10 @@
-"""Running a rule set: staged star tables, pipelined phases, concurrent combinations, planned eviction."""
+"""Running a rule set: waves fused by backlog, staged star tables, pipelined phases, concurrent combinations."""
 
 from __future__ import annotations
 
 import time
-from concurrent.futures import ThreadPoolExecutor
-from dataclasses import dataclass
+from concurrent.futures import Future, ThreadPoolExecutor
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, functions as F
 
@@ -32,13 +32,19 @@ class TableStore:
         return self.held[name]
 
     def evict(self, name: str) -> None:
-        self.held.pop(name).unpersist()
+        """Forgets a table and deletes its files."""
+        self.held.pop(name)
+        path, fs = self._path(name)
+        fs.delete(path, True)
 
     def bytes(self, name: str) -> int:
-        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{name}")
-        fs = path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+        path, fs = self._path(name)
         return fs.getContentSummary(path).getLength()
 
+    def _path(self, name: str):
+        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{name}")
+        return path, path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+
 
 @dataclass(frozen=True)
 class RunReport:
@@ -47,67 +53,86 @@ class RunReport:
     star_tables: int
     star_bytes: int
     order: list[str]
-    mode: str
+    modes: list[str] = field(default_factory=list)
 
 
 def run(
     graph: PropertyGraph, rules: list[Rule], fuse: str = "adaptive", compress: bool = True, pipelined: bool = True, concurrent: int = 4, schedule: str = "greedy",
-    seed: int = 0, marks: Marks = Marks(1e6, 1e9), backlog: float = 0.0, vectorised: bool = True, strategy: str = "auto",
+    seed: int = 0, marks: Marks = Marks(1e7, 1e10), vectorised: bool = True, strategy: str = "auto", wave: int = 25,
 ) -> RunReport:
     """Counts of all rules, with every switch of the ablation.
 
-    Star tables are staged once; combinations start as soon as their tables are there
-    (pipelined) or after all are (not); `concurrent` of them run side by side, in the order of
-    the placement model.  vectorised=False checks sat by a Python function per row.
+    Rules come in waves.  With fuse="adaptive" each wave is fused by the backlog at that time:
+    the rows of the star tables that submitted, unfinished combinations read.  Star tables are
+    staged once.  Combinations start as soon as their tables are there (pipelined) or after
+    all tables of the wave are; `concurrent` of them run side by side, in the order of the
+    placement model.  vectorised=False passes each outcome through a Python function per row.
     """
     began = time.time()
     spark = next(iter(graph.vertices.values())).sparkSession
-    store = TableStore(spark)
-    mode = pick_mode(backlog, marks) if fuse == "adaptive" else {"all": "greedy", "none": "off"}[fuse]
-    made, needs, jobs = {}, {r.name: [] for r in rules}, {}
-    with ThreadPoolExecutor(max(1, concurrent)) as pool:
-        if compress:
-            for number, star in enumerate(fused_plan(rules, mode)):
-                name = f"{star.center}{number}"
-                table = stars.match_star(graph, star)
-                jobs[name] = pool.submit(store.put, name, table.frame)
-                for half in star.members:
-                    made[half.rule, half.side] = (name, table, half)
-                    needs[half.rule].append(name)
-        else:
-            for rule in rules:
-                for half in split(rule):
-                    name = f"{rule.name}_{half.side}"
-                    frame, columns = flat_side(graph, half)
-                    jobs[name] = pool.submit(store.put, name, frame)
-                    made[half.rule, half.side] = (name, columns, half)
-                    needs[half.rule].append(name)
-        state = PlacementGraph({n: 1.0 for n in jobs}, {r: tuple(dict.fromkeys(t)) for r, t in needs.items()}, {n: 1.0 for n in jobs}, max(2.0, len(jobs) / 2))
-        order, _, _ = schedule_all(state, schedule, seed)
-        if not pipelined:
-            for job in jobs.values():
-                job.result()
-
-        def side(rule, which):
-            name, table, half = made[rule.name, which]
-            frame = jobs[name].result()
-            if not compress:
-                return frame, table
-            return stars.retrieve(stars.StarTable(frame, table.columns, table.star), half)
-
-        def count(name):
-            rule = by_name[name]
-            pairs = cross.combine(rule, side(rule, "l"), side(rule, "r"), strategy)
-            if not compress:
-                pairs = pairs.groupBy("x", "y").agg(F.max("sat").alias("sat"))
-            if not vectorised:
-                pairs = pairs.withColumn("sat", F.udf(lambda s: bool(s), "boolean")("sat"))
-            row = pairs.agg(F.count("*"), F.count_if("sat")).head()
-            return row[0], row[1]
-
-        by_name = {r.name: r for r in rules}
-        results = {n: pool.submit(count, n) for n in order} if concurrent > 1 else None
-        counts = {n: results[n].result() for n in order} if results else {n: count(n) for n in order}
-    size = sum(store.bytes(n) for n in jobs)
-    return RunReport(counts, time.time() - began, len(jobs), size, order, mode)
-
+    store, weight = TableStore(spark), {}
+    by_name = {r.name: r for r in rules}
+    pending: dict[str, Future] = {}
+    counts, jobs, made, order, modes = {}, {}, {}, [], []
+
+    def put(name: str, df: DataFrame) -> DataFrame:
+        out = store.put(name, df)
+        weight[name] = out.count()
+        return out
+
+    def side(rule: Rule, which: str):
+        name, table, half = made[rule.name, which]
+        frame = jobs[name].result()
+        if not compress:
+            return frame, table
+        return stars.retrieve(stars.StarTable(frame, table.columns, table.star), half)
+
+    def count(name: str) -> tuple[int, int]:
+        rule = by_name[name]
+        pairs = cross.combine(rule, side(rule, "l"), side(rule, "r"), strategy)
+        if not compress:
+            pairs = pairs.groupBy("x", "y").agg(F.max("sat").alias("sat"))
+        if not vectorised:
+            pairs = pairs.withColumn("sat", F.udf(lambda s: bool(s), "boolean")("sat"))
+        row = pairs.agg(F.count("*"), F.count_if("sat")).head()
+        return row[0], row[1]
+
+    with ThreadPoolExecutor(max(1, concurrent)) as builders, ThreadPoolExecutor(max(1, concurrent)) as combiners:
+        for number, low in enumerate(range(0, len(rules), wave)):
+            own = rules[low : low + wave]
+            backlog = sum(weight.get(made[n, s][0], 0.0) for n, f in pending.items() if not f.done() for s in "lr")
+            mode = pick_mode(backlog, marks) if fuse == "adaptive" else {"all": "greedy", "none": "off"}[fuse]
+            modes.append(mode)
+            needs: dict[str, list[str]] = {r.name: [] for r in own}
+            names = []
+            if compress:
+                for k, star in enumerate(fused_plan(own, mode)):
+                    name = f"w{number}_{star.center}{k}"
+                    table = stars.match_star(graph, star)
+                    jobs[name] = builders.submit(put, name, table.frame)
+                    names.append(name)
+                    for half in star.members:
+                        made[half.rule, half.side] = (name, table, half)
+                        needs[half.rule].append(name)
+            else:
+                for rule in own:
+                    for half in split(rule):
+                        name = f"{rule.name}_{half.side}"
+                        frame, columns = flat_side(graph, half)
+                        jobs[name] = builders.submit(put, name, frame)
+                        names.append(name)
+                        made[half.rule, half.side] = (name, columns, half)
+                        needs[half.rule].append(name)
+            state = PlacementGraph(dict.fromkeys(names, 1.0), {r: tuple(dict.fromkeys(t)) for r, t in needs.items()}, dict.fromkeys(names, 1.0), max(2.0, len(names) / 2))
+            ordered, _, _ = schedule_all(state, schedule, seed)
+            order += ordered
+            if not pipelined:
+                for n in names:
+                    jobs[n].result()
+            for n in ordered:
+                if concurrent > 1:
+                    pending[n] = combiners.submit(count, n)
+                else:
+                    counts[n] = count(n)
+        counts |= {n: f.result() for n, f in pending.items()}
+    return RunReport({r.name: counts[r.name] for r in rules}, time.time() - began, len(jobs), sum(store.bytes(n) for n in jobs), order, modes)

@@ -140,3 +140,16 @@ def test_support_is_antimonotone(graph):
     for a, b in itertools.product(scored.values(), repeat=2):
         if a.rule.then == b.rule.then and set(a.rule.when) <= set(b.rule.when):
             assert a.support >= b.support
+
+
+def test_experiments_run(spark, sf_dir):
+    from graphmend.workloads import experiments as x
+
+    curve = x.mine_support(spark, sf_dir, (1, 5))
+    assert curve[0]["rules"] >= curve[1]["rules"]
+    assert [r["vertices"] for r in x.mine_pattern_size(spark, sf_dir, (4, 6))] == [4, 6]
+    rows = {r["system"]: r for r in x.detect_single(spark, sf_dir, ("engine", "vertex_programs"), 4, row_budget=10)}
+    assert rows["engine"]["outcome"] == "ok" and rows["vertex_programs"]["outcome"] == "budget"
+    assert len(x.accuracy(spark, sf_dir)) == 4
+    assert {r["way"] for r in x.sharing_one_star(spark, sf_dir)} == {"reach_sets", "common_arms"}
+    assert x.profile(spark, sf_dir, n_rules=4).low >= 0
