@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import sys
 import uuid
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
 from ..facts.entities import stage_folder
@@ -13,6 +15,8 @@ from ..models.similarity import jaccard, tokens
 from ..sources.readers import read
 from ..sources.sinks import write
 
+cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
+
 QUERIES: dict = {}
 ORACLE_SQL: dict = {}
 

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import sys
 import time
 from concurrent.futures import Future, ThreadPoolExecutor
 from dataclasses import dataclass, field
 
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, functions as F
 
 from ..facts.entities import stage_folder, staged
@@ -17,6 +19,8 @@ from ..model.graph import PropertyGraph
 from ..rules.rule import Rule
 from .schedule import PlacementGraph, schedule_all
 
+cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
+
 
 class TableStore:
     """Star tables on shared files: put once, read by every rule, evicted by plan."""

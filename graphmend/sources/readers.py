@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.types import StructType
 
+cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
+
 
 def read(spark: SparkSession, path: str, form: str = "parquet", schema: StructType | str | None = None, **options) -> DataFrame:
     """parquet, orc, csv or json; csv and json need a schema, so that nothing is inferred by an extra pass."""
