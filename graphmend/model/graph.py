@@ -76,7 +76,7 @@ VERTICES = [
     VertexSpec("orders", "orders", ("o_orderkey",), "o_"),
     VertexSpec("lineitem", "lineitem", ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "cast(floor(l_extendedprice * 100) as bigint)"), "l_"),
     VertexSpec("events", "events", ("event_id",)),
-    VertexSpec("documents", "documents", ("doc_id",), derived={"tokens": "array_distinct(regexp_extract_all(lower(text), '[a-zà-ÿ]+', 0))", "n_words": "size(array_distinct(regexp_extract_all(lower(text), '[a-zà-ÿ]+', 0)))"}),
+    VertexSpec("documents", "documents", ("doc_id",), derived={"tokens": "array_distinct(regexp_extract_all(lower(text), '[a-zà-ÿ]+', 0))", "n_words": "size(tokens)"}),
     VertexSpec("labels", "labels", ("doc_id",)),
     VertexSpec("pages", "pages", ("page_id",), derived={
         "title": "regexp_extract(html, '<title>([^<]*)</title>', 1)", "page_lang": "regexp_extract(html, '<html lang=\"([^\"]*)\"', 1)",
@@ -110,7 +110,10 @@ def from_tables(spark: SparkSession, sf_dir: str, labels: list[str] | None = Non
     for spec in VERTICES:
         if labels is None or spec.label in labels:
             base = spark.read.parquet(f"{sf_dir}/{spec.table}.parquet")
-            found[spec.label] = base.select(vid_of(spec).alias("vid"), "*", *[F.expr(e).alias(a) for a, e in spec.derived.items()])
+            frame = base.select(vid_of(spec).alias("vid"), "*")
+            for attribute, expression in spec.derived.items():  # one may build on those before it
+                frame = frame.withColumn(attribute, F.expr(expression))
+            found[spec.label] = frame
     return PropertyGraph(found, {e.label: e for e in EDGES if e.source in found and e.target in found})
 
 
