@@ -11,7 +11,6 @@ from .hashing import U, mix
 
 BANDS, ROWS = 20, 4  # a pair at similarity 0.8 meets in no band with probability 2.6e-5
 WORDS, SIMILARITY = 5, 0.8
-STAR_ROUNDS = 2
 BLOCK = 500  # members of a bucket that a task holds at once, on either side
 
 
@@ -140,9 +139,8 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
     joins no class and stays; a doc_id with several texts stands for all of them.
 
     Texts with one shingle multiset collapse to one representative before banding.  Within a
-    band, members meet a pivot, not each other; a second star has other pivots,
-    and what then remains apart in a bucket is compared in blocks, so that no link found by a
-    band is lost.
+    band, members meet the least of them, not each other; what then remains apart in a bucket
+    is compared in blocks, so that no link found by a band is lost.
     """
     spark = docs.sparkSession
     folder = common.scratch(spark)
@@ -157,26 +155,17 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
     members = common.staged(members.join(crowded, "key"), f"{folder}/crowded")
     texts = named
 
-    links, tried, roots = None, None, None
-    ratio = f"least(n_a, n_b) >= {theta!r} * greatest(n_a, n_b)"
-    placed = members.withColumn("root", F.col("doc_id"))
-    for k in range(STAR_ROUNDS):
-        order = F.struct(F.col("doc_id") if k == 0 else F.xxhash64("doc_id", F.lit(k)), F.col("doc_id").alias("pivot"), F.col("n"), F.col("root"))
-        pivots = placed.groupBy("key").agg(F.min(order).alias("p")).select("key", "p.pivot", F.col("p.n").alias("n_b"), F.col("p.root").alias("pivot_root"))
-        pairs = placed.join(pivots, "key").where("root <> pivot_root").withColumn("n_a", F.col("n")).where(ratio)
-        pairs = pairs.select(F.least("doc_id", "pivot").alias("a"), F.greatest("doc_id", "pivot").alias("b")).distinct()
-        if tried is not None:
-            pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = common.staged(pairs, f"{folder}/pairs{k}")
-        links = _also(links, common.staged(_similar(pairs, texts, theta), f"{folder}/links{k}"))
-        tried = _also(tried, pairs)
-        roots = common.components(links, f"{folder}/star{k}")
-        placed = placed.drop("root").join(roots, placed["doc_id"] == roots["node"], "left").select("key", "doc_id", "n", F.coalesce("root", "doc_id").alias("root"))
-        sizes = placed.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(F.count("*").alias("roots"), F.sum("c").alias("total"), F.max(F.struct("c", "root")).alias("most"))
-        apart = sizes.where("roots > 1").select("key", "total", F.col("most.c").alias("most"), F.col("most.root").alias("main"))
-        # buckets that lie in one component are settled for good
-        placed = common.staged(placed.join(apart, "key"), f"{folder}/placed{k}").drop(*(["total", "most", "main"] if k + 1 < STAR_ROUNDS else []))
-    links = _also(links, common.staged(_across(placed, profile, texts, theta), f"{folder}/across"))
+    pivots = members.groupBy("key").agg(F.min(F.struct(F.col("doc_id").alias("pivot"), F.col("n").alias("n_b"))).alias("p")).select("key", "p.pivot", "p.n_b")
+    pairs = members.join(pivots, "key").where("doc_id <> pivot").where(f"least(n, n_b) >= {theta!r} * greatest(n, n_b)")
+    pairs = common.staged(pairs.select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct(), f"{folder}/pairs")
+    links = common.staged(_similar(pairs, texts, theta), f"{folder}/star")
+    # the least pivot that a member resembles: members of one root are in one component for sure
+    near = links.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("root"))
+    placed = members.join(near, members["doc_id"] == near["node"], "left").select("key", "doc_id", "n", F.coalesce("root", "doc_id").alias("root"))
+    sizes = placed.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(F.count("*").alias("roots"), F.sum("c").alias("total"), F.max(F.struct("c", "root")).alias("most"))
+    apart = sizes.where("roots > 1").select("key", "total", F.col("most.c").alias("most"), F.col("most.root").alias("main"))
+    placed = common.staged(placed.join(apart, "key"), f"{folder}/placed")  # buckets of one root are settled for good
+    links = links.unionByName(common.staged(_across(placed, profile, texts, theta), f"{folder}/across"))
     roots = common.components(links, f"{folder}/all")
     classes = heads.join(roots, heads["head"] == roots["node"], "left").select(*identity, F.coalesce("root", "head").alias("class_id"))
     out = profile.select("doc_id", *identity).join(classes, identity, "left")
@@ -186,10 +175,6 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
     )
 
 
-def _also(old: DataFrame | None, new: DataFrame) -> DataFrame:
-    return new if old is None else old.unionByName(new)
-
-
 def _across(placed: DataFrame, profile: DataFrame, texts: DataFrame, theta: float) -> DataFrame:
     """Similar pairs of one bucket that lie in different components, every such pair compared.
 
