@@ -119,16 +119,18 @@ def _bucket(rule, lf, rf, listed, equal, apart):
         return pairs
     first = lists[0]  # one list predicate unfolds into keys; the others are tested on lists
     a, b = _column("l", first.left), _column("r", first.right)
-    left_key = lf.select("x", *dict.fromkeys(k for k, _ in keys if k != "x"), (F.explode(a) if listed.get(a) else F.col(a)).alias("lk"))
-    right_key = rf.select("y", *dict.fromkeys(k for _, k in keys if k != "y"), (F.explode(b) if listed.get(b) else F.col(b)).alias("rk"))
-    met = left_key.join(right_key, [F.col("lk") == F.col("rk"), *[F.col(p) == F.col(q) for p, q in keys]])
-    met = met.where(apart) if apart is not None else met
-    met = met.select("x", "y").distinct()
-    # ids only went through the distinct; what further tests read joins back by id
     read_l = {f"l_{n}" for n in _read(rule, rest, first, "l")}
     read_r = {f"r_{n}" for n in _read(rule, rest, first, "r")}
-    pairs = met.join(lf.select("x", *sorted(read_l)), "x") if read_l else met
-    pairs = pairs.join(rf.select("y", *sorted(read_r)), "y") if read_r else pairs
+    plain_l, plain_r = (sorted(c for c in read if not listed.get(c)) for read in (read_l, read_r))
+    left_key = lf.select(*dict.fromkeys(["x", *(k for k, _ in keys), *plain_l]), (F.explode(a) if listed.get(a) else F.col(a)).alias("lk"))
+    right_key = rf.select(*dict.fromkeys(["y", *(k for _, k in keys), *plain_r]), (F.explode(b) if listed.get(b) else F.col(b)).alias("rk"))
+    met = left_key.join(right_key, [F.col("lk") == F.col("rk"), *[F.col(p) == F.col(q) for p, q in keys]])
+    met = met.where(apart) if apart is not None else met
+    # ids decide single values, so these go through the distinct; lists join back by id
+    pairs = met.select("x", "y", *plain_l, *plain_r).distinct()
+    wide_l, wide_r = sorted(read_l - set(plain_l)), sorted(read_r - set(plain_r))
+    pairs = pairs.join(lf.select("x", *wide_l), "x") if wide_l else pairs
+    pairs = pairs.join(rf.select("y", *wide_r), "y") if wide_r else pairs
     for p in sorted((p for p in rest if p != first), key=_weight):
         pairs = pairs.where(condition(p, listed))
     return pairs

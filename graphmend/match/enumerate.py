@@ -6,6 +6,7 @@ from functools import reduce
 
 from pyspark.sql import DataFrame, functions as F
 
+from ..facts.entities import stage_folder, staged
 from ..fuse.adaptive import plan
 from ..fuse.split import FusedStar, HalfRule, lift, split
 from ..model.graph import PropertyGraph
@@ -25,12 +26,13 @@ def fused_plan(rules: list[Rule], fuse: str, size: int = 1, rows_of=None) -> lis
 
 
 def enumerate_rules(
-    graph: PropertyGraph, rules: list[Rule], fuse: str = "all", compress: bool = True, strategy: str = "auto", reflexive: bool = False, stage=None,
+    graph: PropertyGraph, rules: list[Rule], fuse: str = "all", compress: bool = True, strategy: str = "auto", reflexive: bool = False, stage=None, keep: bool = True,
 ) -> dict[str, DataFrame]:
     """Pairs (x, y, sat) of every rule.
 
-    stage: called with (name, DataFrame) for every star table that several halves read, to
-    materialise it; without it tables are lazy and Spark reuses what plans share.
+    keep: star tables with lists are written once to the shared folder, since both sides and
+    several rules read them; tables of single values stay lazy, being scans.  stage: called
+    with (name, DataFrame) instead, for every table that several halves read.
     """
     made: dict[tuple[str, str], tuple] = {}
     if compress:
@@ -38,6 +40,8 @@ def enumerate_rules(
             table = stars.match_star(graph, star)
             if stage and len(star.members) > 1:
                 table.frame = stage(f"{star.center}{number}", table.frame)
+            elif keep and not stage and any(listed for _, listed in table.columns.values()):
+                table.frame = staged(table.frame, f"{stage_folder(table.frame.sparkSession)}/{star.center}{number}")
             for half in star.members:
                 made[half.rule, half.side] = stars.retrieve(table, half)
     else:

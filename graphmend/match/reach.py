@@ -14,10 +14,10 @@ COMPARE = {
 
 
 def unary_condition(column, predicates: list[Unary]):
-    """Conjunction of constant comparisons; a missing value makes each of them false."""
+    """Conjunction of constant comparisons for a filter, which a missing value fails; plain, so that scans can take it."""
     out = None
     for p in predicates:
-        one = F.coalesce(COMPARE[p.op](column, F.lit(p.constant)), F.lit(False))
+        one = COMPARE[p.op](column, F.lit(p.constant))
         out = one if out is None else out & one
     return out
 
@@ -53,7 +53,9 @@ def reach(graph: PropertyGraph, center: str, arm: Arm, predicates: list[Unary] |
             source = graph.table(edge.source).select(F.col("vid").alias("prior"), F.col(edge.column).alias("fk"), *[k for k in keep if k != edge.column])
             if edge.column in keep:
                 source = source.withColumn(edge.column, F.col("fk"))
-            now = source.join(now.select("vid", *out).distinct(), F.col("fk") == F.col("vid"), "inner" if carry else "left_semi")
+            ends = now.select("vid", *out)
+            ends = ends if i == len(arm.steps) else ends.distinct()  # leaves are distinct as they come
+            now = source.join(ends, F.col("fk") == F.col("vid"), "inner" if carry else "left_semi")
             now = now.select(F.col("prior").alias("vid"), *out, *keep)
         else:  # this vertex holds the key of the one before
             now = now.select(F.col(edge.column).alias("vid"), *out).where("vid is not null")

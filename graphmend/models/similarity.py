@@ -9,6 +9,8 @@ import pandas as pd
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, functions as F
 
+from ..facts.entities import stage_folder, staged
+
 cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
 
 
@@ -59,8 +61,11 @@ def jaccard_join(left: DataFrame, right: DataFrame, theta: float) -> DataFrame:
 
     Tokens are ordered from the rarest; two lists that are similar enough share a token among
     their first n - ceil(theta n) + 1, so only those are joined.  Lengths prune, then the
-    lists themselves are compared.  Exact; empty lists match nothing.
+    lists themselves are compared.  Exact; empty lists match nothing.  The lists are read
+    several times, so they are written once to the shared folder.
     """
+    folder = stage_folder(left.sparkSession)
+    left, right = staged(left.select("x", "t"), f"{folder}/left"), staged(right.select("y", "t"), f"{folder}/right")
     both = left.select(F.col("t")).unionByName(right.select("t"))
     counts = both.select(F.explode("t").alias("token")).groupBy("token").agg(F.count("*").alias("df"))
 
