@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import base64
-import heapq
+from array import array
+from heapq import heapify, heappop, heappush
 
 import numpy as np
 import pyarrow as pa
@@ -85,36 +86,34 @@ class Vocabulary:
         known = self.hash.find(piece)
         if known >= 0:
             return [self.ids[known]]
-        n, ranks = len(piece), self.ranks
-        after = list(range(1, n + 1))  # start of the next live part; n ends the list
-        before = list(range(-1, n - 1))
-        live = [True] * n
-        heap = []
-        for i in range(n - 1):
-            r = ranks.get(piece[i : i + 2])
-            if r is not None:
-                heap.append((r, i, i + 2))
-        heapq.heapify(heap)
+        n, get = len(piece), self.ranks.get
+        after = list(range(1, n + 2))  # start of the part behind each part; n ends the list
+        after[n] = -1
+        before = list(range(-1, n))
+        bits = max(20, n.bit_length())  # a heap entry is one number: rank, start and end of the joined part
+        mask, high = (1 << bits) - 1, 2 * bits
+        heap = [r << high | i << bits | i + 2 for i in range(n - 1) if (r := get(piece[i : i + 2])) is not None]
+        heapify(heap)
         while heap:
-            _, i, end = heapq.heappop(heap)
+            entry = heappop(heap)
+            i, end = entry >> bits & mask, entry & mask
             middle = after[i]
-            if not live[i] or middle == n or after[middle] != end or not live[middle]:
-                continue  # one of the two parts has changed since
-            live[middle] = False
-            after[i] = end
+            if after[middle] != end:
+                continue  # a part of this pair has changed since; parts that are gone point to n
+            after[i], after[middle] = end, n
             if end < n:
                 before[end] = i
-                r = ranks.get(piece[i : after[end]])
+                r = get(piece[i : after[end]])
                 if r is not None:
-                    heapq.heappush(heap, (r, i, after[end]))
+                    heappush(heap, r << high | i << bits | after[end])
             p = before[i]
             if p >= 0:
-                r = ranks.get(piece[p:end])
+                r = get(piece[p:end])
                 if r is not None:
-                    heapq.heappush(heap, (r, p, end))
+                    heappush(heap, r << high | p << bits | end)
         out, i = [], 0
         while i < n:
-            out.append(ranks[piece[i : after[i]]])
+            out.append(get(piece[i : after[i]]))
             i = after[i]
         return out
 
@@ -125,11 +124,10 @@ class _Memo(dict):
     def __init__(self, vocabulary: Vocabulary, most: int) -> None:
         super().__init__()
         self.vocabulary, self.most = vocabulary, most
-        self.store: list[int] = []
-        self.ends: list[int] = [0]
+        self.store, self.ends = array("i"), array("q", [0])
 
     def __missing__(self, token: str) -> int:
-        self.store += self.vocabulary.split(token.encode())
+        self.store.extend(self.vocabulary.split(token.encode()))
         self.ends.append(len(self.store))
         self[token] = at = len(self.ends) - 2
         return at
@@ -137,7 +135,7 @@ class _Memo(dict):
     def renew(self) -> None:
         if len(self) > self.most:
             self.clear()
-            self.store, self.ends = [], [0]
+            self.store, self.ends = array("i"), array("q", [0])
 
 
 def encode(df: DataFrame, text: str, ranks: dict[bytes, int], pattern: str, out: str = "ids", memo: int = 300_000) -> DataFrame:
