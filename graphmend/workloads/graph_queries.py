@@ -306,7 +306,7 @@ def bruteforce_r7(spark, sf_dir):
     return bruteforce(g.with_label("part", g.table("part").where("vid < 60")), RULES["R7"])
 
 
-_BATCH = [n for n in RULES if n not in ("R9", "R19md")]
+_BATCH = list(RULES)
 
 
 @query("rules_batch_counts", " UNION ALL ".join(rule_sql.counts(n) for n in _BATCH))
@@ -752,7 +752,7 @@ def cost_report(spark, sf_dir):
 
 @query("sim_jaccard_documents", f"SELECT x, y FROM ({rule_sql.PAIRS['R9']})")
 def sim_jaccard_documents(spark, sf_dir):
-    docs = from_tables(spark, sf_dir, ["documents"]).table("documents").where("n_words between 10 and 399").select("vid", "lang", F.col("tokens").alias("t"))
+    docs = from_tables(spark, sf_dir, ["documents"]).table("documents").select("vid", "lang", F.col("tokens").alias("t"))
     met = similarity.jaccard_join(docs.select(F.col("vid").alias("x"), "t"), docs.select(F.col("vid").alias("y"), "t"), 0.8).where("x < y")
     lang = docs.select("vid", "lang")
     return met.join(lang.select(F.col("vid").alias("x"), F.col("lang").alias("lx")), "x").join(lang.select(F.col("vid").alias("y"), F.col("lang").alias("ly")), "y").where("lx = ly").select("x", "y")
@@ -769,7 +769,7 @@ WITH RECURSIVE p AS ({rule_sql.PAIRS['R9'].replace('l.lang = r.lang AND', '')}),
 w(a, b) AS (SELECT a, b FROM e UNION SELECT w.a, e.b FROM w JOIN e ON w.b = e.a)
 SELECT a AS vid, least(a, min(b)) AS cluster FROM w GROUP BY a""")
 def clusters(spark, sf_dir):
-    docs = from_tables(spark, sf_dir, ["documents"]).table("documents").where("n_words between 10 and 399")
+    docs = from_tables(spark, sf_dir, ["documents"]).table("documents")
     return text_clusters(docs.select("vid", F.col("tokens").alias("t")), 0.8)
 
 

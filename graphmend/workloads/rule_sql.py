@@ -22,7 +22,7 @@ _SUPPLIER = "(SELECT s_suppkey, s_nationkey, s_acctbal, n_regionkey FROM supplie
 _LINES = f"(SELECT DISTINCT {LINE} AS vid, l_orderkey, l_linenumber FROM lineitem)"
 _LABELLED = "(SELECT d.doc_id, text, quality FROM documents d JOIN labels USING (doc_id))"
 _PAGES = r'''(SELECT page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title, regexp_extract(html, '<html lang="([^"]*)"', 1) AS page_lang, regexp_extract(url, '://([^/?#]*)', 1) AS host FROM pages)'''
-_WORDS = f"(SELECT doc_id, lang, words FROM (SELECT doc_id, lang, {DOC_WORDS} AS words FROM documents) WHERE len(words) BETWEEN 10 AND 399)"
+_WORDS = f"(SELECT doc_id, lang, words FROM (SELECT doc_id, lang, {DOC_WORDS} AS words FROM documents) WHERE len(words) > 0)"
 _SUPPLIED = "(SELECT p_partkey, p_brand, p_type, sup FROM part JOIN (SELECT DISTINCT l_partkey, l_suppkey AS sup FROM lineitem JOIN supplier ON l_suppkey = s_suppkey) ON l_partkey = p_partkey)"
 _BOUGHT = "(SELECT DISTINCT c_custkey, c_mktsegment, c_nationkey, l_partkey FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey)"
 _PURCHASE = "SELECT l.event_id AS x, r.event_id AS y, coalesce(l.ts >= r.ts, false) AS sat FROM events l JOIN events r ON l.user_id = r.user_id AND l.event_type = 'purchase' AND r.event_type = 'signup'"

@@ -15,7 +15,7 @@ TEXTS = [
     "R7: part[sup <of_part lineitem >from_supplier supplier.s_suppkey, brand, type] ~ part[sup <of_part lineitem >from_supplier supplier.s_suppkey, brand, type] : l.sup=r.sup & l.brand=r.brand & r.type='PROMO' -> l.type='PROMO'",
     "R8: documents[text, lang] ~ documents[text, lang] : l.text=r.text -> l.lang=r.lang",
     "R8b: documents[text, source] ~ documents[text, source] : l.text=r.text -> l.source=r.source",
-    "R9: documents[words=tokens, n=n_words, lang] ~ documents[words=tokens, n=n_words, lang] : token_jaccard(l.words,r.words)>=0.8 & l.lang=r.lang & l.n>=10 & l.n<=399 & r.n>=10 & r.n<=399 -> l.id=r.id",
+    "R9: documents[words=tokens, lang] ~ documents[words=tokens, lang] : token_jaccard(l.words,r.words)>=0.8 & l.lang=r.lang -> l.id=r.id",
     "R10: documents[text, quality <labelled labels.quality] ~ documents[text, quality <labelled labels.quality] : l.text=r.text -> l.quality=r.quality",
     "R11: customer[nation=c_nationkey, region >customer_nation nation.n_regionkey] ~ supplier[nation=s_nationkey, region >supplier_nation nation.n_regionkey] : l.nation=r.nation -> l.region=r.region",
     "R12: lineitem[orderkey=l_orderkey, linestatus=l_linestatus] ~ orders[orderkey=o_orderkey, status=o_orderstatus] : l.orderkey=r.orderkey & r.status='F' -> l.linestatus='F'",
