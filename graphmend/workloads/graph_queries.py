@@ -299,13 +299,6 @@ for _title, _name, _how in (
     _pairs_query(_title, _name, _how)
 
 
-@query("bruteforce_R7", "SELECT x, y, sat FROM (" + rule_sql.PAIRS["R7"] + ") WHERE x < 60 AND y < 60")
-def bruteforce_r7(spark, sf_dir):
-    """The product of all star matches, for parts below 60 (the definition, kept small)."""
-    g = from_tables(spark, sf_dir)
-    return bruteforce(g.with_label("part", g.table("part").where("vid < 60")), RULES["R7"])
-
-
 _BATCH = list(RULES)
 
 

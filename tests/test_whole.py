@@ -7,8 +7,11 @@ from pathlib import Path
 
 import pytest
 
-from graphmend.workloads import graph_queries
+from graphmend.match.enumerate import bruteforce
+from graphmend.model.graph import from_tables
+from graphmend.workloads import graph_queries, rule_sql
 from graphmend.workloads.rules import RULES
+from tests.oracle import connect, same
 
 
 @pytest.fixture(scope="module")
@@ -51,3 +54,10 @@ def test_near_copies_detected_and_clustered(spark, copies):
 def test_batch_counts_every_rule(spark, sf_dir):
     found = {r.rule_id for r in graph_queries.QUERIES["rules_batch_counts"](spark, sf_dir).collect()}
     assert found == set(RULES)
+
+
+def test_product_of_all_parts(spark, sf_dir):
+    """The definition of R7 over every part; no registered query runs it on some of them."""
+    found = bruteforce(from_tables(spark, sf_dir), RULES["R7"]).toPandas()
+    assert same(found, connect(sf_dir).sql(rule_sql.pairs("R7")).df()) == "" and (found["x"] >= 60).any()
+    assert "bruteforce_R7" not in graph_queries.QUERIES
