@@ -53,17 +53,40 @@ def neighbour_masks(bits: int, radius: int) -> list[int]:
     return [sum(1 << i for i in at) for r in range(radius + 1) for at in combinations(range(bits), r)]
 
 
+def window_starts(theta: float) -> Column:
+    """Every start at which a window can be at theta, from the sorted hit positions at, words n, shingles m and document length.
+
+    A window at theta holds at least theta / (1 + theta) of its own and the item's shingles
+    together as hits, and no fewer than theta m.  So c hits in a row of the sorted positions
+    lie within m places: the starts from which a window spans them are taken, with c for whole
+    windows, and with theta m for windows that the document's end cuts short.
+    """
+    m, last = F.col("m"), F.col("length") - F.col("n")
+
+    def spans(least: Column, low: Column, high: Column | None) -> Column:
+        c = F.greatest(F.ceil(least - 1e-9).cast("int"), F.lit(1))
+        ahead = F.slice("at", c, F.greatest(F.size("at") - c + 1, F.lit(0)))
+        pairs = F.filter(F.arrays_zip(F.col("at").alias("p"), ahead.alias("q")), lambda z: z["q"].isNotNull())
+        ends = F.transform(pairs, lambda z: F.struct(F.greatest(z["q"] - m + 1, low).alias("a"), (z["p"] if high is None else F.least(z["p"], high)).alias("b")))
+        return F.flatten(F.transform(F.filter(ends, lambda e: e["a"] <= e["b"]), lambda e: F.sequence(e["a"], e["b"])))
+
+    whole = spans(m * (2 * theta / (1 + theta)), F.lit(0), last)
+    short = spans(m * theta, F.greatest(last + 1, F.lit(0)), None)
+    return F.array_distinct(F.concat(whole, short))
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, theta: float = SIMILARITY, radius: int = RADIUS) -> DataFrame:
     """Rows (doc_id, item_id, n_windows, similarity): documents with a window of an item's size whose similarity to it is theta or more.
 
     Similarity: weighted Jaccard of five-word shingles, words being lower-case runs of letters
-    and digits.  A window has as many words as the item and may start at any word; windows
-    that share no shingle with the item have similarity 0 and are never built.  An item or
+    and digits.  A window has as many words as the item (fewer at the document's end) and may
+    start at any word; windows with too few hits to reach theta are not built.  An item or
     text of one to four words counts as one shingle.  Items without words match nothing; null
     texts are empty, rows with a null doc_id are not reported.  n_windows counts the windows found, similarity is the largest.
 
     1. Item shingles (their number is counted first) meet the documents' shingles, which
-       stream through one scan; a hit places an item-sized window, cut from the words at hand.
+       stream through one scan; wherever enough hits of an item lie close together, every
+       window over them is cut in a second scan of the documents concerned.
     2. Each window and item has a 64-bit SimHash.  Fingerprints meet by the blocks: an item is
        listed under every value within radius // BLOCKS bits of each of its blocks, so no pair
        within the radius is missed; the whole distance is then tested.
@@ -79,24 +102,29 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, theta: float = SIMILARIT
     small = seeds.count() <= 2_000_000  # 100 bytes a row at most: beyond that the join shuffles
     lengths = sorted(r["k"] for r in seeds.select("k").distinct().collect())
 
-    worded = docs.select("doc_id", words_of(F.col("text")).alias("words"))
+    worded = docs.where("doc_id is not null").select("doc_id", words_of(F.col("text")).alias("words"))
     hits = None
     for k in lengths:  # 5, and below it one pass for each short length that some item has
         many = F.greatest(F.size("words") - (k - 1), F.lit(0))
         parts = [F.slice("words", j + 1, many) for j in range(k)]
-        rows = worded.where(F.size("words") >= k).select("doc_id", "words", F.posexplode(F.arrays_zip(*parts)).alias("pos", "gram"))
+        rows = worded.where(F.size("words") >= k).select("doc_id", F.size("words").alias("length"), F.posexplode(F.arrays_zip(*parts)).alias("pos", "gram"))
         rows = rows.withColumn("shingle", F.xxhash64(F.concat_ws(" ", *[F.col("gram").getField(str(j)) for j in range(k)])))
         own = seeds.where(F.col("k") == k).select("shingle", "at")
         met = rows.join(F.broadcast(own) if small else own, "shingle")
-        met = met.select("doc_id", "pos", "words", F.explode("at").alias("s")).select(
-            "doc_id", F.col("s.item_id").alias("item_id"), (F.col("pos") - F.col("s.place")).alias("start"), F.col("s.n_words").alias("n"), "words"
+        met = met.select("doc_id", "length", "pos", F.explode("at").alias("s")).select(
+            "doc_id", "length", "pos", F.col("s.item_id").alias("item_id"), F.col("s.n_words").alias("n"), (F.col("s.n_words") - (k - 1)).alias("m")
         )
-        begin = F.greatest(F.col("start"), F.lit(0))
-        met = met.select("doc_id", "item_id", begin.alias("start"), F.slice("words", begin + 1, F.col("n")).alias("window"))
         hits = met if hits is None else hits.unionByName(met)
     if hits is None:
         return docs.select("doc_id").where("false").select("doc_id", F.lit(None).cast(items.schema["item_id"].dataType).alias("item_id"), F.lit(0).cast("long").alias("n_windows"), F.lit(0.0).alias("similarity"))
-    windows = common.staged(hits.groupBy("doc_id", "item_id", "start").agg(F.first("window").alias("window")), f"{folder}/windows")
+    places = hits.groupBy("doc_id", "item_id", "length", "n", "m").agg(F.array_sort(F.collect_set("pos")).alias("at"))
+    places = places.select("doc_id", "item_id", "length", "n", window_starts(theta).alias("starts")).where(F.size("starts") > 0)
+    places = common.staged(places.groupBy("doc_id", "length").agg(F.collect_list(F.struct("item_id", "n", "starts")).alias("found")), f"{folder}/places")
+    held = common.member_filter(docs.where("doc_id is not null").select("doc_id", "text"), "doc_id", places, "doc_id").join(places, "doc_id")
+    held = held.withColumn("words", words_of(F.col("text"))).where(F.size("words") == F.col("length"))
+    held = held.select("doc_id", "words", F.explode("found").alias("f")).select("doc_id", "words", "f.item_id", "f.n", F.explode("f.starts").alias("start"))
+    cut = held.select("doc_id", "item_id", "start", F.slice("words", F.col("start") + 1, F.col("n")).alias("window"))
+    windows = common.staged(cut.distinct(), f"{folder}/windows")
     windows = windows.withColumn("hashes", shingle_hashes(F.col("window")))
     windows = common.staged(windows.withColumn("print", simhash(F.col("hashes"))).drop("window"), f"{folder}/prints")
 

@@ -372,6 +372,31 @@ def test_contamination(spark, empty):
     assert {r["doc_id"] for r in decontaminate.decontaminate(docs, items).collect()} == {3, 4, None}
 
 
+def test_windows_at_every_start(spark):
+    """All windows at 0.8, against brute force over every start: edits that no aligned window survives, texts cut at either end."""
+
+    def shingles(words):
+        return Counter(tuple(words[i : i + 5]) for i in range(max(len(words) - 4, 1)))
+
+    def brute(text, item):
+        a, out = shingles(item), []
+        for s in range(len(text)):
+            b = shingles(text[s : s + len(item)])
+            out.append((a & b).total() / (a | b).total())
+        return [x for x in out if x >= 0.8 - 1e-12]
+
+    item = [f"w{k}" for k in range(60)]
+    middle = ["first", *item[1:30], "in", "sert", *item[30:59], "last"]
+    loop = ["r1", "r2", "r3", "r4", "r5", "r6", "r7"] * 6
+    before, behind = [f"b{k}" for k in range(70)], [f"e{k}" for k in range(70)]
+    texts = [before + middle + behind, middle, before + item + behind, before + item[:52], item[9:] + behind, before + item[6:], before + loop + behind + loop, item[:20] + before + item[20:], item + item]
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    items = spark.createDataFrame([(1, " ".join(item)), (2, " ".join(loop))], "item_id long, text string")
+    found = {(r["doc_id"], r["item_id"]): (r["n_windows"], round(r["similarity"], 9)) for r in decontaminate.contaminated(docs, items).collect()}
+    wanted = {(i, k): (len(b), round(max(b), 9)) for i, t in enumerate(texts) for k, it in ((1, item), (2, loop)) if (b := brute(t, it))}
+    assert found == wanted and (0, 1) in found
+
+
 def test_neighbour_masks():
     masks = decontaminate.neighbour_masks(8, 2)
     assert len(masks) == len(set(masks)) == 37 and all(bin(m).count("1") <= 2 for m in masks)
