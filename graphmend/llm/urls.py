@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+import re
+from contextlib import suppress
+from html.parser import HTMLParser
+from urllib.parse import urljoin
+
 from pyspark.sql import Column, DataFrame, functions as F
 
 from . import common
@@ -39,20 +44,48 @@ def matching_rule(host: Column, path: Column, rules: list[tuple[str, str, str]])
     return name, verdict
 
 
+class _Links(HTMLParser):
+    """Targets that a page declares by meta refresh and rel=canonical, and its first base; entities are decoded by the parser."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.targets: list[str] = []
+        self.base = ""
+
+    def handle_starttag(self, tag, attrs) -> None:
+        at = {}
+        for name, value in attrs:
+            at.setdefault(name, value or "")
+        if tag == "base":
+            self.base = self.base or at.get("href", "")
+        elif tag == "link" and "canonical" in at.get("rel", "").lower().split():
+            self.targets.append(at.get("href", ""))
+        elif tag == "meta" and at.get("http-equiv", "").strip().lower() == "refresh":
+            found = re.search(r"(?i)[;,\s]\s*url\s*=\s*(?:\"([^\"]*)|'([^']*)|([^\"'].*))", ";" + at.get("content", ""), re.S)
+            if found:
+                self.targets.append(next(g for g in found.groups() if g is not None))
+
+
+def declared(url: str, html: str) -> list[str]:
+    """Absolute http(s) targets of a page, resolved against its url (or its base element)."""
+    links = _Links()
+    links.feed(html)
+    links.close()
+    out = []
+    for target in links.targets:
+        with suppress(ValueError):
+            whole = urljoin(urljoin(url, links.base.strip()), target.strip()) if target.strip() else ""
+            whole.encode()
+            if re.match("(?i)https?://", whole) and whole != url:
+                out.append(whole)
+    return list(dict.fromkeys(out))
+
+
 def page_edges(pages: DataFrame) -> DataFrame:
-    """Edges (source, target) that pages declare: meta refresh and rel=canonical, absolute http(s) targets only."""
-    head = F.col("html")
-    canonical = F.coalesce(
-        F.nullif(F.regexp_extract(head, r"(?i)<link\b[^>]*\brel\s*=\s*[\"']?canonical[\"']?[^>]*\bhref\s*=\s*[\"']?([^\"'\s>]+)", 1), F.lit("")),
-        F.nullif(F.regexp_extract(head, r"(?i)<link\b[^>]*\bhref\s*=\s*[\"']?([^\"'\s>]+)[\"']?[^>]*\brel\s*=\s*[\"']?canonical", 1), F.lit("")),
-    )
-    refresh = F.nullif(F.regexp_extract(head, r"(?i)<meta\b[^>]*\bhttp-equiv\s*=\s*[\"']?refresh[\"']?[^>]*\burl\s*=\s*[\"']?([^\"'\s>]+)", 1), F.lit(""))
-    return (
-        pages.where("url is not null and html is not null")
-        .select(F.col("url").alias("source"), F.explode(F.array(F.when(F.contains(F.lower(head), F.lit("canonical")), canonical), F.when(F.contains(F.lower(head), F.lit("refresh")), refresh))).alias("target"))
-        .where("target rlike '^[hH][tT][tT][pP][sS]?://' and target <> source")
-        .distinct()
-    )
+    """Edges (source, target) that pages declare: every meta refresh and rel=canonical, targets resolved against the page's url."""
+    # entities may spell either word, so a page with neither word but with both a tag and an entity is read too
+    likely = pages.where("url is not null and html is not null").where(F.col("html").rlike(r"(?i)canonical|refresh|<(?:link|meta)\b[^>]*&"))
+    return likely.select(F.col("url").alias("source"), F.explode(F.udf(declared, "array<string>")("url", "html")).alias("target")).distinct()
 
 
 def judge(pages: DataFrame, rules: list[tuple[str, str, str]], edges: DataFrame | None = None) -> DataFrame:

@@ -267,6 +267,22 @@ def test_blocks_travel_over_links_and_allow_wins(spark):
     assert urls.judge(pages.where("false"), queries.URL_RULES).count() == 0
 
 
+def test_links_in_every_form(spark):
+    canonical = lambda target: f'<link rel="canonical" href="{target}">'
+    pages = {
+        "http://b.net/en/1": canonical("/es/x"), "http://a.org/2": canonical("//b.net/es/x"), "http://a.org/3": '<meta content="0;url=http://b.net/es/x" http-equiv="refresh">',
+        "http://a.org/4": canonical("http://a.org/own") + "<link href='http://b.net/es/x' rel='canonical'>", "http://a.org/5": canonical("http://b.net/es/x?a=1&amp;b=2"),
+        "http://a.org/6": '<meta http-equiv=refresh content="3; URL=\'//b.net/es/x\'">', "http://a.org/7": "<base href='http://b.net/es/'>" + canonical("x"),
+        "http://a.org/8": '<link rel="alternate" href="http://b.net/es/x">', "http://a.org/9": "<!-- " + canonical("http://b.net/es/x") + " -->", "http://a.org/10": canonical("http://[bad") + canonical("mailto:x"),
+    }
+    rows = [(i, url, html) for i, (url, html) in enumerate(pages.items(), 1)]
+    edges = {(r["source"].rsplit("/", 1)[1], r["target"]) for r in urls.page_edges(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    to = "http://b.net/es/x"
+    assert edges == {("1", to), ("2", to), ("3", to), ("4", "http://a.org/own"), ("4", to), ("5", f"{to}?a=1&b=2"), ("6", to), ("7", to)}
+    out = urls.judge(spark.createDataFrame(rows, "page_id long, url string, html string"), [("b.net", "/es/", "block")]).collect()
+    assert {r["page_id"] for r in out if r["verdict"] == "block"} == set(range(1, 8))
+
+
 # op7 -------------------------------------------------------------------------
 
 
