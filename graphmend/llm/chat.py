@@ -68,6 +68,24 @@ def tool_results(turns: DataFrame) -> DataFrame:
     return read.select("conv_id", "turn", F.col("b.tool_call_id").alias("call_id"), F.coalesce("b.content", "text").alias("content"))
 
 
+def rendered_calls(text: str) -> str:
+    """Text with every call that parses written as canonical JSON, its id as a string; all else as it came."""
+    head, *parts = text.split(OPEN)
+    out = [head]
+    for part in parts:
+        body, mark, rest = part.partition(CLOSE)
+        try:
+            call = json.loads(body)
+            if isinstance(call, dict):
+                whole = canonical(call | ({"id": str(call["id"])} if call.get("id") is not None else {}))
+                whole.encode()  # a lone surrogate has no bytes: such a call stays as it came
+                body = whole
+        except ValueError:
+            pass
+        out.append(body + mark + rest)
+    return OPEN.join(out)
+
+
 def linked_calls(turns: DataFrame, schemas: dict[str, dict]) -> DataFrame:
     """Calls with the first result of the same conversation and identifier at a later turn (hash join).
 
@@ -92,7 +110,8 @@ def format_chat(turns: DataFrame, schemas: dict[str, dict] | None = None) -> Dat
     rendered is a JSON array of the turns in topological order: by turn, and a linked result
     directly behind its call (a call always precedes its result, so turn order with results
     moved forward is a topological order of the links; ties by role, then text).  Messages
-    have sorted keys; call arguments are canonical JSON.  Unlinked calls and results stay in
+    have sorted keys; calls are canonical JSON with all their fields, the text around
+    them and calls that do not parse stay as they came.  Unlinked calls and results stay in
     place and are counted; nothing is dropped.  Null roles and texts count as empty; rows of
     a null conv_id form one conversation; repeated rows are repeated messages.
     """
@@ -108,8 +127,10 @@ def format_chat(turns: DataFrame, schemas: dict[str, dict] | None = None) -> Dat
         F.coalesce(F.col("m.after_turn"), F.col("turn")).alias("o1"), F.coalesce(F.col("m.after_place") + 1, F.lit(0)).alias("o2"),
         F.col("turn").alias("o3"), F.col("role").alias("o4"), F.col("text").alias("o5"),
     )
+    called = (F.col("role") == "assistant") & F.contains("text", F.lit(OPEN))
+    placed = placed.withColumn("shown", F.when(called, F.udf(rendered_calls, "string")(F.when(called, F.col("text")).otherwise(F.lit("")))).otherwise(F.col("text")))
     message = F.concat(
-        F.lit('{"content":'), _quoted("text"), F.lit(',"role":'), _quoted("role"),
+        F.lit('{"content":'), _quoted("shown"), F.lit(',"role":'), _quoted("role"),
         F.when(F.col("call_id").isNotNull(), F.concat(F.lit(',"tool_call_id":'), _quoted("call_id"))).otherwise(F.lit("")), F.lit("}"),
     )
     chats = placed.groupBy("conv_id").agg(

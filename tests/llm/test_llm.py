@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import json
 import re
 from collections import Counter, defaultdict
 
@@ -115,6 +116,15 @@ def test_tool_calls_are_linked_ordered_and_checked(spark):
     assert out[2]["rendered"] == '[{"content":"","role":""}]' and "q\\\"uote\\n" in out[None]["rendered"]
 
 
+def test_rendered_calls_are_canonical(spark):
+    one = 'so <tool_call>{"name": "search", "arguments": {"query": "é", "limit": 2}, "id": 7}</tool_call> then <tool_call>{broken</tool_call>'
+    two = 'so <tool_call>{"id":"7","arguments":{"limit":2,  "query":"é"},"name":"search"}</tool_call> then <tool_call>{broken</tool_call>'
+    turns = spark.createDataFrame([(1, 0, "assistant", one), (2, 0, "assistant", two), (3, 0, "user", one)], "conv_id long, turn long, role string, text string")
+    out = {r["conv_id"]: json.loads(r["rendered"])[0]["content"] for r in chat.format_chat(turns, queries.TOOL_SCHEMAS).collect()}
+    assert out[1] == out[2] == 'so <tool_call>{"arguments":{"limit":2,"query":"é"},"id":"7","name":"search"}</tool_call> then <tool_call>{broken</tool_call>'
+    assert out[3] == one
+
+
 def test_schema_validation():
     schema = {"type": "object", "properties": {"n": {"type": "integer"}, "l": {"type": "array", "items": {"enum": [1, 2]}}}, "required": ["n"], "additionalProperties": False}
     assert chat.valid({"n": 1, "l": [1, 2]}, schema)
