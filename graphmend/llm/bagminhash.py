@@ -59,13 +59,13 @@ def signatures(values: np.ndarray, rows: np.ndarray, counts: np.ndarray, n_rows:
 
 
 def _profile(docs: DataFrame, bands: int, rows: int) -> DataFrame:
-    """doc_id, n (shingles), two sums that tell shingle multisets apart, and the band keys."""
+    """doc_id, mark (hash of the text), n (shingles), two sums that tell shingle multisets apart, and the band keys."""
     size = bands * rows
 
     def run(batches):
         powers = hashing.Powers()
         for piece in common.pieces(batches, "text", 1 << 19):
-            data, offsets = common.utf8(piece.column(1))
+            data, offsets = common.utf8(piece.column(2))
             n_rows = len(offsets) - 1
             value, row = hashing.shingles(data, offsets, powers, WORDS)
             value, row, count = hashing.counted(value, row)
@@ -84,22 +84,30 @@ def _profile(docs: DataFrame, bands: int, rows: int) -> DataFrame:
             full = n > 0
             yield pa.RecordBatch.from_arrays(
                 [
-                    piece.column(0), pa.array(n), pa.array(sums[0]), pa.array(sums[1]),
+                    piece.column(0), piece.column(1), pa.array(n), pa.array(sums[0]), pa.array(sums[1]),
                     common.string_lists(keys[full].view(np.int64).ravel(), np.where(full, bands, 0), pa.int64()),
                 ],
-                names=["doc_id", "n", "sum_a", "sum_b", "bands"],
+                names=["doc_id", "mark", "n", "sum_a", "sum_b", "bands"],
             )
 
-    schema = "doc_id long, n long, sum_a long, sum_b long, bands array<long>"
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    schema = f"doc_id {kind}, mark long, n long, sum_a long, sum_b long, bands array<long>"
+    return docs.select("doc_id", F.xxhash64("text").alias("mark"), "text").mapInArrow(run, schema)
 
 
-def _similar(pairs: DataFrame, texts: DataFrame, theta: float) -> DataFrame:
-    """The pairs (a, b) whose weighted Jaccard similarity is theta or more, from the whole texts."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    own = common.member_filter(texts, "doc_id", ids, "id")
-    left = own.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a"))
-    right = own.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b"))
+def _texts(docs: DataFrame, nodes: DataFrame, ids: DataFrame) -> DataFrame:
+    """(node, text) of the nodes whose numbers are in ids (column node): the text of the row that stands for the node."""
+    own = nodes.join(ids, "node", "left_semi").select("node", "doc_id", "mark")
+    rows = docs.select("doc_id", F.xxhash64("text").alias("mark"), "text").where("doc_id is not null")
+    return common.member_filter(rows, "mark", own, "mark").join(own, ["doc_id", "mark"]).select("node", "text").dropDuplicates(["node"])
+
+
+def _similar(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, theta: float) -> DataFrame:
+    """The pairs (a, b) of nodes whose weighted Jaccard similarity is theta or more, from the whole texts."""
+    left = _texts(docs, nodes, pairs.select(F.col("a").alias("node")).distinct())
+    right = _texts(docs, nodes, pairs.select(F.col("b").alias("node")).distinct())
+    left = left.select(F.col("node").alias("a"), F.col("text").alias("text_a"))
+    right = right.select(F.col("node").alias("b"), F.col("text").alias("text_b"))
     both = pairs.select("a", "b").join(right, "b").join(left, "a").select("a", "b", "text_a", "text_b")
 
     def run(batches):
@@ -130,52 +138,62 @@ def _similar(pairs: DataFrame, texts: DataFrame, theta: float) -> DataFrame:
 
 
 def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """One row per row of docs: doc_id, class_id (least doc_id of its class), n_shingles, kept.
+    """One row per row of docs: doc_id, class_id (least doc_id of its class), n_shingles, kept, text_hash.
 
     A class is a connected component of the pairs at similarity theta or more, by multisets of
     five-word shingles (words: runs of bytes that are not ASCII white space).  Texts of one to
     four words are one shingle.  Texts without words (null, empty, blank) join no class.  Only
     the least doc_id of a class is kept; rows that repeat it share its fate.  A null doc_id
-    joins no class and stays; a doc_id with several texts stands for all of them.
+    joins no class and stays.  Classes are of texts: a doc_id with several texts has a row,
+    and a class, for each of them (text_hash tells them apart).  doc_id may be of any type
+    that has an order.
 
-    Texts with one shingle multiset collapse to one representative before banding.  Within a
-    band, members meet the least of them, not each other; what then remains apart in a bucket
-    is compared in blocks, so that no link found by a band is lost.
+    Texts with one shingle multiset collapse to one node before banding.  Within a band,
+    members meet the least of them, not each other; what then remains apart in a bucket is
+    compared in blocks, so that no link found by a band is lost.  Keys of very many members
+    meet their one partner row by broadcast (common.meet).
     """
     spark = docs.sparkSession
     folder = common.scratch(spark)
-    named = docs.select("doc_id", "text").where("doc_id is not null")
+    docs = docs.select("doc_id", "text")
     profile = common.staged(_profile(docs, bands, rows), f"{folder}/profile")
     identity = ["n", "sum_a", "sum_b"]
-    heads = profile.where("n > 0 and doc_id is not null").groupBy(*identity).agg(F.min("doc_id").alias("head"))
-    heads = common.staged(heads, f"{folder}/heads")
-    lone = profile.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    members = common.staged(lone.select("doc_id", "n", F.explode("bands").alias("key")), f"{folder}/members")
-    crowded = members.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")
-    members = common.staged(members.join(crowded, "key"), f"{folder}/crowded")
-    texts = named
-
-    pivots = members.groupBy("key").agg(F.min(F.struct(F.col("doc_id").alias("pivot"), F.col("n").alias("n_b"))).alias("p")).select("key", "p.pivot", "p.n_b")
-    pairs = members.join(pivots, "key").where("doc_id <> pivot").where(f"least(n, n_b) >= {theta!r} * greatest(n, n_b)")
-    pairs = common.staged(pairs.select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct(), f"{folder}/pairs")
-    links = common.staged(_similar(pairs, texts, theta), f"{folder}/star")
+    heads = profile.where("n > 0 and doc_id is not null").groupBy(*identity).agg(F.min(F.struct("doc_id", "mark")).alias("h"), F.any_value("bands").alias("bands"), F.count("*").alias("copies"))
+    heads = common.staged(heads.select(*identity, "h.doc_id", "h.mark", "bands", "copies"), f"{folder}/heads")
+    nodes = common.staged(heads.withColumn("node", F.monotonically_increasing_id()), f"{folder}/nodes")
+    common.remove(spark, f"{folder}/heads")
+    members = common.staged(nodes.select("node", "n", F.explode("bands").alias("key")), f"{folder}/members")
+    pivots = members.groupBy("key").agg(F.count("*").alias("c"), F.min(F.struct(F.col("node").alias("pivot"), F.col("n").alias("n_b"))).alias("p")).where("c > 1")
+    pivots = common.staged(pivots.select("key", "c", "p.pivot", "p.n_b"), f"{folder}/pivots")
+    members = common.staged(common.meet(members, pivots, "key", "c", members.count()), f"{folder}/crowded")
+    common.remove(spark, f"{folder}/members")
+
+    pairs = members.where("node <> pivot").where(f"least(n, n_b) >= {theta!r} * greatest(n, n_b)")
+    pairs = common.staged(pairs.select(F.col("pivot").alias("a"), F.col("node").alias("b")).distinct(), f"{folder}/pairs")
+    links = common.staged(_similar(pairs, docs, nodes, theta), f"{folder}/star")
     # the least pivot that a member resembles: members of one root are in one component for sure
-    near = links.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("root"))
-    placed = members.join(near, members["doc_id"] == near["node"], "left").select("key", "doc_id", "n", F.coalesce("root", "doc_id").alias("root"))
+    near = links.groupBy(F.col("b").alias("near")).agg(F.min("a").alias("root"))
+    placed = members.join(near, members["node"] == near["near"], "left").select("key", "node", "n", F.coalesce("root", "node").alias("root"))
     sizes = placed.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(F.count("*").alias("roots"), F.sum("c").alias("total"), F.max(F.struct("c", "root")).alias("most"))
     apart = sizes.where("roots > 1").select("key", "total", F.col("most.c").alias("most"), F.col("most.root").alias("main"))
-    placed = common.staged(placed.join(apart, "key"), f"{folder}/placed")  # buckets of one root are settled for good
-    links = links.unionByName(common.staged(_across(placed, profile, texts, theta), f"{folder}/across"))
+    apart = common.staged(apart, f"{folder}/apart")
+    placed = common.staged(common.meet(placed, apart, "key", "total", members.count()), f"{folder}/placed")  # buckets of one root are settled for good
+    links = links.unionByName(common.staged(_across(placed, docs, nodes, theta), f"{folder}/across"))
     roots = common.components(links, f"{folder}/all")
-    classes = heads.join(roots, heads["head"] == roots["node"], "left").select(*identity, F.coalesce("root", "head").alias("class_id"))
-    out = profile.select("doc_id", *identity).join(classes, identity, "left")
-    found = F.when(F.col("doc_id").isNull(), F.col("doc_id")).otherwise(F.coalesce("class_id", "doc_id"))
-    return out.select("doc_id", found.alias("class_id"), F.col("n").alias("n_shingles")).withColumn(
-        "kept", F.coalesce(F.col("class_id") == F.col("doc_id"), F.lit(True))
+    joined = nodes.join(roots.withColumnRenamed("node", "at"), F.col("node") == F.col("at"), "left").select(*identity, "copies", "doc_id", F.coalesce("root", "node").alias("root"))
+    least = joined.groupBy("root").agg(F.min("doc_id").alias("class_id"))
+    classes = common.staged(joined.drop("doc_id").join(least, "root").drop("root"), f"{folder}/classes")
+    for name in ("crowded", "pivots", "pairs", "star", "apart", "placed", "across", "all"):
+        common.remove(spark, f"{folder}/{name}")
+    named = profile.where("n > 0 and doc_id is not null").select("doc_id", "mark", *identity)
+    out = common.meet(named, classes, identity, "copies", named.count()).select("doc_id", "class_id", "n", "mark")
+    alone = profile.where("n = 0 or doc_id is null").select("doc_id", F.col("doc_id").alias("class_id"), "n", "mark")
+    return out.unionByName(alone).select(
+        "doc_id", "class_id", F.col("n").alias("n_shingles"), F.coalesce(F.col("class_id") == F.col("doc_id"), F.lit(True)).alias("kept"), F.col("mark").alias("text_hash")
     )
 
 
-def _across(placed: DataFrame, profile: DataFrame, texts: DataFrame, theta: float) -> DataFrame:
+def _across(placed: DataFrame, docs: DataFrame, nodes: DataFrame, theta: float) -> DataFrame:
     """Similar pairs of one bucket that lie in different components, every such pair compared.
 
     Members outside a bucket's largest component meet all its members, in blocks of bounded
@@ -183,16 +201,16 @@ def _across(placed: DataFrame, profile: DataFrame, texts: DataFrame, theta: floa
     block by one pass over its shingle codes.  No pair is listed unless it is a link.  A pair
     that shares several bands is compared in the first.
     """
-    bands = profile.select("doc_id", "bands").join(placed.select("doc_id").distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    wanted = placed.select(F.col("doc_id").alias("id")).distinct()
-    whole = common.member_filter(texts, "doc_id", wanted, "id").join(bands, "doc_id")
+    wanted = placed.select("node").distinct()
+    whole = _texts(docs, nodes, wanted).join(nodes.select("node", "bands"), "node")
     cut = placed.withColumn("few", F.ceil((F.col("total") - F.col("most")) / BLOCK).cast("int")).withColumn("many", F.ceil(F.col("total") / BLOCK).cast("int"))
-    slot = lambda n, salt: F.pmod(F.xxhash64("doc_id", F.lit(salt)), F.col(n)).cast("int")
+    slot = lambda n, salt: F.pmod(F.xxhash64("node", F.lit(salt)), F.col(n)).cast("int")
     spread = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     first = cut.where("root <> main").withColumn("i", slot("few", 1)).withColumn("j", spread("many")).withColumn("side", F.lit(0))
     second = cut.withColumn("j", slot("many", 2)).withColumn("i", spread("few")).withColumn("side", F.lit(1))
-    rows = first.select("key", "i", "j", "side", "doc_id", "root", "main").unionByName(second.select("key", "i", "j", "side", "doc_id", "root", "main"))
-    rows = rows.join(whole, "doc_id").select("key", "i", "j", "side", "doc_id", "root", "main", "bands", "text")
+    columns = ["key", "i", "j", "side", "node", "root", "main"]
+    rows = first.select(*columns).unionByName(second.select(*columns))
+    rows = rows.join(whole, "node").select(*columns, "bands", "text")
     dealt = rows.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "side")
 
     def run(batches):
@@ -214,7 +232,7 @@ def _across(placed: DataFrame, profile: DataFrame, texts: DataFrame, theta: floa
 
 
 def _block_links(block: pa.Table, powers: hashing.Powers, theta: float):
-    side, doc, root, main, key = (block.column(c).to_numpy() for c in ("side", "doc_id", "root", "main", "key"))
+    side, doc, root, main, key = (block.column(c).to_numpy() for c in ("side", "node", "root", "main", "key"))
     if not (side == 0).any() or not (side == 1).any():
         return
     values, rows, counts, done = [], [], [], 0

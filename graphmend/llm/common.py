@@ -9,7 +9,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark import cloudpickle
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 FILTER_BITS = 1 << 26  # 8 MB when every bit is set: the fixed bound of a membership filter
 
@@ -65,13 +65,33 @@ def member_filter(df: DataFrame, key: str, members: DataFrame, member: str) -> D
     return probe.join(F.broadcast(blocks), "_block").where(hit).drop("_p", "_block", "_bits")
 
 
+def meet(left: DataFrame, right: DataFrame, key: str | list[str], count: str, total: int) -> DataFrame:
+    """Inner join of left with right on keys that are never null; `count` of right: how many left rows have its key.
+
+    total: rows of left.  Keys that hold a thousandth of left or more (and 1000 rows at least)
+    would each fill one task; there are at most 1024 of them, so their rows of right are
+    broadcast and left stays where it is.  All other keys meet by a shuffle.  right is a
+    written table, so both parts agree on which keys are hot.
+    """
+    keys = [key] if isinstance(key, str) else list(key)
+    bound = max(1000, total // 1024)
+    hot = F.broadcast(right.where(F.col(count) >= bound))
+    cold = left.join(F.broadcast(right.where(F.col(count) >= bound).select(*keys).distinct()), keys, "left_anti")
+    return left.join(hot, keys).unionByName(cold.join(right.where(F.col(count) < bound), keys))
+
+
+def row_key(doc_id: str = "doc_id", text: str = "text") -> list[Column]:
+    """Two columns, never null, that tell rows apart by id and text: 96 bits, so even 10^11 rows do not collide."""
+    return [F.xxhash64(doc_id, text).alias("uid"), F.hash(text, doc_id).alias("uid2")]
+
+
 def components(edges: DataFrame, folder: str, a: str = "a", b: str = "b") -> DataFrame:
     """Connected components of an undirected edge list: rows (node, root), root = least node.
 
     Alternating star contraction: each round points the larger neighbours of a node at its
     least neighbour, then each node's smaller neighbours at the least of them.  Minima are
-    partial aggregates, so a node with very many edges is no hot group.  A round is one
-    written table; rounds grow with the logarithm of the component size.
+    partial aggregates, and nodes with very many edges meet their minimum by broadcast (meet).
+    A round is one written table; rounds grow with the logarithm of the component size.
     """
     spark = edges.sparkSession
     pairs = edges.select(F.greatest(a, b).alias("v"), F.least(a, b).alias("u")).where("u <> v").distinct()
@@ -80,8 +100,9 @@ def components(edges: DataFrame, folder: str, a: str = "a", b: str = "b") -> Dat
     mark = _mark(now)
     for k in range(1, 64):
         both = now.select("u", "v").unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.where("v > u").join(low, "u").select("v", F.col("m").alias("u")).where("u <> v").distinct()
+        low = both.groupBy("u").agg(F.min("v").alias("m"), F.count_if(F.col("v") > F.col("u")).alias("c")).where("c > 0")
+        low = staged(low.select("u", F.least("u", "m").alias("m"), "c"), f"{folder}/low{k}")
+        large = meet(both.where("v > u"), low, "u", "c", mark[0]).select("v", F.col("m").alias("u")).where("u <> v").distinct()
         least = large.groupBy("v").agg(F.min("u").alias("m"))
         small = large.join(least, "v").select(
             F.explode(F.array(F.struct(F.col("v").alias("v"), F.col("m").alias("u")), F.struct(F.col("u").alias("v"), F.col("m").alias("u")))).alias("e")
@@ -89,6 +110,7 @@ def components(edges: DataFrame, folder: str, a: str = "a", b: str = "b") -> Dat
         path = f"{folder}/cc{k}"
         now = staged(small, path)
         remove(spark, at)
+        remove(spark, f"{folder}/low{k}")
         at, before, mark = path, mark, _mark(now)
         if before == mark:
             break
@@ -121,6 +143,19 @@ def pieces(batches, column: str, most: int = 1 << 20):
             start = stop
 
 
+def stretches(data: np.ndarray, offsets: np.ndarray, most: int, overlap: int):
+    """(row, start in that row, bytes, offsets) parts of a piece: a text over `most` bytes comes in parts that share `overlap` bytes.
+
+    row and start belong to the first text of the part; a piece without a long text is one part.
+    """
+    if len(data) <= 2 * most or len(offsets) != 2:
+        yield 0, 0, data, offsets
+        return
+    for low in range(0, max(1, len(data) - overlap), most):
+        part = data[low : low + most + overlap]
+        yield 0, low, part, np.array([0, len(part)])
+
+
 def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """The bytes of a string or binary column end to end and the n+1 offsets, without a copy; null counts as empty."""
     if column.null_count:

@@ -82,66 +82,81 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, theta: float = SIMILARIT
     and digits.  A window has as many words as the item (fewer at the document's end) and may
     start at any word; windows with too few hits to reach theta are not built.  An item or
     text of one to four words counts as one shingle.  Items without words match nothing; null
-    texts are empty, rows with a null doc_id are not reported.  n_windows counts the windows found, similarity is the largest.
-
-    1. Item shingles (their number is counted first) meet the documents' shingles, which
-       stream through one scan; wherever enough hits of an item lie close together, every
-       window over them is cut in a second scan of the documents concerned.
-    2. Each window and item has a 64-bit SimHash.  Fingerprints meet by the blocks: an item is
-       listed under every value within radius // BLOCKS bits of each of its blocks, so no pair
-       within the radius is missed; the whole distance is then tested.
+    texts are empty, rows with a null doc_id are not reported.  A doc_id with several texts
+    has the windows of all of them; repeated rows count once.  n_windows counts the windows
+    found, similarity is the largest.
+    """
+    found = _found(docs, benchmark, theta, radius)
+    return found.where("doc_id is not null").groupBy("doc_id", "item_id").agg(F.count("*").alias("n_windows"), F.max("similarity").alias("similarity"))
+
+
+def _found(docs: DataFrame, benchmark: DataFrame, theta: float, radius: int) -> DataFrame:
+    """(uid, uid2, doc_id, start, item_id, similarity) of every window that reaches theta.
+
+    1. The shingles of all items are one set, which does not tell items apart: a shingle only
+       knows the item sizes it occurs in.  Documents stream past a bitmap of fixed size, then
+       the exact set.  Wherever enough hits for some size lie close together, every window of
+       that size over them is cut in a second scan of the documents concerned.
+    2. Each distinct window and each item has a 64-bit SimHash.  Windows find their items by
+       the blocks alone: an item is listed under every value within radius // BLOCKS bits of
+       each of its blocks, so no pair within the radius is missed; the whole distance is then
+       tested.
     3. What is left is checked by the exact similarity.
     """
-    items = benchmark.select("item_id", words_of(F.col("text")).alias("item_words")).where(F.size("item_words") > 0)
-    items = items.withColumn("item_hashes", shingle_hashes(F.col("item_words"))).withColumn("n_words", F.size("item_words"))
     spark = docs.sparkSession
     folder = common.scratch(spark)
+    items = benchmark.select("item_id", words_of(F.col("text")).alias("item_words")).where(F.size("item_words") > 0)
+    items = items.withColumn("item_hashes", shingle_hashes(F.col("item_words"))).select("item_id", "item_hashes", F.size("item_words").alias("n"))
     items = common.staged(items.withColumn("item_print", simhash(F.col("item_hashes"))), f"{folder}/items")
-    seeds = items.select("item_id", "n_words", F.least(F.col("n_words"), F.lit(WORDS)).alias("k"), F.posexplode("item_hashes").alias("place", "shingle"))
-    seeds = common.staged(seeds.groupBy("shingle").agg(F.first("k").alias("k"), F.collect_list(F.struct("item_id", "n_words", "place")).alias("at")), f"{folder}/seeds")
-    small = seeds.count() <= 2_000_000  # 100 bytes a row at most: beyond that the join shuffles
-    lengths = sorted(r["k"] for r in seeds.select("k").distinct().collect())
+    seeds = items.select("n", F.least(F.col("n"), F.lit(WORDS)).alias("k"), F.explode("item_hashes").alias("shingle"))
+    seeds = common.staged(seeds.groupBy("shingle", "k").agg(F.collect_set("n").alias("sizes")), f"{folder}/seeds")
+    lengths = sorted(r["k"] for r in seeds.select("k").distinct().collect())  # 1 to 5
 
-    worded = docs.where("doc_id is not null").select("doc_id", words_of(F.col("text")).alias("words"))
+    texts = docs.select(*common.row_key(), "doc_id", "text")
+    worded = texts.select("uid", "uid2", words_of(F.col("text")).alias("words"))
     hits = None
     for k in lengths:  # 5, and below it one pass for each short length that some item has
         many = F.greatest(F.size("words") - (k - 1), F.lit(0))
         parts = [F.slice("words", j + 1, many) for j in range(k)]
-        rows = worded.where(F.size("words") >= k).select("doc_id", F.size("words").alias("length"), F.posexplode(F.arrays_zip(*parts)).alias("pos", "gram"))
-        rows = rows.withColumn("shingle", F.xxhash64(F.concat_ws(" ", *[F.col("gram").getField(str(j)) for j in range(k)])))
-        own = seeds.where(F.col("k") == k).select("shingle", "at")
-        met = rows.join(F.broadcast(own) if small else own, "shingle")
-        met = met.select("doc_id", "length", "pos", F.explode("at").alias("s")).select(
-            "doc_id", "length", "pos", F.col("s.item_id").alias("item_id"), F.col("s.n_words").alias("n"), (F.col("s.n_words") - (k - 1)).alias("m")
-        )
+        rows = worded.where(F.size("words") >= k).select("uid", "uid2", F.size("words").alias("length"), F.posexplode(F.arrays_zip(*parts)).alias("pos", "gram"))
+        rows = rows.select("uid", "uid2", "length", "pos", F.xxhash64(F.concat_ws(" ", *[F.col("gram").getField(str(j)) for j in range(k)])).alias("shingle"))
+        own = seeds.where(F.col("k") == k).select("shingle", "sizes")
+        met = common.member_filter(rows, "shingle", own, "shingle").join(own, "shingle")
+        met = met.select("uid", "uid2", "length", "pos", F.explode("sizes").alias("n")).withColumn("m", F.col("n") - (k - 1))
         hits = met if hits is None else hits.unionByName(met)
     if hits is None:
-        return docs.select("doc_id").where("false").select("doc_id", F.lit(None).cast(items.schema["item_id"].dataType).alias("item_id"), F.lit(0).cast("long").alias("n_windows"), F.lit(0.0).alias("similarity"))
-    places = hits.groupBy("doc_id", "item_id", "length", "n", "m").agg(F.array_sort(F.collect_set("pos")).alias("at"))
-    places = places.select("doc_id", "item_id", "length", "n", window_starts(theta).alias("starts")).where(F.size("starts") > 0)
-    places = common.staged(places.groupBy("doc_id", "length").agg(F.collect_list(F.struct("item_id", "n", "starts")).alias("found")), f"{folder}/places")
-    held = common.member_filter(docs.where("doc_id is not null").select("doc_id", "text"), "doc_id", places, "doc_id").join(places, "doc_id")
-    held = held.withColumn("words", words_of(F.col("text"))).where(F.size("words") == F.col("length"))
-    held = held.select("doc_id", "words", F.explode("found").alias("f")).select("doc_id", "words", "f.item_id", "f.n", F.explode("f.starts").alias("start"))
-    cut = held.select("doc_id", "item_id", "start", F.slice("words", F.col("start") + 1, F.col("n")).alias("window"))
-    windows = common.staged(cut.distinct(), f"{folder}/windows")
-    windows = windows.withColumn("hashes", shingle_hashes(F.col("window")))
-    windows = common.staged(windows.withColumn("print", simhash(F.col("hashes"))).drop("window"), f"{folder}/prints")
+        nothing = texts.where("false").select("uid", "uid2", "doc_id", F.lit(0).alias("start"))
+        return nothing.select("*", F.lit(None).cast(items.schema["item_id"].dataType).alias("item_id"), F.lit(0.0).alias("similarity"))
+    places = hits.groupBy("uid", "uid2", "length", "n", "m").agg(F.array_sort(F.collect_set("pos")).alias("at"))
+    places = places.select("uid", "uid2", "n", window_starts(theta).alias("starts")).where(F.size("starts") > 0)
+    places = common.staged(places.groupBy("uid", "uid2").agg(F.collect_list(F.struct("n", "starts")).alias("found")), f"{folder}/places")
+
+    held = common.member_filter(texts, "uid", places, "uid").join(places, ["uid", "uid2"])
+    held = held.select("uid", "uid2", "doc_id", words_of(F.col("text")).alias("words"), F.explode("found").alias("f")).select("uid", "uid2", "doc_id", "words", "f.n", F.explode("f.starts").alias("start"))
+    cut = held.select("uid", "uid2", "doc_id", "start", "n", F.slice("words", F.col("start") + 1, F.col("n")).alias("window"))
+    cut = common.staged(cut.withColumn("w", F.xxhash64("window")).withColumn("w2", F.hash("window")).dropDuplicates(["uid", "uid2", "start", "n"]), f"{folder}/windows")
+    name = ["n", "w", "w2"]
+    kinds = cut.groupBy(*name).agg(F.count("*").alias("copies"), F.any_value("window").alias("window"))
+    spread = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    kinds = kinds.repartition(spread, *name)  # few bytes, much work: no merging of partitions by size
+    kinds = kinds.withColumn("hashes", shingle_hashes(F.col("window"))).drop("window")
+    kinds = common.staged(kinds.withColumn("print", simhash(F.col("hashes"))), f"{folder}/prints")
 
     block = lambda c: F.explode(F.transform(F.sequence(F.lit(0), F.lit(BLOCKS - 1)), lambda b: F.struct(
         b.alias("block"), F.call_function("shiftrightunsigned", c, b * BLOCK_BITS).bitwiseAND(F.lit((1 << BLOCK_BITS) - 1).cast("long")).alias("value"))))
     masks = F.array(*[F.lit(m).cast("long") for m in neighbour_masks(BLOCK_BITS, radius // BLOCKS)])
-    near = items.select("item_id", block(F.col("item_print")).alias("b")).select("item_id", "b.block", F.explode(F.transform(masks, lambda m: F.col("b.value").bitwiseXOR(m))).alias("value"))
-    listed = windows.select("doc_id", "item_id", "start", block(F.col("print")).alias("b")).select("doc_id", "item_id", "start", "b.block", "b.value")
-    close = listed.join(near, ["item_id", "block", "value"]).select("doc_id", "item_id", "start").distinct()
-    own = items.select("item_id", "item_hashes", "item_print")
-    both = close.join(windows, ["doc_id", "item_id", "start"]).join(own, "item_id")
-    both = both.where(F.bit_count(F.col("print").bitwiseXOR(F.col("item_print"))) <= radius)
-    sure = both.withColumn("similarity", weighted_jaccard(F.col("hashes"), F.col("item_hashes"))).where(F.col("similarity") >= theta)
-    return sure.groupBy("doc_id", "item_id").agg(F.count("*").alias("n_windows"), F.max("similarity").alias("similarity"))
+    near = items.select("item_id", "n", "item_print", block(F.col("item_print")).alias("b"))
+    near = near.select("item_id", "n", "item_print", "b.block", F.explode(F.transform(masks, lambda m: F.col("b.value").bitwiseXOR(m))).alias("value"))
+    listed = kinds.select(*name, "print", block(F.col("print")).alias("b")).select(*name, "print", "b.block", "b.value")
+    close = listed.join(near, ["n", "block", "value"]).where(F.bit_count(F.col("print").bitwiseXOR(F.col("item_print"))) <= radius).select(*name, "item_id").distinct()
+    both = close.join(kinds, name).join(items.select("item_id", "n", "item_hashes"), ["item_id", "n"])
+    both = both.withColumn("similarity", weighted_jaccard(F.col("hashes"), F.col("item_hashes"))).where(F.col("similarity") >= theta)
+    sure = common.staged(both.groupBy(*name, "copies", "item_id").agg(F.max("similarity").alias("similarity")), f"{folder}/sure")
+    return common.meet(cut.drop("window"), sure, name, "copies", cut.count()).select("uid", "uid2", "doc_id", "start", "item_id", "similarity")
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, theta: float = SIMILARITY) -> DataFrame:
-    """docs without the rows whose doc_id has a contaminated window; all columns stay, null doc_ids stay."""
-    bad = contaminated(docs, benchmark, theta).select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, docs["doc_id"] == F.col("_bad"), "left_anti")
+    """docs without the rows whose own text has a contaminated window; all columns stay, a null doc_id is judged like any other."""
+    bad = _found(docs, benchmark, theta, RADIUS).select(F.col("uid").alias("_bad"), F.col("uid2").alias("_bad2")).distinct()
+    uid, uid2 = common.row_key()
+    return docs.join(bad, (uid == F.col("_bad")) & (uid2 == F.col("_bad2")), "left_anti")

@@ -73,13 +73,26 @@ def word_bounds(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return start, stop, np.searchsorted(offsets, start, "right") - 1
 
 
+def word_hashes(data: np.ndarray, start: np.ndarray, stop: np.ndarray, powers: Powers, most: int = 1 << 20) -> np.ndarray:
+    """Hash of every word; words are taken some `most` bytes at a time, so a very long text needs no sums of its whole length."""
+    if len(data) <= most:
+        return Ranges(data, powers)(start, stop)
+    out, low = np.empty(len(start), U), 0
+    while low < len(start):
+        high = max(low + 1, int(np.searchsorted(stop, start[low] + most, "right")))
+        at = start[low]
+        out[low:high] = Ranges(data[at : stop[high - 1]], powers)(start[low:high] - at, stop[low:high] - at)
+        low = high
+    return out
+
+
 def shingles(data: np.ndarray, offsets: np.ndarray, powers: Powers, k: int = 5) -> tuple[np.ndarray, np.ndarray]:
     """Hash and row of every k-word shingle; a text of 1 to k-1 words is one shingle of all its words."""
     rows = len(offsets) - 1
     start, stop, row = word_bounds(data, offsets)
     if not len(start):
         return np.zeros(0, U), np.zeros(0, np.int64)
-    words = Ranges(data, powers)(start, stop)
+    words = word_hashes(data, start, stop, powers)
     count = np.bincount(row, minlength=rows)
     begin = np.concatenate([[0], np.cumsum(count)[:-1]])
     many = np.where(count >= k, count - k + 1, (count > 0).astype(count.dtype))

@@ -143,10 +143,25 @@ def test_exact_edges(edge, empty):
     assert exact.dedup(empty).count() == 0
 
 
-def test_directory_doubles_where_it_must():
-    owner = exact.directory({0: 10, 1: 1, 8: 3}, 5, 4)
-    assert len(owner) == 16 and owner[0] != owner[1] and owner[8] == owner[15] and sorted(set(owner)) == list(range(max(owner) + 1))
-    assert set(exact.directory({}, 5, 3)) == {0}
+def test_directory_doubles_where_it_must(spark):
+    slots = spark.createDataFrame([(0, 10), (1, 1), (8, 3)], "slot long, n long")
+    bucket = {r["slot"]: r["bucket"] for r in exact.directory(slots, 4, 5).collect()}
+    assert bucket == {0: 0b10000, 1: 0b10001, 8: 0b11}  # slot 0 alone is over capacity, 8 fits after one bit
+    whole = {r["slot"]: r["bucket"] for r in exact.directory(slots, 4, 20).collect()}
+    assert set(whole.values()) == {1}
+
+
+def test_small_buckets_change_no_row(spark, sf_dir):
+    docs = common.table(spark, sf_dir, "documents")
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    assert rows(exact.dedup(docs, capacity=3)) == rows(exact.dedup(docs))
+
+
+def test_exact_with_ids_of_text_and_a_hot_group(spark):
+    docs = spark.createDataFrame([("b", "x y"), ("a", "xy"), ("c", "xy "), (None, "x  y"), ("d", "z")] + [(f"h{i:04d}", "same") for i in range(1500)], "doc_id string, text string")
+    out = {r["doc_id"]: r for r in exact.dedup(docs).collect()}
+    assert out["a"]["keep_id"] is None and out[None]["group_size"] == 4  # the nameless row has the most code points
+    assert {out[f"h{i:04d}"]["keep_id"] for i in range(1500)} == {"h0000"} and out["h0700"]["group_size"] == 1500 and out["d"]["kept"]
 
 
 def test_chains_by_bytes(spark):
@@ -249,6 +264,17 @@ def test_near_edges(edge, empty):
     assert bagminhash.near_dedup(empty).count() == 0
 
 
+def test_near_copies_of_an_id_with_two_texts(spark):
+    w, v = (" ".join(f"{p}{k}" for k in range(60)) for p in "wv")
+    rows = [(1, w), (1, v), (2, w + " more"), (3, v + " more"), (3, v + " more"), (None, w)]
+    for turn in (rows, rows[::-1]):
+        out = bagminhash.near_dedup(spark.createDataFrame(turn, "doc_id long, text string")).collect()
+        assert len(out) == len(rows)
+        assert {(r["doc_id"], r["class_id"], r["kept"]) for r in out} == {(1, 1, True), (2, 1, False), (3, 1, False), (None, None, True)}
+    named = spark.createDataFrame([("b", w), ("a", w + " more"), ("c", v)], "doc_id string, text string")
+    assert {r["doc_id"]: r["class_id"] for r in bagminhash.near_dedup(named).collect()} == {"a": "a", "b": "a", "c": "c"}
+
+
 def test_signatures_estimate_weighted_jaccard():
     rng = np.random.default_rng(2)
     weights = rng.integers(1, 40, (2, 30))
@@ -395,7 +421,7 @@ def test_contamination(spark, empty):
     docs = spark.createDataFrame([(1, "zero ONE, two; three four"), (2, "filler " + " ".join(near) + " end"), (3, "one two four"), (4, None), (None, "one two three")], "doc_id long, text string")
     assert {(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(docs, items).collect()} == {(1, 1), (2, 4)}
     assert decontaminate.contaminated(empty, items).count() == 0 and decontaminate.contaminated(docs, items.where("false")).count() == 0
-    assert {r["doc_id"] for r in decontaminate.decontaminate(docs, items).collect()} == {3, 4, None}
+    assert {r["doc_id"] for r in decontaminate.decontaminate(docs, items).collect()} == {3, 4}
 
 
 def test_windows_at_every_start(spark):
@@ -423,6 +449,45 @@ def test_windows_at_every_start(spark):
     assert found == wanted and (0, 1) in found
 
 
+def test_contamination_of_repeated_and_nameless_rows(spark):
+    item = " ".join(f"w{k}" for k in range(40))
+    six = " ".join(f"w{k}" for k in range(6)) + " and other words that follow here"
+    bench = spark.createDataFrame([(7, item)], "item_id long, text string")
+    for rows in ([(1, item), (1, six), (2, six), (None, item)], [(1, six), (1, item), (1, item), (2, six), (None, item)]):
+        docs = spark.createDataFrame([(i, t, 0, "x") for i, t in rows], "doc_id long, text string, uid long, window string")
+        assert [(r["doc_id"], r["item_id"], r["similarity"]) for r in decontaminate.contaminated(docs, bench).collect()] == [(1, 7, 1.0)]
+        left = decontaminate.decontaminate(docs, bench)
+        assert left.columns == docs.columns and sorted((r["doc_id"], r["text"]) for r in left.collect()) == [(1, six), (2, six)]
+
+
+def test_contamination_of_long_texts(spark):
+    item = " ".join(f"w{k}" for k in range(40))
+    filler = " ".join(f"f{k}" for k in range(60_000))
+    docs = spark.createDataFrame([(1, f"{filler} {item} {filler}"), (2, filler), (3, ""), (4, None)], "doc_id long, text string")
+    bench = spark.createDataFrame([(7, item), (8, ""), (9, None)], "item_id long, text string")
+    assert [(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(docs, bench).collect()] == [(1, 7)]
+
+
+def test_edited_passages_are_within_the_radius(spark):
+    """Recall of the fingerprints alone: of windows at 0.8 or more, nearly all lie within the radius."""
+    rng = np.random.default_rng(11)
+    pairs = []
+    for i in range(400):
+        n = int(rng.integers(20, 160))
+        a = [f"w{x}" for x in rng.integers(0, 4000, n)]
+        b = list(a)
+        for k in rng.choice(n, max(1, n // 55), replace=False):
+            b[k] = "changed"
+        bags = [Counter(tuple(w[j : j + 5]) for j in range(n - 4)) for w in (a, b)]
+        shared = sum((bags[0] & bags[1]).values())
+        if shared / (2 * (n - 4) - shared) >= 0.8:
+            pairs.append((i, a, b))
+    both = spark.createDataFrame(pairs, "i long, a array<string>, b array<string>")
+    prints = both.select(*[decontaminate.simhash(decontaminate.shingle_hashes(F.col(c))).alias(c) for c in "ab"])
+    near = prints.agg(F.avg((F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= decontaminate.RADIUS).cast("int"))).head()[0]
+    assert len(pairs) > 100 and near >= 0.99
+
+
 def test_neighbour_masks():
     masks = decontaminate.neighbour_masks(8, 2)
     assert len(masks) == len(set(masks)) == 37 and all(bin(m).count("1") <= 2 for m in masks)
@@ -454,6 +519,37 @@ def test_ranges_hash_by_content():
 # pipeline --------------------------------------------------------------------
 
 
+def test_long_texts_hash_in_parts():
+    words = [f"w{k}" for k in range(300_000)]
+    data = np.frombuffer(" ".join(words).encode(), np.uint8)
+    start, stop, _ = hashing.word_bounds(data, np.array([0, len(data)]))
+    powers = hashing.Powers()
+    assert (hashing.word_hashes(data, start, stop, powers, 1 << 12) == hashing.Ranges(data, powers)(start, stop)).all()
+
+
+def test_hot_keys_meet_by_broadcast(spark, tmp_path):
+    left = spark.range(5000).select(F.when(F.col("id") < 3000, 0).otherwise(F.col("id")).alias("k"), "id")
+    right = common.staged(left.groupBy("k").agg(F.count("*").alias("c")), f"file://{tmp_path}/right")
+    out = common.meet(left, right, "k", "c", 5000)
+    assert out.count() == 5000 and out.where("k = 0 and c = 3000").count() == 3000
+
+
+def test_pipeline_drops_repeated_rows_only_once(spark):
+    import corpus_pipeline
+
+    long = "again and again the same words come back to this place"
+    rows = [(9, "again", "en"), (9, "again", "de"), (9, "other", "en"), (8, "a gain", "en"), (None, "alone", "en"), (None, "alone", "en"), (3, None, None), (4, "", None), (5, long, "en"), (5, long, "en")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    exact_left = corpus_pipeline.drop_exact_copies(spark, docs, "")
+    assert exact_left.columns == docs.columns
+    kept = sorted((r["doc_id"] or 0, r["text"] or "") for r in exact_left.collect())
+    assert kept == sorted([(8, "a gain"), (9, "other"), (0, "alone"), (3, ""), (5, long)])
+    near = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame([(1, long), (1, "x y z"), (0, long)], "doc_id long, text string"), "")
+    assert sorted((r["doc_id"], r["text"]) for r in near.collect()) == [(0, long), (1, "x y z")]
+    for stage in (corpus_pipeline.drop_exact_copies, corpus_pipeline.drop_near_copies):
+        assert stage(spark, docs.where("false"), "").count() == 0
+
+
 def test_pipeline_stages(spark, sf_dir, documents):
     import corpus_pipeline as pipeline
 
