@@ -16,15 +16,25 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts one document; documents with a null doc_id stay."""
-    gone = exact.dedup(docs).where("not kept and doc_id is not null").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    """Of equal texts one row: that of most code points, then least doc_id; rows without a doc_id go first."""
+    found = staged(exact.dedup(docs), f"{scratch(spark)}/exact")
+    sha = F.sha2(exact.normalised(F.col("text")), 256)
+    gone = found.where("not kept and keep_id is not null").select(F.col("doc_id").alias("_gone"), F.col("text_sha256").alias("_sha")).distinct()
+    kept = docs.join(gone, docs["doc_id"].eqNullSafe(F.col("_gone")) & (sha == F.col("_sha")), "left_anti")
+    again = found.where("kept or keep_id is null").groupBy("doc_id", "text_sha256").agg(F.count("*").alias("_n")).where("_n > 1")
+    again = staged(again.select(F.col("doc_id").alias("_again"), F.col("text_sha256").alias("_sha")), f"{scratch(spark)}/again")
+    if again.isEmpty():
+        return kept
+    same = docs["doc_id"].eqNullSafe(F.col("_again")) & (sha == F.col("_sha"))
+    order = F.struct((-F.char_length("text")).alias("_o"), *[F.col(c) for c in docs.columns])
+    one = kept.join(again, same).groupBy("_again", "_sha").agg(F.min(order).alias("_top")).select(*[F.col("_top").getField(c).alias(c) for c in docs.columns])
+    return kept.join(again, same, "left_anti").unionByName(one)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each class of near copies one document."""
-    gone = bagminhash.near_dedup(docs).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    """Of each class of near copies one document; a doc_id of several texts is judged text by text."""
+    gone = bagminhash.near_dedup(docs).where("not kept").select(F.col("doc_id").alias("_gone"), F.col("text_hash").alias("_hash")).distinct()
+    return docs.join(gone, (docs["doc_id"] == F.col("_gone")) & (F.xxhash64(docs["text"]) == F.col("_hash")), "left_anti")
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
