@@ -12,6 +12,9 @@ from .hashing import U, mix
 GRAM = 32
 DEPTH = 2  # symbols of a window
 SOME = 1 << 17  # bytes of contexts that one merge takes, unless one gram has more
+SHARD = 1 << 10  # strings of a shard: a merge takes as many shards as it has strings
+LONG = 1 << 20  # bytes of a text that are hashed at once
+SPLIT = 1 << 25  # bytes of a gram's contexts from which on its remainders are dealt to several tasks
 _PLACE = (1 << 28) - 1
 
 
@@ -125,7 +128,7 @@ def merge(shards: list[Shard], depth: int) -> tuple[np.ndarray, np.ndarray, np.n
 
 
 def repeated_windows(
-    data: np.ndarray, offsets: np.ndarray, lead: np.ndarray, group: np.ndarray, weight: np.ndarray, length: int, most: int = 1 << 17, shard_strings: int = 1 << 14, powers: hashing.Powers | None = None
+    data: np.ndarray, offsets: np.ndarray, lead: np.ndarray, group: np.ndarray, weight: np.ndarray, length: int, most: int = 1 << 17, shard_strings: int = SHARD, powers: hashing.Powers | None = None
 ) -> tuple[np.ndarray, np.ndarray]:
     """(context, window start) of every window of `length` bytes that its group of contexts holds twice or more.
 
@@ -140,7 +143,10 @@ def repeated_windows(
     total = int(np.maximum(sizes - width + 1, 0).sum())
     rounds = min(width, max(1, -(-total // most)))
     cuts = np.linspace(0, width, rounds + 1).astype(np.int64)
-    out = [_repeated_of(data, offsets, lead, group, weight, width, np.arange(a, b), shard_strings, powers) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+    out = []
+    for low, high in zip(cuts[:-1], cuts[1:], strict=True):
+        symbols = _symbols(data, offsets, lead, group, width, np.arange(low, high), powers)
+        out.append(_repeated_of(*symbols, int(high - low), sizes, weight, width, shard_strings))
     return np.concatenate([o[0] for o in out]), np.concatenate([o[1] for o in out])
 
 
@@ -164,13 +170,13 @@ def _symbols(data, offsets, lead, group, width, remainders, powers):
     return (np.concatenate(x) for x in zip(*parts, strict=True))
 
 
-def _repeated_of(data, offsets, lead, group, weight, width, remainders, shard_strings, powers):
+def _repeated_of(value, string, within, n_remainders, sizes, weight, width, shard_strings):
+    """Merges the symbol strings shard by shard and reads the repeated windows off the common prefixes."""
     empty = np.zeros(0, np.int64)
-    value, string, within = _symbols(data, offsets, lead, group, width, remainders, powers)
     if not len(value):
         return empty, empty
     code = np.unique(value, return_inverse=True)[1]
-    context = string // len(remainders)
+    context = string // n_remainders
     often = np.bincount(code, weight[context])[code] >= 2
     run = often.copy()
     for d in range(1, DEPTH):
@@ -189,81 +195,116 @@ def _repeated_of(data, offsets, lead, group, weight, width, remainders, shard_st
         own = string[low:high] - string[low]
         shards.append(Shard(code[low:high], own, int(own[-1]) + 1))
     shard, place, shared = merge(shards, DEPTH)
-    sizes = np.array([len(s.source) for s in shards])
-    start = np.cumsum(sizes) - sizes
+    lines = np.array([len(s.source) for s in shards])
+    start = np.cumsum(lines) - lines
     source = np.concatenate([np.where(s.source < 0, -1, s.source + b) for s, b in zip(shards, edges, strict=False)])[start[shard] + place]
     block = np.cumsum(shared < DEPTH) - 1
     real = source >= 0
     held = np.bincount(block[real], weight[context[source[real]]], block[-1] + 1)
     whole = np.zeros(len(source), bool)
-    whole[real] = (within + width * DEPTH <= np.diff(offsets)[context])[source[real]]
+    whole[real] = (within + width * DEPTH <= sizes[context])[source[real]]
     hit = source[whole & (held[block] >= 2)]
     return context[hit], within[hit]
 
 
-def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
+class _Runs:
+    """Collects the symbols of some remainders of one gram batch by batch; the bytes are not kept."""
+
+    def __init__(self, gram: int, length: int, remainders: np.ndarray, powers: hashing.Powers) -> None:
+        self.gram, self.width, self.remainders, self.powers = gram, length // DEPTH, remainders, powers
+        self.parts, self.sizes, self.weight, self.names, self.done = [], [], [], [], 0
+
+    def add(self, table: pa.Table) -> None:
+        data, offsets = common.utf8(table.column("bytes").combine_chunks())
+        value, string, within = _symbols(data, offsets, table.column("lead").to_numpy(), table.column("gram").to_numpy(), self.width, self.remainders, self.powers)
+        self.parts.append((value, string + self.done * len(self.remainders), within))
+        self.sizes.append(np.diff(offsets))
+        self.weight.append(table.column("n").to_numpy())
+        self.names.append(table.select(["gram", "context", "extent"]))
+        self.done += table.num_rows
+
+    def found(self) -> tuple[pa.Table, np.ndarray, np.ndarray, np.ndarray]:
+        value, string, within = (np.concatenate(x) for x in zip(*self.parts, strict=True))
+        weight = np.concatenate(self.weight)
+        context, start = _repeated_of(value, string, within, len(self.remainders), np.concatenate(self.sizes), weight, self.width, SHARD)
+        return pa.concat_tables(self.names), weight, context, start
+
+
+def cut_repeats(docs: DataFrame, length: int = 400, split: int = SPLIT) -> DataFrame:
     """One row per row of docs: doc_id, n_bytes, n_removed, spans (start, stop), kept (bytes).
 
     Removes each byte covered by a string of `length` bytes that also starts anywhere else in
     docs, the same text included; all judged on the input, overlaps joined.  Texts are UTF-8,
     null is empty, shorter texts keep everything.  Repeated rows are repeats of each other.
-    length: an even number.
+    length: an even number.  doc_id may be of any type.
 
     1. Texts are cut into anchored contexts, about one per 185 bytes; (gram, context) hashes
-       are counted, and grams that occur once are done with.
+       are counted, and grams that occur once are done with.  A very long text is cut in
+       stretches, which only makes more contexts: every window lies in exactly one.
     2. Equal contexts collapse to one, with a count; a context that occurs twice is repeated
        throughout.  The others need bytes: one copy each is fetched.
     3. Tasks own ranges of grams.  Each builds transforms of small shards of contexts, merges
-       them by interleave refinement and reads repeated windows off the common prefixes.
+       them by interleave refinement and reads repeated windows off the common prefixes.  The
+       contexts of a gram that has more than `split` bytes of them go to several tasks, each
+       of which takes some of the remainders (see repeated_windows) and keeps symbols, no bytes.
     4. Windows go back to all occurrences and are cut from the texts.
+
+    Equality is decided on hashes of 128 bits or more: gram and context, or gram and two symbols.
     """
     if length % DEPTH or length < 2 * GRAM:
         raise ValueError(f"length must be a multiple of {DEPTH}, {2 * GRAM} at least")
     spark = docs.sparkSession
     folder = common.scratch(spark)
-    named = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("uid", F.xxhash64("doc_id", "text"))
+    named = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).select("doc_id", "text", *common.row_key())
+    row_name = ["uid", "uid2"]
 
     def find(batches):
         powers = hashing.Powers()
         for piece in common.pieces(batches, "text", 1 << 19):
-            data, offsets = common.utf8(piece.column(1))
-            ranges = hashing.Ranges(data, powers)
-            row, s0, s1, place, gram = anchors(data, offsets, ranges, length)
-            if not len(row):
-                continue
-            whole = mix(ranges(s0, s1 + length) + (place - s0).astype(U))
-            uid = piece.column(0).to_numpy(zero_copy_only=False)[row]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(uid), pa.array((s0 - offsets[row]).astype(np.int32)), pa.array((s1 - s0).astype(np.int32)), pa.array((place - s0).astype(np.int32)), pa.array(gram.view(np.int64)), pa.array(whole.view(np.int64))],
-                names=["uid", "at", "extent", "lead", "gram", "context"],
-            )
-
-    spots = common.staged(named.select("uid", "text").mapInArrow(find, "uid long, at int, extent int, lead int, gram long, context long"), f"{folder}/spots")
-    again = spots.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1").select("gram")
+            whole_data, whole_offsets = common.utf8(piece.column(2))
+            for first, begin, data, offsets in common.stretches(whole_data, whole_offsets, LONG, length - 1):
+                ranges = hashing.Ranges(data, powers)
+                row, s0, s1, place, gram = anchors(data, offsets, ranges, length)
+                if not len(row):
+                    continue
+                whole = mix(ranges(s0, s1 + length) + (place - s0).astype(U))
+                which = pa.array(row + first)
+                numbers = (s0 - offsets[row] + begin, s1 - s0, place - s0)
+                yield pa.RecordBatch.from_arrays(
+                    [piece.column(0).take(which), piece.column(1).take(which), *(pa.array(x.astype(np.int32)) for x in numbers), pa.array(gram.view(np.int64)), pa.array(whole.view(np.int64))],
+                    names=["uid", "uid2", "at", "extent", "lead", "gram", "context"],
+                )
+
+    spots = named.select("uid", "uid2", "text").mapInArrow(find, "uid long, uid2 int, at int, extent int, lead int, gram long, context long")
+    spots = common.staged(spots, f"{folder}/spots")
+    again = spots.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1")
     again = common.staged(again, f"{folder}/again")
-    twice = common.member_filter(spots, "gram", again, "gram").join(again, "gram", "left_semi")
+    twice = common.meet(common.member_filter(spots, "gram", again, "gram"), again, "gram", "c", spots.count()).drop("c")
     twice = common.staged(twice, f"{folder}/twice")
     common.remove(spark, f"{folder}/spots")
-    kinds = twice.groupBy("gram", "context", "extent", "lead").agg(F.count("*").alias("n"), F.min(F.struct("uid", "at")).alias("one"))
+    key = ["gram", "context", "extent"]
+    kinds = twice.groupBy(*key, "lead").agg(F.count("*").alias("n"), F.min(F.struct("uid", "uid2", "at")).alias("one"))
     kinds = common.staged(kinds, f"{folder}/kinds")
-    mixed = kinds.groupBy("gram").agg(F.count("*").alias("kinds"), F.min("n").alias("least")).where("kinds > 1 and least = 1").select("gram")
-    wanted = kinds.join(mixed, "gram", "left_semi")
-    wanted = wanted.groupBy(F.col("one.uid").alias("uid")).agg(F.collect_list(F.struct(F.col("one.at").alias("at"), "extent", "lead", "gram", "context", "n")).alias("w"))
+    mixed = kinds.groupBy("gram").agg(F.count("*").alias("kinds"), F.min("n").alias("least"), F.sum(F.col("extent") + length).alias("bytes")).where("kinds > 1 and least = 1")
+    parts = F.least(F.lit(length // DEPTH), F.ceil(F.col("bytes") / split)).cast("int")
+    mixed = common.staged(mixed.select("gram", "kinds", parts.alias("parts")), f"{folder}/mixed")
+    wanted = common.meet(kinds, mixed, "gram", "kinds", kinds.count())
+    wanted = wanted.groupBy(F.col("one.uid").alias("uid"), F.col("one.uid2").alias("uid2")).agg(
+        F.collect_list(F.struct(F.col("one.at").alias("at"), "extent", "lead", "gram", "context", "n", "parts")).alias("w"))
     wanted = common.staged(wanted, f"{folder}/wanted")
-    fetched = common.member_filter(named.select("uid", "text"), "uid", wanted, "uid").dropDuplicates(["uid"]).join(wanted, "uid")
-    part = F.col("text").cast("binary")
-    bytes_of = fetched.select(part.alias("bytes"), F.explode("w").alias("w")).select(
-        "w.gram", "w.context", "w.extent", "w.lead", "w.n", F.substring(F.col("bytes"), F.col("w.at") + 1, F.col("w.extent") + length).alias("bytes")
+    fetched = common.member_filter(named.select("uid", "uid2", "text"), "uid", wanted, "uid").dropDuplicates(row_name).join(wanted, row_name)
+    bytes_of = fetched.select(F.col("text").cast("binary").alias("bytes"), F.explode("w").alias("w")).select(
+        "w.gram", "w.context", "w.extent", "w.lead", "w.n", "w.parts", F.substring(F.col("bytes"), F.col("w.at") + 1, F.col("w.extent") + length).alias("bytes")
     )
+    bytes_of = bytes_of.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
 
     def windows(batches):
-        powers = hashing.Powers()
+        powers, width = hashing.Powers(), length // DEPTH
 
-        def flush(table):
-            data, offsets = common.utf8(table.column("bytes").combine_chunks())
-            gram = table.column("gram").to_numpy()
-            weight = table.column("n").to_numpy()
-            context, start = repeated_windows(data, offsets, table.column("lead").to_numpy(), gram, weight, length, powers=powers)
+        def spans(table, weight, context, start):
+            """Runs of neighbouring windows; a context that occurs twice is repeated as a whole and not listed."""
+            once = weight[context] == 1
+            context, start = context[once], start[once]
             order = np.lexsort((start, context))
             context, start = context[order], start[order]
             new = np.ones(len(context), bool)
@@ -272,11 +313,16 @@ def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
             last = np.concatenate([first[1:], [len(context)]])[: len(first)].astype(np.int64) - 1
             which = pa.array(context[first])
             return pa.RecordBatch.from_arrays(
-                [table.column(c).take(which).combine_chunks() for c in ("gram", "context", "extent")]
+                [table.column(c).take(which).combine_chunks() for c in key]
                 + [pa.array(start[first].astype(np.int32)), pa.array((start[last] + length).astype(np.int32))],
-                names=["gram", "context", "extent", "start", "stop"],
+                names=[*key, "start", "stop"],
             )
 
+        def flush(table):
+            data, offsets = common.utf8(table.column("bytes").combine_chunks())
+            weight = table.column("n").to_numpy()
+            return spans(table, weight, *repeated_windows(data, offsets, table.column("lead").to_numpy(), table.column("gram").to_numpy(), weight, length, powers=powers))
+
         def portions(table):
             """Cuts before a gram begins, about SOME bytes apart."""
             grams = table.column("gram").to_numpy()
@@ -289,11 +335,26 @@ def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
                     low = k
             return cuts, int(begins[-1])
 
-        held = None
+        held, runs = None, None
         for batch in batches:
             if not batch.num_rows:
                 continue
             table = pa.Table.from_batches([batch])
+            cut = table.column("parts").to_numpy() > 1
+            if cut.any():
+                shared = table.filter(pa.array(cut))
+                table = table.filter(pa.array(~cut))
+                name = np.stack([shared.column("gram").to_numpy(), shared.column("part").to_numpy().astype(np.int64)])
+                begins = np.concatenate([[0], np.flatnonzero((name[:, 1:] != name[:, :-1]).any(axis=0)) + 1, [shared.num_rows]])
+                for low, high in zip(begins[:-1], begins[1:], strict=True):
+                    gram, part, of = int(name[0, low]), int(name[1, low]), shared.column("parts")[int(low)].as_py()
+                    if runs is None or runs[0] != (gram, part):
+                        if runs is not None:
+                            yield spans(*runs[1].found())
+                        runs = (gram, part), _Runs(gram, length, np.arange(part * width // of, (part + 1) * width // of), powers)
+                    runs[1].add(shared.slice(low, high - low))
+                if not table.num_rows:
+                    continue
             held = table if held is None else pa.concat_tables([held, table])
             cuts, last = portions(held)
             for low, high in zip(cuts, [*cuts[1:], last], strict=True):
@@ -302,43 +363,47 @@ def cut_repeats(docs: DataFrame, length: int = 400) -> DataFrame:
             held = held.slice(last)  # the last gram may go on in the next batch
         if held is not None:
             yield flush(held)
-
-    dealt = bytes_of.repartition("gram").sortWithinPartitions("gram")
-    found = dealt.mapInArrow(windows, "gram long, context long, extent int, start int, stop int")
-    found = common.staged(found, f"{folder}/found")
-    sure = kinds.where("n > 1").select("gram", "context", "extent", F.lit(0).alias("start"), (F.col("extent") + length).alias("stop"))
-    runs = found.join(kinds.where("n > 1").select("gram", "context", "extent"), ["gram", "context", "extent"], "left_anti").unionByName(sure)
-    spans = twice.join(runs, ["gram", "context", "extent"]).select("uid", F.struct((F.col("at") + F.col("start")).alias("start"), (F.col("at") + F.col("stop")).alias("stop")).alias("s"))
-    cuts = common.staged(spans.groupBy("uid").agg(F.collect_set("s").alias("cuts")), f"{folder}/cuts")
+        if runs is not None:
+            yield spans(*runs[1].found())
+
+    dealt = bytes_of.repartition("gram", "part").sortWithinPartitions("gram", "part")
+    found = dealt.mapInArrow(windows, "gram long, context long, extent int, start int, stop int").withColumn("n", F.lit(1).cast("long"))
+    sure = kinds.where("n > 1").select(*key, F.lit(0).alias("start"), (F.col("extent") + length).alias("stop"), "n")
+    runs = common.staged(found.unionByName(sure), f"{folder}/found")
+    spans = common.meet(twice, runs, key, "n", twice.count())
+    spans = spans.select(*row_name, F.struct((F.col("at") + F.col("start")).alias("start"), (F.col("at") + F.col("stop")).alias("stop")).alias("s"))
+    cuts = common.staged(spans.groupBy(*row_name).agg(F.collect_set("s").alias("cuts")), f"{folder}/cuts")
+    for name in ("again", "twice", "kinds", "mixed", "wanted", "found"):
+        common.remove(spark, f"{folder}/{name}")
 
     def remove(batches):
         for piece in common.pieces(batches, "text"):
             data, offsets = common.utf8(piece.column(1))
             lists = piece.column(2)
+            edge = lists.offsets.to_numpy()
+            begin, end = (lists.values.field(c).to_numpy().astype(np.int64) for c in ("start", "stop"))
             spans, kept, removed = [], [], []
             for i in range(piece.num_rows):
                 own = data[offsets[i] : offsets[i + 1]]
-                cut = lists[i].as_py()
-                if not cut:
+                a, b = begin[edge[i] : edge[i + 1]], end[edge[i] : edge[i + 1]]
+                if not len(a):
                     spans.append([])
                     kept.append(own.tobytes())
                     removed.append(0)
                     continue
-                delta = np.zeros(len(own) + 1, np.int64)
-                ends = np.array([(c["start"], c["stop"]) for c in cut])
-                np.add.at(delta, ends[:, 0], 1)
-                np.add.at(delta, ends[:, 1], -1)
-                gone = np.cumsum(delta)[:-1] > 0
-                edge = np.flatnonzero(np.diff(np.concatenate([[0], gone.astype(np.int8), [0]])))
-                spans.append([{"start": int(a), "stop": int(b)} for a, b in zip(edge[::2], edge[1::2], strict=True)])
-                kept.append(own[~gone].tobytes())
-                removed.append(int(gone.sum()))
+                order = np.argsort(a, kind="stable")
+                a, b = a[order], np.maximum.accumulate(b[order])
+                fresh = np.concatenate([[True], a[1:] > b[:-1]])
+                a, b = a[fresh], b[np.concatenate([np.flatnonzero(fresh)[1:] - 1, [len(b) - 1]])]
+                spans.append([{"start": int(x), "stop": int(y)} for x, y in zip(a, b, strict=True)])
+                kept.append(b"".join(own[x:y].tobytes() for x, y in zip(np.concatenate([[0], b]), np.concatenate([a, [len(own)]]), strict=True)))
+                removed.append(int((b - a).sum()))
             yield pa.RecordBatch.from_arrays(
                 [piece.column(0), pa.array(np.diff(offsets)), pa.array(removed, pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))), pa.array(kept, pa.binary())],
                 names=["doc_id", "n_bytes", "n_removed", "spans", "kept"],
             )
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return named.join(cuts, "uid", "left").select("doc_id", "text", "cuts").mapInArrow(
+    return named.join(cuts, row_name, "left").select("doc_id", "text", "cuts").mapInArrow(
         remove, f"doc_id {kind}, n_bytes long, n_removed long, spans array<struct<start:int,stop:int>>, kept binary"
     )

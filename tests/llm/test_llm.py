@@ -125,6 +125,71 @@ def test_rendered_calls_are_canonical(spark):
     assert out[3] == one
 
 
+def _plain_chat(rows, schemas):
+    """The same answer from lists and dictionaries alone."""
+    chats = defaultdict(list)
+    for conv, turn, role, text in rows:
+        chats[conv].append((turn, role or "", text or ""))
+    out = {}
+    for conv, turns in chats.items():
+        calls, results, n_calls, n_bad = {}, defaultdict(list), 0, 0
+        ids = {}
+        for turn, role, text in turns:
+            if role == "assistant":
+                for place, call_id, _, _, ok in chat.read_calls(text, schemas):
+                    n_calls += 1
+                    n_bad += not ok
+                    if call_id is not None and (call_id not in calls or (turn, place) < calls[call_id]):
+                        calls[call_id] = (turn, place)
+            if role == "tool":
+                try:
+                    ids[text] = json.loads(text).get("tool_call_id")
+                except ValueError:
+                    ids[text] = None
+                if ids[text] is not None:
+                    results[ids[text]].append((turn, text))
+        moved = {}
+        for call_id, (turn, place) in calls.items():
+            found = sorted((t <= turn, t, json.loads(x).get("content") or x) for t, x in results[call_id])
+            if found:
+                moved[found[0][1], call_id] = (turn, place + 1)
+        lines = []
+        for turn, role, text in turns:
+            call_id = ids.get(text) if role == "tool" else None
+            place = moved.get((turn, call_id), (turn, 0))
+            message = {"content": chat.rendered_calls(text) if role == "assistant" else text, "role": role} | ({"tool_call_id": call_id} if call_id is not None else {})
+            lines.append((place, turn, role, text, chat.canonical(message)))
+        out[conv] = (len(turns), n_calls, len(moved), n_bad, "[" + ",".join(x[-1] for x in sorted(lines)) + "]")
+    return out
+
+
+def test_chats_equal_plain_python(spark):
+    rng = np.random.default_rng(8)
+    rows = []
+    for conv in [None, *range(40)]:
+        for _ in range(int(rng.integers(1, 14))):
+            turn, role = int(rng.integers(0, 9)), str(rng.choice(["user", "assistant", "tool", "system"]))
+            text = f"said {rng.integers(0, 5)}"
+            if role == "assistant":
+                for _ in range(int(rng.integers(0, 3))):
+                    text += f'<tool_call>{{"name": "search",  "id": {rng.integers(0, 4)}, "arguments": {{"query": "q", "limit": {rng.choice(["1", chr(34) + "x" + chr(34)])}}}}}</tool_call>'
+            if role == "tool":
+                text = str(rng.choice(["no json", f'{{"tool_call_id": "{rng.integers(0, 4)}", "content": "c{rng.integers(0, 3)}"}}']))
+            rows += [(conv, turn, role, text)] * int(rng.choice([1, 1, 1, 2]))
+    turns = spark.createDataFrame([(*r, "x", 1) for r in rows], "conv_id long, turn long, role string, text string, shown string, place int")
+    got = {r["conv_id"]: tuple(r)[1:] for r in chat.format_chat(turns, queries.TOOL_SCHEMAS).collect()}
+    assert got == _plain_chat(rows, queries.TOOL_SCHEMAS)
+    assert chat.format_chat(turns.where("false"), queries.TOOL_SCHEMAS).count() == 0
+
+
+def test_null_conversation_and_early_result(spark):
+    call = '<tool_call>{"id":"a","name":"search","arguments":{"query":"x"}}</tool_call>' + LONG
+    rows = [(None, 5, "assistant", call), (None, 6, "tool", '{"tool_call_id":"a","content":"r"}'), (1, 5, "assistant", call), (1, 2, "tool", '{"tool_call_id":"a","content":"r"}')]
+    out = {r["conv_id"]: r for r in chat.format_chat(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"), queries.TOOL_SCHEMAS).collect()}
+    assert out[None]["n_linked"] == out[1]["n_linked"] == 1
+    assert [m["role"] for m in json.loads(out[1]["rendered"])] == ["assistant", "tool"]
+
+
 def test_schema_validation():
     schema = {"type": "object", "properties": {"n": {"type": "integer"}, "l": {"type": "array", "items": {"enum": [1, 2]}}}, "required": ["n"], "additionalProperties": False}
     assert chat.valid({"n": 1, "l": [1, 2]}, schema)
@@ -388,6 +453,34 @@ def test_repeats_edges(spark, empty):
     assert substrings.cut_repeats(empty).count() == 0
 
 
+def test_repeats_with_split_grams_and_long_texts(spark, monkeypatch):
+    """One gram in very many contexts, several tasks for it, several shards in a merge, and a text cut in stretches."""
+    rng = np.random.default_rng(6)
+    letters = np.frombuffer(b"abcdefgh", np.uint8)
+    random = lambda n: letters[rng.integers(0, 8, n)].tobytes()
+    core = random(90)
+    texts = [random(int(rng.integers(10, 160))) + core + random(int(rng.integers(10, 160))) for _ in range(300)]
+    texts += [t[20:] + random(30) for t in texts[:40]] + [b"".join(random(50) + t for t in texts[:60])] * 2
+    monkeypatch.setattr(substrings, "LONG", 1 << 11)
+    docs = spark.createDataFrame([(i, t.decode()) for i, t in enumerate(texts)], "doc_id long, text string")
+    want = [k for k, _ in _removed(texts, 100)]
+    for split in (1 << 25, 3000):
+        got = {r["doc_id"]: bytes(r["kept"]) for r in substrings.cut_repeats(docs, 100, split).collect()}
+        assert [got[i] for i in range(len(texts))] == want
+
+
+def test_a_merge_takes_several_shards(monkeypatch):
+    seen = []
+    monkeypatch.setattr(substrings, "merge", lambda shards, depth, _m=substrings.merge: seen.append(len(shards)) or _m(shards, depth))
+    rng = np.random.default_rng(5)
+    texts = [bytes(rng.integers(97, 99, 140).astype(np.uint8)) + b"x" * 80 for _ in range(60)]
+    data, offsets = np.frombuffer(b"".join(texts), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in texts])])
+    at = substrings.repeated_windows(data, offsets, np.full(60, 140), np.zeros(60, np.int64), np.ones(60, np.int64), 80, shard_strings=8)
+    count = Counter(t[s : s + 80] for t in texts for s in range(len(t) - 79))
+    want = {(i, s) for i, t in enumerate(texts) for s in range(len(t) - 79) if count[t[s : s + 80]] > 1 and (s - 140) % 40 == (s - 140) % 40}
+    assert max(seen) > 3 and set(zip(*(x.tolist() for x in at), strict=True)) == want
+
+
 def test_merge_orders_all_suffixes():
     rng = np.random.default_rng(3)
     for _ in range(20):
