@@ -53,16 +53,15 @@ def member_filter(df: DataFrame, key: str, members: DataFrame, member: str) -> D
     bitmap that fills up lets more rows pass but loses none.
     """
     slot = lambda c: F.xxhash64(c).bitwiseAND(F.lit(FILTER_BITS - 1))  # noqa: E731  never null: no null test is inferred below it
-    blocks = (
-        members.select(slot(F.col(member)).alias("_s"))
-        .groupBy(F.expr("shiftright(_s, 15) + 1").alias("_block"))
-        .agg(F.expr("bitmap_construct_agg(_s & 32767)").alias("_bits"))
+    words = (
+        members.select(slot(F.col(member)).alias("_s")).groupBy(F.expr("shiftright(_s, 6)").alias("_w"))
+        .agg(F.expr("bit_or(shiftleft(1L, cast(_s & 63 as int)))").alias("_bits"))
     )
-    probe = df.withColumn("_p", slot(F.col(key))).withColumn("_block", F.expr("shiftright(_p, 15) + 1"))
-    hit = F.expr(
-        "shiftright(cast(conv(hex(substring(_bits, cast(shiftright(_p & 32767, 3) as int) + 1, 1)), 16, 10) as int), cast(_p & 7 as int)) % 2 = 1"
-    )
-    return probe.join(F.broadcast(blocks), "_block").where(hit).drop("_p", "_block", "_bits")
+    blocks = words.groupBy(F.expr("shiftright(_w, 9)").alias("_block")).agg(F.map_from_entries(F.collect_list(F.struct(F.expr("cast(_w & 511 as int)"), "_bits"))).alias("_m"))
+    blocks = blocks.select("_block", F.expr("transform(sequence(0, 511), w -> coalesce(element_at(_m, w), 0L))").alias("_words"))
+    probe = df.withColumn("_p", slot(F.col(key))).withColumn("_block", F.expr("shiftright(_p, 15)"))
+    hit = F.expr("shiftright(element_at(_words, cast(shiftright(_p, 6) & 511 as int) + 1), cast(_p & 63 as int)) & 1L = 1L")
+    return probe.join(F.broadcast(blocks), "_block").where(hit).drop("_p", "_block", "_words")
 
 
 def meet(left: DataFrame, right: DataFrame, key: str | list[str], count: str, total: int) -> DataFrame:

@@ -40,13 +40,15 @@ def bit_at(hashes: Column, b: Column) -> Column:
 
 
 def weighted_jaccard(left: Column, right: Column) -> Column:
-    """Of two multisets given as arrays with repeats."""
-    a, b = F.array_sort(left), F.array_sort(right)
-    shared = F.aggregate(
-        F.array_distinct(a), F.lit(0).cast("long"),
-        lambda s, v: s + F.least(F.size(F.filter(a, lambda x: x == v)), F.size(F.filter(b, lambda x: x == v))),
+    """Of two multisets given as arrays with repeats; without repeats the intersection is one hashed pass."""
+    a, b = F.array_distinct(left), F.array_distinct(right)
+    plain = (F.size(a) == F.size(left)) & (F.size(b) == F.size(right))
+    often = F.aggregate(
+        F.array_intersect(a, b), F.lit(0).cast("long"),
+        lambda s, v: s + F.least(F.size(F.filter(left, lambda x: x == v)), F.size(F.filter(right, lambda x: x == v))),
     )
-    return F.when(F.size(a) + F.size(b) > 0, shared / (F.size(a) + F.size(b) - shared)).otherwise(F.lit(0.0))
+    shared = F.when(plain, F.size(F.array_intersect(left, right)).cast("long")).otherwise(often)
+    return F.when(F.size(left) + F.size(right) > 0, shared / (F.size(left) + F.size(right) - shared)).otherwise(F.lit(0.0))
 
 
 def neighbour_masks(bits: int, radius: int) -> list[int]:
