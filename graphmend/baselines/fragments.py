@@ -6,16 +6,13 @@ from functools import reduce
 
 from pyspark.sql import DataFrame, functions as F
 
-from ..fuse.split import split
-from ..match import cross
-from ..match.enumerate import flat_side
+from ..match.enumerate import onephase
 from ..model.graph import PropertyGraph
 from ..rules.rule import Rule
 
 
 def run(graph: PropertyGraph, rule: Rule, k: int = 2) -> DataFrame:
-    """Pairs (x, y, sat): k x k fragment pairs, each enumerated by itself over flat matches, united."""
-    left, right = (flat_side(graph, h) for h in split(rule))
-    cut = lambda side, i: (side[0].where(F.pmod(F.xxhash64("center"), F.lit(k)) == i), side[1])
-    parts = [cross.combine(rule, cut(left, i), cut(right, j)) for i in range(k) for j in range(k)]
+    """Pairs (x, y, sat): the centres of each side are dealt to k fragments by hash, each of the k x k pairs runs the one-phase way, all are united."""
+    part = lambda c, i: F.pmod(F.xxhash64(F.lit("fragment"), c), F.lit(k)) == i
+    parts = [onephase(graph, rule, part("x", i), part("y", j)) for i in range(k) for j in range(k)]
     return reduce(DataFrame.unionByName, parts).groupBy("x", "y").agg(F.max("sat").alias("sat"))

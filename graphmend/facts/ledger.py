@@ -55,5 +55,24 @@ def trusted_view(graph: PropertyGraph, ledger: TrustLedger, attributes: dict[str
     return graph
 
 
+TRUSTED = "trusted_"
+
+
+def with_trusted(graph: PropertyGraph, ledger: TrustLedger, attributes: dict[str, list[str]]) -> PropertyGraph:
+    """The graph with a further attribute beside each given one: its ledger value, NULL where the cell is not trusted.
+
+    One join per label serves all rules, whichever of the two readings each of them needs.
+    """
+    for label, names in attributes.items():
+        columns = list(dict.fromkeys(graph.attribute(label, n) for n in names))
+        table = graph.table(label)
+        facts = ledger.values.where((F.col("label") == label) & F.col("attr").isin(columns))
+        wide = facts.groupBy(F.col("vid").alias("fact_vid")).agg(*[
+            F.max(F.when(F.col("attr") == c, F.col("val"))).cast(table.schema[c].dataType).alias(TRUSTED + c) for c in columns])
+        seen = table.join(wide, F.col("vid").cast("string") == F.col("fact_vid"), "left").drop("fact_vid")
+        graph = graph.with_label(label, seen)
+    return graph
+
+
 def seed_counts(ledger: TrustLedger) -> DataFrame:
     return ledger.values.groupBy("label", "attr").agg(F.count("*").alias("n_facts"))

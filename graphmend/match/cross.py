@@ -2,13 +2,20 @@
 
 from __future__ import annotations
 
+import operator
+import sys
+
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, functions as F
 
 from ..models import similarity
 from ..rules.rule import Cross, Model, Rule, Unary
 from .reach import COMPARE
 
+cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
+
 PREFIX_THETA = 0.6  # from here on a prefix join is taken to be more selective than any equality
+SCALAR = {"=": operator.eq, "!=": operator.ne, "<": operator.lt, "<=": operator.le, ">": operator.gt, ">=": operator.ge}
 STRATEGIES = ("auto", "bucket", "product", "range", "similarity")
 
 
@@ -62,7 +69,36 @@ def consequence(rule: Rule, listed: dict[str, bool]) -> Column:
     return condition(t, listed)
 
 
-def combine(rule: Rule, left, right, strategy: str = "auto", reflexive: bool = False) -> DataFrame:
+def _holds(op: str, left, right) -> bool:
+    """A cross predicate or constant test in plain Python, lists holding if some pair of elements does."""
+    test = SCALAR[op]
+    for a in left if isinstance(left, list) else [left]:
+        for b in right if isinstance(right, list) else [right]:
+            if a is not None and b is not None and test(a, b):
+                return True
+    return False
+
+
+def scalar_condition(p, listed: dict[str, bool]) -> Column:
+    """`condition` row by row in Python: what a run without vectorised checks pays."""
+    name = lambda side, arm: ("x" if side == "l" else "y") if arm == "id" else f"{side}_{arm}"
+    a, b = F.col(name("l", p.left)), F.col(name("r", p.right))
+    if isinstance(p, Model):
+        model, theta = similarity.SCALAR[p.name], p.theta
+        return F.udf(lambda u, v: u is not None and v is not None and model(u, v) >= theta, "boolean")(a, b)
+    op = p.op
+    return F.udf(lambda u, v: _holds(op, u, v), "boolean")(a, b)
+
+
+def scalar_consequence(rule: Rule, listed: dict[str, bool]) -> Column:
+    t = rule.then
+    if isinstance(t, Unary):
+        op, constant = t.op, t.constant
+        return F.udf(lambda u: _holds(op, u, constant), "boolean")(F.col(f"{t.side}_{t.arm}"))
+    return scalar_condition(t, listed)
+
+
+def combine(rule: Rule, left, right, strategy: str = "auto", reflexive: bool = False, vectorised: bool = True) -> DataFrame:
     """Pairs (x, y, sat) of centres that meet the precondition; sat: the consequence holds.
 
     left, right: (rows, arm -> (column, list)) as retrieve returns them.  A pair appears once.
@@ -73,7 +109,11 @@ def combine(rule: Rule, left, right, strategy: str = "auto", reflexive: bool = F
     range: order comparisons alone meet by quantile bins, output-bound.
     similarity: a model alone finds its candidates by prefix tokens.
     product: every pair (the oracle, and the fallback for != alone).
+    vectorised=False tests every predicate that is no join key, and the consequence, row by row
+    in Python.
     """
+    if not vectorised:
+        return _scalar(rule, left, right, reflexive)
     lf, rf, listed = _sides(rule, left, right, rule.symmetric)
     cross = rule.cross
     equal = [p for p in cross if isinstance(p, Cross) and p.op == "="]
@@ -102,6 +142,27 @@ def combine(rule: Rule, left, right, strategy: str = "auto", reflexive: bool = F
     return pairs.select("x", "y", consequence(rule, listed).alias("sat"))
 
 
+def _scalar(rule: Rule, left, right, reflexive: bool) -> DataFrame:
+    """The pairs with equal values of one predicate (or all pairs), every other predicate tested per row in Python."""
+    lf, rf, listed = _sides(rule, left, right, rule.symmetric)
+    equal = [p for p in rule.cross if isinstance(p, Cross) and p.op == "="]
+    equal.sort(key=lambda p: bool(listed.get(_column("l", p.left)) or listed.get(_column("r", p.right))))  # single values first
+    if equal:
+        a, b = _column("l", equal[0].left), _column("r", equal[0].right)
+        left_key = lf.withColumn("lk", F.explode(a) if listed.get(a) else F.col(a))
+        right_key = rf.withColumn("rk", F.explode(b) if listed.get(b) else F.col(b))
+        ids = left_key.select("x", "lk").join(right_key.select("y", "rk"), F.col("lk") == F.col("rk")).select("x", "y").distinct()
+        pairs = ids.join(lf, "x").join(rf, "y")
+    else:
+        pairs = lf.crossJoin(rf)
+    if rule.left.center == rule.right.center and not reflexive:
+        pairs = pairs.where(F.col("x") < F.col("y") if rule.symmetric else F.col("x") != F.col("y"))
+    for p in rule.cross:
+        if not equal or p is not equal[0]:
+            pairs = pairs.where(scalar_condition(p, listed))
+    return pairs.select("x", "y", scalar_consequence(rule, listed).alias("sat"))
+
+
 def _column(side: str, arm: str) -> str:
     return ("x" if side == "l" else "y") if arm == "id" else f"{side}_{arm}"
 
@@ -147,7 +208,10 @@ def _weight(p) -> int:
     return 2 if isinstance(p, Model) else 1 if p.op != "=" else 0
 
 
-def _range(rule, lf, rf, listed, ordered, apart, bins: int = 64):
+BIN = 10_000  # rows of the right side in a bin of the range strategy
+
+
+def _range(rule, lf, rf, listed, ordered, apart, bins: int | None = None):
     if not ordered:
         raise CannotBound("no order comparison")
     first = ordered[0]
@@ -157,9 +221,10 @@ def _range(rule, lf, rf, listed, ordered, apart, bins: int = 64):
     edge_r = (F.array_max if up else F.array_min)(F.col(b)) if listed.get(b) else F.col(b)
     lf = lf.withColumn("lv", edge_l.cast("double")).where("lv is not null")
     rf = rf.withColumn("rv", edge_r.cast("double")).where("rv is not null")
+    bins = bins or min(8192, max(64, rf.count() // BIN))  # a left row is copied once per bin, for up to BIN pairs each time
     cuts = rf.agg(F.percentile_approx("rv", F.array(*[F.lit(i / bins) for i in range(1, bins)]), 10_000).alias("cuts"))
     bin_of = lambda v: F.size(F.filter("cuts", lambda c: c <= v))
-    left = lf.crossJoin(F.broadcast(cuts))  # one row of at most 63 numbers
+    left = lf.crossJoin(F.broadcast(cuts))  # one row of at most 8191 numbers
     spread = F.sequence(bin_of(F.col("lv")), F.lit(bins)) if up else F.sequence(F.lit(0), bin_of(F.col("lv")))
     left = left.withColumn("bin", F.explode(spread)).drop("cuts")
     right = rf.crossJoin(F.broadcast(cuts)).withColumn("bin", bin_of(F.col("rv"))).drop("cuts")

@@ -8,35 +8,46 @@ from pyspark.sql import DataFrame, functions as F
 
 from ..facts.entities import stage_folder, staged
 from ..fuse.adaptive import plan
+from ..fuse.estimate import Statistics
 from ..fuse.split import FusedStar, HalfRule, lift, split
 from ..model.graph import PropertyGraph
 from ..rules.rule import Rule
 from . import cross, stars
 
 
-def graph_size(graph: PropertyGraph) -> int:
-    return len(graph.vertices) + len(graph.edges)
+def fused_plan(rules: list[Rule], fuse: str, graph: PropertyGraph | None = None, known: Statistics | None = None) -> list[FusedStar]:
+    """Fused stars of all half-rules under a mode: none, all (greedy always), or a mode of the adaptive planner.
 
-
-def fused_plan(rules: list[Rule], fuse: str, size: int = 1, rows_of=None) -> list[FusedStar]:
-    """Fused stars of all half-rules under a mode: none, all (greedy always), or a mode of the adaptive planner."""
+    Balanced planning weighs the size of the graph against estimated rows, read from the graph
+    unless they are known.
+    """
     halves = [h for r in rules for h in split(r)]
     mode = {"none": "off", "all": "greedy", "adaptive": "balanced"}.get(fuse, fuse)
-    return plan([lift(h) for h in halves], mode, size, rows_of or (lambda star: star.size))
+    if mode != "balanced":
+        return plan([lift(h) for h in halves], mode, 1, None)
+    if known is None:
+        if graph is None:
+            raise ValueError("balanced fusing needs a graph or its statistics")
+        known = Statistics.of(graph, halves)
+    return plan([lift(h) for h in halves], mode, known.size, known.rows_of)
 
 
 def enumerate_rules(
     graph: PropertyGraph, rules: list[Rule], fuse: str = "all", compress: bool = True, strategy: str = "auto", reflexive: bool = False, stage=None, keep: bool = True,
+    touched: dict[str, DataFrame] | None = None,
 ) -> dict[str, DataFrame]:
     """Pairs (x, y, sat) of every rule.
 
+    touched: vertices (vid, as text) by label whose values changed.  A rule that reads changed
+    labels at its centres alone then gives only pairs with such a centre; other rules, all pairs.
+
     keep: star tables with lists are written once to the shared folder, since both sides and
     several rules read them; tables of single values stay lazy, being scans.  stage: called
     with (name, DataFrame) instead, for every table that several halves read.
     """
     made: dict[tuple[str, str], tuple] = {}
     if compress:
-        for number, star in enumerate(fused_plan(rules, fuse)):
+        for number, star in enumerate(fused_plan(rules, fuse, graph)):
             table = stars.match_star(graph, star)
             if stage and len(star.members) > 1:
                 table.frame = stage(f"{star.center}{number}", table.frame)
@@ -48,7 +59,23 @@ def enumerate_rules(
         for rule in rules:
             for half in split(rule):
                 made[half.rule, half.side] = flat_side(graph, half)
-    return {r.name: _once(cross.combine(r, made[r.name, "l"], made[r.name, "r"], strategy, reflexive), r, compress) for r in rules}
+    return {r.name: _once(_combined(r, made[r.name, "l"], made[r.name, "r"], strategy, reflexive, touched), r, compress) for r in rules}
+
+
+def _combined(rule: Rule, left, right, strategy: str, reflexive: bool, touched: dict[str, DataFrame] | None) -> DataFrame:
+    if touched is None or any(s.label in touched for star in (rule.left, rule.right) for a in star.arms for s in a.steps):
+        return cross.combine(rule, left, right, strategy, reflexive)
+    parts = []
+    for side, label in ((0, rule.left.center), (1, rule.right.center)):
+        if label in touched:
+            sides = [left, right]
+            rows, columns = sides[side]
+            new = touched[label].select(F.col("vid").alias("_new"))
+            sides[side] = rows.join(new, F.col("center").cast("string") == F.col("_new"), "left_semi"), columns
+            parts.append(cross.combine(rule, *sides, strategy, reflexive))
+    if not parts:
+        return cross.combine(rule, (left[0].where("false"), left[1]), right, strategy, reflexive)
+    return reduce(DataFrame.unionByName, parts).distinct()
 
 
 def flat_side(graph: PropertyGraph, half: HalfRule):
@@ -71,11 +98,12 @@ def gather(results: dict[str, DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def onephase(graph: PropertyGraph, rule: Rule) -> DataFrame:
+def onephase(graph: PropertyGraph, rule: Rule, keep_left=None, keep_right=None) -> DataFrame:
     """The earlier one-phase way: arms of both sides are joined as soon as they can be, carrying pairs throughout.
 
     For every cross predicate the leaf pairs that meet it become (x, y) pairs at once; these
-    sets are intersected predicate by predicate.
+    sets are intersected predicate by predicate.  keep_left, keep_right: conditions on x and y
+    that cut both sides to fragments before anything is joined.
     """
     left, right = split(rule)
     pairs = None
@@ -85,6 +113,7 @@ def onephase(graph: PropertyGraph, rule: Rule) -> DataFrame:
     for p in rule.cross:
         lf = (graph.table(left.center).select(F.col("vid").alias("x")) if p.left == "id" else side(left, p.left).select(F.col("center").alias("x"), F.col(f"a_{p.left}").alias(f"l_{p.left}")))
         rf = (graph.table(right.center).select(F.col("vid").alias("y")) if p.right == "id" else side(right, p.right).select(F.col("center").alias("y"), F.col(f"a_{p.right}").alias(f"r_{p.right}")))
+        lf, rf = (lf if keep_left is None else lf.where(keep_left)), (rf if keep_right is None else rf.where(keep_right))
         met = lf.join(rf, condition(p, {})) if not (hasattr(p, "op") and p.op == "=") else lf.join(rf, F.col(lf.columns[-1]) == F.col(rf.columns[-1]))
         met = met.select("x", "y").distinct()
         pairs = met if pairs is None else pairs.join(met, ["x", "y"])

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
+
+from ..facts.entities import stage_folder, staged
 
 from .graph import PropertyGraph
 
@@ -17,14 +19,30 @@ def copied_key(vid="vid"):
     return F.pmod(F.col(vid) * 3 + 1, F.lit(10)) == 0
 
 
+def followers(table: DataFrame, column: str) -> DataFrame:
+    """(value, following): every distinct value and the next one in sorted order, the last followed by the first.
+
+    Values are dealt to ranges; within a range the next value is a window, and only the least
+    value of each range reaches the driver, to close the gaps between ranges.
+    """
+    ranges = table.select(F.col(column).alias("value")).where("value is not null").distinct().repartitionByRange("value")
+    ranges = staged(ranges.withColumn("part", F.spark_partition_id()), f"{stage_folder(table.sparkSession)}/values")
+    firsts = [(r["part"], r["first"]) for r in ranges.groupBy("part").agg(F.min("value").alias("first")).orderBy("part").collect()]
+    if not firsts:
+        return ranges.select("value", F.col("value").alias("following"))
+    after = F.create_map(*[F.lit(x) for (part, _), (_, first) in zip(firsts, firsts[1:] + firsts[:1], strict=True) for x in (part, first)])
+    within = F.lead("value").over(Window.partitionBy("part").orderBy("value"))
+    return ranges.select("value", F.coalesce(within, after[F.col("part")]).alias("following"))
+
+
 def corrupt(graph: PropertyGraph, label: str, attribute: str) -> tuple[PropertyGraph, DataFrame]:
     """Every tenth cell becomes the next value in sorted order; truth: (vid, attr, good)."""
     column = graph.attribute(label, attribute)
     table = graph.table(label)
-    values = [r[0] for r in table.select(column).where(F.col(column).isNotNull()).distinct().orderBy(column).limit(10_000).collect()]
-    following = F.create_map(*[F.lit(v) for a, b in zip(values, values[1:] + values[:1], strict=True) for v in (a, b)])
-    bad = table.withColumn(column, F.when(corrupt_key() & F.col(column).isNotNull(), following[F.col(column)]).otherwise(F.col(column)))
-    truth = table.where(corrupt_key() & F.col(column).isNotNull()).select("vid", F.lit(column).alias("attr"), F.col(column).alias("good"))
+    hit = corrupt_key() & F.col(column).isNotNull()
+    joined = table.join(followers(table, column), hit & (F.col(column) == F.col("value")), "left")
+    bad = joined.select(*[F.coalesce("following", c).alias(c) if c == column else F.col(c) for c in table.columns])
+    truth = table.where(hit).select("vid", F.lit(column).alias("attr"), F.col(column).alias("good"))
     return graph.with_label(label, bad), truth
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+import re
 import sys
 
 import numpy as np
@@ -42,6 +44,26 @@ def score(name: str, a: Column, b: Column) -> Column:
     raise ValueError(name)
 
 
+def _words(text: str) -> set[str]:
+    return set(re.findall("[a-zà-ÿ0-9]+", text.lower()))
+
+
+def _set_jaccard(a: set, b: set) -> float:
+    return len(a & b) / len(a | b) if a or b else -1.0
+
+
+def _angle(u: list, v: list) -> float:
+    norm = math.sqrt(sum(x * x for x in u)) * math.sqrt(sum(x * x for x in v))
+    return sum(x * y for x, y in zip(u, v, strict=True)) / norm if norm else -1.0
+
+
+#: The same scores pair by pair in plain Python: the run without vectorised checks.
+SCALAR = {
+    "jaccard": lambda a, b: _set_jaccard(_words(a), _words(b)), "token_jaccard": lambda a, b: _set_jaccard(set(a), set(b)),
+    "cosine": _angle, "contains": lambda a, b: float(b in a),
+}
+
+
 def candidates(name: str, left: DataFrame, right: DataFrame, theta: float) -> DataFrame:
     """Pairs (x, y) of two value tables (x|y, value) with score theta or more."""
     if name == "jaccard":

@@ -2,44 +2,66 @@
 
 from __future__ import annotations
 
-import sys
 import time
 from concurrent.futures import Future, ThreadPoolExecutor
 from dataclasses import dataclass, field
+from functools import reduce
+from threading import Lock
 
-from pyspark import cloudpickle
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, functions as F
 
 from ..facts.entities import stage_folder, staged
 from ..fuse.adaptive import Marks, pick_mode
-from ..fuse.split import split
+from ..fuse.estimate import Statistics
+from ..fuse.split import FusedStar, HalfRule, fuse as fuse_pair, lift, split
 from ..match import cross, stars
 from ..match.enumerate import flat_side, fused_plan
 from ..model.graph import PropertyGraph
 from ..rules.rule import Rule
-from .schedule import PlacementGraph, schedule_all
-
-cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
-
+from .schedule import PlacementGraph, schedule_steps
 
 class TableStore:
-    """Star tables on shared files: put once, read by every rule, evicted by plan."""
+    """Star tables on shared files, the disk tier, with some of them held in memory as the schedule says."""
 
     def __init__(self, spark) -> None:
         self.folder, self.spark, self.held = stage_folder(spark), spark, {}
+        self.cached: dict[str, DataFrame] = {}
+        self.lock = Lock()
+        self.evictions = self.releases = 0
 
     def put(self, name: str, df: DataFrame) -> DataFrame:
         self.held[name] = staged(df, f"{self.folder}/{name}")
         return self.held[name]
 
     def get(self, name: str) -> DataFrame:
-        return self.held[name]
+        """The table, from memory if it is held there."""
+        return self.cached.get(name, self.held[name])
+
+    def load(self, name: str) -> None:
+        """Takes a table to memory; blocks that do not fit stay on local disks, the files stay as they are."""
+        with self.lock:
+            if name not in self.cached:
+                self.cached[name] = self.held[name].persist(StorageLevel.MEMORY_AND_DISK)
 
     def evict(self, name: str) -> None:
-        """Forgets a table and deletes its files."""
-        self.held.pop(name)
-        path, fs = self._path(name)
-        fs.delete(path, True)
+        """Out of memory, back to the files alone; combinations that still read it read the files."""
+        with self.lock:
+            df = self.cached.pop(name, None)
+        if df is not None:
+            df.unpersist()
+            self.evictions += 1
+
+    def release(self, name: str) -> None:
+        """No rule needs the table any more: out of memory, files deleted."""
+        with self.lock:
+            df = self.cached.pop(name, None)
+        if df is not None:
+            df.unpersist()
+        if self.held.pop(name, None) is not None:
+            path, fs = self._path(name)
+            fs.delete(path, True)
+            self.releases += 1
 
     def bytes(self, name: str) -> int:
         path, fs = self._path(name)
@@ -58,85 +80,138 @@ class RunReport:
     star_bytes: int
     order: list[str]
     modes: list[str] = field(default_factory=list)
+    evictions: int = 0
+    releases: int = 0
+
+
+@dataclass
+class _Table:
+    """A star table of a run: what it is made from, how large it should get, how many combinations still read it."""
+
+    name: str
+    make: DataFrame
+    size: float
+    readers: int = 0
+    job: Future | None = None
+    rows: float = 0.0
+    bytes: int = 0
 
 
 def run(
     graph: PropertyGraph, rules: list[Rule], fuse: str = "adaptive", compress: bool = True, pipelined: bool = True, concurrent: int = 4, schedule: str = "greedy",
-    seed: int = 0, marks: Marks = Marks(1e7, 1e10), vectorised: bool = True, strategy: str = "auto", wave: int = 25,
+    seed: int = 0, marks: Marks = Marks(1e7, 1e10), vectorised: bool = True, strategy: str = "auto", wave: int = 25, memory: float | None = None,
 ) -> RunReport:
     """Counts of all rules, with every switch of the ablation.
 
-    Rules come in waves.  With fuse="adaptive" each wave is fused by the backlog at that time:
-    the rows of the star tables that submitted, unfinished combinations read.  Star tables are
-    staged once.  Combinations start as soon as their tables are there (pipelined) or after
-    all tables of the wave are; `concurrent` of them run side by side, in the order of the
-    placement model.  vectorised=False passes each outcome through a Python function per row.
+    A loop of three steps.  Fuse: all rules not yet scheduled are fused, with fuse="adaptive"
+    under the mode that the backlog asks for (rows of the star tables that submitted, unfinished
+    combinations read).  Schedule: the placement model orders them by estimated table sizes
+    within `memory` bytes (None: half of all tables); the first `wave` rules are submitted.
+    Release: stars of the other rules go back unfused, to be fused anew next time; tables
+    leave memory when the schedule says so and their files go with their last reader.
+
+    Combinations start as soon as their tables are there (pipelined) or after all tables of
+    the wave are; `concurrent` of them run side by side.  vectorised=False tests predicates
+    row by row in Python.
     """
     began = time.time()
     spark = next(iter(graph.vertices.values())).sparkSession
-    store, weight = TableStore(spark), {}
+    store = TableStore(spark)
     by_name = {r.name: r for r in rules}
+    known = Statistics.of(graph, [h for r in rules for h in split(r)])
     pending: dict[str, Future] = {}
-    counts, jobs, made, order, modes = {}, {}, {}, [], []
+    counts, order, modes, built = {}, [], [], []
+    made: dict[tuple[str, str], tuple[_Table, object, HalfRule]] = {}
+    lock = Lock()
 
-    def put(name: str, df: DataFrame) -> DataFrame:
-        out = store.put(name, df)
-        weight[name] = out.count()
-        return out
+    def build(table: _Table) -> None:
+        table.rows = store.put(table.name, table.make).count()
+        table.bytes = store.bytes(table.name)
 
     def side(rule: Rule, which: str):
-        name, table, half = made[rule.name, which]
-        frame = jobs[name].result()
+        table, kind, half = made[rule.name, which]
+        table.job.result()
+        frame = store.get(table.name)
         if not compress:
-            return frame, table
-        return stars.retrieve(stars.StarTable(frame, table.columns, table.star), half)
+            return frame, kind
+        return stars.retrieve(stars.StarTable(frame, kind.columns, kind.star), half)
 
-    def count(name: str) -> tuple[int, int]:
+    def count(name: str, evict: frozenset[str]) -> tuple[int, int]:
         rule = by_name[name]
-        pairs = cross.combine(rule, side(rule, "l"), side(rule, "r"), strategy)
+        for t in evict:
+            store.evict(t)
+        own = {made[name, s][0].name: made[name, s][0] for s in "lr"}
+        for t in own.values():
+            t.job.result()
+            if t.readers > 1:
+                store.load(t.name)
+        pairs = cross.combine(rule, side(rule, "l"), side(rule, "r"), strategy, vectorised=vectorised)
         if not compress:
             pairs = pairs.groupBy("x", "y").agg(F.max("sat").alias("sat"))
-        if not vectorised:
-            pairs = pairs.withColumn("sat", F.udf(lambda s: bool(s), "boolean")("sat"))
         row = pairs.agg(F.count("*"), F.count_if("sat")).head()
+        for t in own.values():
+            with lock:
+                t.readers -= 1
+                last = t.readers == 0
+            if last:
+                store.release(t.name)
         return row[0], row[1]
 
+    def stars_of(own: list[Rule], mode: str, number: int) -> tuple[list[tuple[FusedStar | None, list[HalfRule]]], dict[str, list[int]]]:
+        """Groups of halves that share a table, and the groups each rule reads."""
+        if compress:
+            groups = [(star, list(star.members)) for star in fused_plan(own, mode, graph, known)]
+        else:
+            groups = [(None, [half]) for rule in own for half in split(rule)]
+        needs: dict[str, list[int]] = {r.name: [] for r in own}
+        for k, (_, members) in enumerate(groups):
+            for half in members:
+                needs[half.rule].append(k)
+        return groups, needs
+
     with ThreadPoolExecutor(max(1, concurrent)) as builders, ThreadPoolExecutor(max(1, concurrent)) as combiners:
-        for number, low in enumerate(range(0, len(rules), wave)):
-            own = rules[low : low + wave]
-            backlog = sum(weight.get(made[n, s][0], 0.0) for n, f in pending.items() if not f.done() for s in "lr")
+        todo, number = list(rules), 0
+        while todo:
+            with lock:
+                backlog = sum(made[n, s][0].rows for n, f in pending.items() if not f.done() for s in "lr")
             mode = pick_mode(backlog, marks) if fuse == "adaptive" else {"all": "greedy", "none": "off"}[fuse]
             modes.append(mode)
-            needs: dict[str, list[str]] = {r.name: [] for r in own}
-            names = []
-            if compress:
-                for k, star in enumerate(fused_plan(own, mode)):
-                    name = f"w{number}_{star.center}{k}"
-                    table = stars.match_star(graph, star)
-                    jobs[name] = builders.submit(put, name, table.frame)
-                    names.append(name)
-                    for half in star.members:
-                        made[half.rule, half.side] = (name, table, half)
-                        needs[half.rule].append(name)
-            else:
-                for rule in own:
-                    for half in split(rule):
-                        name = f"{rule.name}_{half.side}"
-                        frame, columns = flat_side(graph, half)
-                        jobs[name] = builders.submit(put, name, frame)
-                        names.append(name)
-                        made[half.rule, half.side] = (name, columns, half)
-                        needs[half.rule].append(name)
-            state = PlacementGraph(dict.fromkeys(names, 1.0), {r: tuple(dict.fromkeys(t)) for r, t in needs.items()}, dict.fromkeys(names, 1.0), max(2.0, len(names) / 2))
-            ordered, _, _ = schedule_all(state, schedule, seed)
-            order += ordered
+            groups, needs = stars_of(todo, mode, number)
+            label = lambda k: f"w{number}_{groups[k][1][0].center}{k}"
+            sizes = {label(k): max(1.0, known.bytes_of(star if star is not None else lift(members[0]))) for k, (star, members) in enumerate(groups)}
+            wanted = {r: tuple(dict.fromkeys(label(k) for k in ks)) for r, ks in needs.items()}
+            room = max([sum(sizes.values()) / 2 if memory is None else memory, *(sum(sizes[t] for t in ts) for ts in wanted.values())])
+            steps, _, _ = schedule_steps(PlacementGraph(sizes, wanted, sizes, room, load=sizes, send=sizes, hot_capacity=room / 2 + max(sizes.values())), schedule, seed)
+            chosen = steps[:wave]
+            names = {s.rule for s in chosen}
+            todo = [r for r in todo if r.name not in names]
+            tables = {}
+            for k, (star, members) in enumerate(groups):
+                here = [h for h in members if h.rule in names]
+                if not here:
+                    continue  # restored: its rules are fused anew
+                if star is None:
+                    frame, kind = flat_side(graph, here[0])
+                else:
+                    kind = stars.match_star(graph, star if len(here) == len(members) else reduce(fuse_pair, [lift(h) for h in here]))
+                    frame = kind.frame
+                tables[label(k)] = table = _Table(label(k), frame, sizes[label(k)], len({h.rule for h in here}))
+                for half in here:
+                    made[half.rule, half.side] = (table, kind, half)
+            built += tables.values()
+            for step in chosen:  # stars are matched in the order in which rules need them
+                for t in wanted[step.rule]:
+                    if tables[t].job is None:
+                        tables[t].job = builders.submit(build, tables[t])
             if not pipelined:
-                for n in names:
-                    jobs[n].result()
-            for n in ordered:
+                for t in tables.values():
+                    t.job.result()
+            for step in chosen:
+                order.append(step.rule)
                 if concurrent > 1:
-                    pending[n] = combiners.submit(count, n)
+                    pending[step.rule] = combiners.submit(count, step.rule, step.evict)
                 else:
-                    counts[n] = count(n)
+                    counts[step.rule] = count(step.rule, step.evict)
+            number += 1
         counts |= {n: f.result() for n, f in pending.items()}
-    return RunReport({r.name: counts[r.name] for r in rules}, time.time() - began, len(jobs), sum(store.bytes(n) for n in jobs), order, modes)
+    return RunReport({r.name: counts[r.name] for r in rules}, time.time() - began, len(built), sum(t.bytes for t in built), order, modes, store.evictions, store.releases)

@@ -3,15 +3,16 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, functions as F
 
 from ..fuse.split import lift, split
 from ..match import cross
+from ..match.reach import COMPARE, reach
 from ..match.stars import match_star
 from ..model.graph import PropertyGraph
-from ..rules.rule import Cross, Rule, Star, Unary
+from ..rules.rule import Arm, Cross, Rule, Star, Step, Unary, _predicate_text
 
 
 @dataclass(frozen=True)
@@ -64,7 +65,7 @@ def pair_counts(rows: DataFrame, subsets: list[tuple[str, ...]]) -> dict[frozens
 
 
 def mine(
-    graph: PropertyGraph, star: Star, sigma: int, delta: float, max_predicates: int = 5, max_vertices: int = 10, max_rules: int = 100, duplicate_targets: bool = False,
+    graph: PropertyGraph, star: Star, sigma: int, delta: float, max_predicates: int = 5, max_vertices: int = 10, max_rules: int = 100,
 ) -> list[Scored]:
     """Rules x.A = y.A and ... -> x.B = y.B over two copies of a star, level by level.
 
@@ -128,34 +129,181 @@ def vocabulary(graph: PropertyGraph, label: str, attributes: list[str], most: in
     return out
 
 
-def mask_histogram(graph: PropertyGraph, seed: Rule, predicates: list[Cross | Unary]) -> DataFrame:
-    """(mask, sat, n) over the seed's pairs: bit i of mask says whether predicate i holds.
+def seed_pairs(graph: PropertyGraph, seed: Rule, identities: DataFrame | None = None) -> tuple[DataFrame, dict[str, bool]]:
+    """Every pair that meets the seed's precondition, with all leaves of both stars (l_arm, r_arm) and both entities.
 
-    Every predicate set of the family is then scored from this histogram alone, on the driver,
-    by summing the masks above it.  Predicates must lie on leaves of their own.
+    Only what the seed reads is required of a centre; an arm that it lacks is NULL.  A leaf of
+    an arm with several ends is a list.  identities: (vid, entity) of vertices known to be
+    copies; any other vertex is an entity of its own.
     """
-    arms = [p.left if isinstance(p, Cross) else p.arm for p in predicates]
-    if len(set(arms)) != len(arms):
-        raise ValueError("two predicates on one leaf need a composite predicate")
-    left, right = split(seed)
     widen = lambda h: type(h)(h.rule, h.side, h.center, h.slots, h.names, h.arms, h.unary, frozenset(h.slots), h.optional)
-    sides = []
-    for half in (widen(left), widen(right)):
+    sides, asked = [], {}
+    for half in map(widen, split(seed)):
         fused = lift(half)
-        needed = frozenset(s for s, n in zip(half.slots, half.names, strict=True) if n in seed.needed(half.side))
+        pick = (lambda p: p.left) if half.side == "l" else (lambda p: p.right)
+        read = {pick(p) for p in seed.cross} | {p.arm for p in seed.unary(half.side)}
+        needed = frozenset(s for s, n in zip(half.slots, half.names, strict=True) if n in read)
         table = match_star(graph, type(fused)(fused.center, needed, fused.shared_tests, needed, fused.whole, fused.kept, fused.members))
         rows = table.frame.select("center", *[F.col(table.columns[s][0]).alias(f"a_{n}") for s, n in zip(half.slots, half.names, strict=True)])
         sides.append((rows, {n: (f"a_{n}", table.columns[s][1]) for s, n in zip(half.slots, half.names, strict=True)}))
-    lf, rf, listed = cross._sides(seed, sides[0], sides[1], seed.symmetric)
-    equal = [p for p in seed.cross if isinstance(p, Cross) and p.op == "="]
-    pairs = lf.join(rf, [F.col(f"l_{p.left}") == F.col(f"r_{p.right}") for p in equal])
-    if seed.left.center == seed.right.center:
-        pairs = pairs.where("x < y" if seed.symmetric else "x <> y")
+        asked[half.side] = read
+    left, right, listed = cross._sides(seed, sides[0], sides[1], seed.symmetric)
+    pairs = cross.combine(seed, *sides).select("x", "y").join(left, "x").join(right, "y")
+    for c in ("x", "y"):
+        if identities is None:
+            pairs = pairs.withColumn(f"{c}_entity", F.col(c).cast("string"))
+        else:
+            named = identities.select(F.col("vid").cast("string").alias("_vid"), F.col("entity").cast("string").alias("_entity"))
+            pairs = pairs.join(named, F.col(c).cast("string") == F.col("_vid"), "left").withColumn(f"{c}_entity", F.coalesce("_entity", F.col(c).cast("string"))).drop("_vid", "_entity")
+    return pairs, listed
+
+
+def _holds(p, listed: dict[str, bool]):
+    """Any predicate on a row of seed_pairs: six operators, constants on either side, models, equal entities."""
+    if p == Cross("id", "=", "id"):
+        return F.col("x_entity") == F.col("y_entity")
+    if isinstance(p, Unary):
+        column = F.col(f"{p.side}_{p.arm}")
+        one = lambda v: COMPARE[p.op](v, F.lit(p.constant))
+        return F.coalesce(F.exists(column, one) if listed.get(f"{p.side}_{p.arm}") else one(column), F.lit(False))
+    return cross.condition(p, listed)
+
+
+def mask_counts(graph: PropertyGraph, seed: Rule, predicates: list, identities: DataFrame | None = None) -> DataFrame:
+    """(mask, n) over the seed's pairs: bit i of mask says whether predicate i holds.
+
+    One pass scores a whole family: whatever precondition and consequence are made of the
+    predicates, their instances are sums over this histogram.  It has a row per combination
+    that occurs, 2^20 at most.
+    """
+    if len(predicates) > 20:
+        raise ValueError("a family has 20 predicates at most; split it by seed")
+    pairs, listed = seed_pairs(graph, seed, identities)
     mask = F.lit(0).cast("long")
     for i, p in enumerate(predicates):
-        holds = cross.condition(p, listed) if isinstance(p, Cross) else F.coalesce(F.col(f"{p.side}_{p.arm}") == F.lit(p.constant), F.lit(False))
-        mask = mask + F.when(holds, F.lit(1 << i)).otherwise(F.lit(0))
-    return pairs.select(mask.alias("mask"), cross.consequence(seed, listed).alias("sat")).groupBy("mask", "sat").agg(F.count("*").alias("n"))
+        mask = mask + F.when(_holds(p, listed), F.lit(1 << i)).otherwise(F.lit(0))
+    return pairs.select(mask.alias("mask")).groupBy("mask").agg(F.count("*").alias("n"))
+
+
+def mask_histogram(graph: PropertyGraph, seed: Rule, predicates: list[Cross | Unary]) -> DataFrame:
+    """(mask, sat, n) over the seed's pairs: bit i of mask says whether predicate i holds, sat whether the seed's consequence does."""
+    arms = [p.left if isinstance(p, Cross) else p.arm for p in predicates]
+    if len(set(arms)) != len(arms):
+        raise ValueError("two predicates on one leaf need a composite predicate")
+    last = 1 << len(predicates)
+    counted = mask_counts(graph, seed, [*predicates, seed.then])
+    return counted.select((F.col("mask") % last).alias("mask"), (F.col("mask") >= last).alias("sat"), "n")
+
+
+def mine_family(
+    graph: PropertyGraph, seed: Rule, predicates: list, consequences: list, sigma: int, delta: float, max_predicates: int = 5, max_rules: int = 100,
+    identities: DataFrame | None = None, every: bool = False,
+) -> list[Scored]:
+    """Rules: the seed's precondition and some of the predicates -> one of the consequences, level by level.
+
+    The stars may differ, arms may have several leaves, predicates may be any of the six
+    operators, constants or models, and id = id is judged by identities.  All levels are
+    scored from one mask histogram.  Support below sigma ends a branch; a rule that reaches
+    delta is output and not extended.  every: output all sets scored, whatever their confidence.
+    """
+    bits = [*predicates, *consequences]
+    counted = [(r["mask"], r["n"]) for r in mask_counts(graph, seed, bits, identities).collect()]
+    held = lambda want: sum(n for mask, n in counted if mask & want == want)
+    out: list[Scored] = []
+    for number, goal in enumerate(consequences):
+        goal_bit = 1 << (len(predicates) + number)
+        usable = [i for i, p in enumerate(predicates) if p != goal]
+        alive: list[frozenset] = [frozenset()]
+        for level in range(len(seed.when), max_predicates + 1):
+            grow = []
+            for chosen in alive:
+                when = (*seed.when, *(predicates[i] for i in sorted(chosen)))
+                if not _one_per_leaf(when):
+                    continue
+                want = sum(1 << i for i in chosen)
+                name = f"{seed.name}:{'&'.join(map(_predicate_text, when[len(seed.when):]))}>{_predicate_text(goal)}"
+                one = Scored(replace(seed, name=name, when=when, then=goal), level, held(want), held(want | goal_bit))
+                if one.support < sigma:
+                    continue
+                if one.confidence >= delta or every:
+                    out.append(one)
+                    if len(out) == max_rules:
+                        return out
+                if one.confidence < delta or every:
+                    grow.append(chosen)
+            known = set(grow)
+            made = {s | {i} for s in known for i in usable if i not in s}
+            alive = sorted((s for s in made if all(s - {i} in known for i in s)), key=sorted)
+            if not alive:
+                break
+    return out
+
+
+def _one_per_leaf(when: tuple) -> bool:
+    for pick in (lambda p: p.left, lambda p: p.right):
+        leaves = [pick(p) for p in when if not isinstance(p, Unary) and pick(p) != "id"]
+        if len(set(leaves)) != len(leaves):
+            return False
+    return True
+
+
+def candidate_predicates(graph: PropertyGraph, left: Star, right: Star, constants: int = 2) -> list:
+    """Predicates worth trying over two stars: equality of arms that end in comparable attributes, orders of numbers and times, frequent constants.
+
+    Comparable: of one type, with ranges of values that overlap (one aggregate per label).
+    """
+    def ends(star: Star) -> dict[str, tuple[str, str]]:
+        out = {}
+        for a in star.arms:
+            label = a.steps[-1].label if a.steps else star.center
+            out[a.name] = (label, graph.attribute(label, a.attribute))
+        return out
+
+    sides = ends(left), ends(right)
+    spans: dict[tuple[str, str], tuple] = {}
+    for label in {e[0] for side in sides for e in side.values()}:
+        columns = sorted({c for side in sides for lab, c in side.values() if lab == label and not graph.table(label).schema[c].dataType.simpleString().startswith("array")})
+        row = graph.table(label).agg(*[f(c).alias(f"{n}{i}") for i, c in enumerate(columns) for n, f in (("low", F.min), ("high", F.max))]).head()
+        spans |= {(label, c): (graph.table(label).schema[c].dataType, row[f"low{i}"], row[f"high{i}"]) for i, c in enumerate(columns)}
+    out = []
+    for l_name, l_end in sides[0].items():
+        for r_name, r_end in sides[1].items():
+            if l_end not in spans or r_end not in spans:
+                continue
+            (kind, low, high), (other, low2, high2) = spans[l_end], spans[r_end]
+            if kind != other or low is None or low2 is None or high < low2 or high2 < low:
+                continue
+            out.append(Cross(l_name, "=", r_name))
+            if kind.simpleString() != "string" and (l_name != r_name or left != right):
+                out += [Cross(l_name, "<=", r_name), Cross(l_name, ">=", r_name)]
+    for side, star, named in (("l", left, sides[0]), ("r", right, sides[1])):
+        for name, (label, column) in named.items():
+            if not star.arm(name).steps and spans.get((label, column), (None,))[0] is not None and spans[label, column][0].simpleString() == "string":
+                out += [Unary(side, name, "=", r["value"]) for r in vocabulary(graph, label, [column], constants).collect()]
+    return out
+
+
+def frequent_arms(graph: PropertyGraph, center: str, attributes: dict[str, list[str]], max_steps: int = 2, top: int = 5) -> list[tuple[Arm, int]]:
+    """The arms that most centres have, with their number of centres: what stands in for a learned choice of paths.
+
+    Paths follow edge labels along or against their direction; attributes: which to end in, by
+    label.  Each path is counted by existence joins, no pair of path ends is listed.
+    """
+    found: list[tuple[Arm, int]] = []
+    paths: list[tuple[Step, ...]] = [()]
+    for _ in range(max_steps):
+        longer = []
+        for steps in paths:
+            at = steps[-1].label if steps else center
+            for edge in graph.edges.values():
+                longer += [(*steps, Step(edge.label, True, edge.target))] if edge.source == at else []
+                longer += [(*steps, Step(edge.label, False, edge.source))] if edge.target == at and not (steps and steps[-1].edge == edge.label) else []
+        paths = [p for p in longer if len({s.edge for s in p}) == len(p)]
+        for steps in paths:
+            for attribute in attributes.get(steps[-1].label, []):
+                arm = Arm("_".join([*(s.edge for s in steps), attribute]), steps, attribute)
+                found.append((arm, reach(graph, center, arm, [], carry=False).count()))
+    return sorted(found, key=lambda f: (-f[1], len(f[0].steps), f[0].name))[:top]
 
 
 def score_masks(histogram: list[tuple[int, bool, int]], n: int) -> dict[frozenset, tuple[int, int]]:

@@ -7,11 +7,11 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, functions as F
 
 from ..facts.entities import merge_entities, stage_folder, staged
-from ..facts.ledger import TrustLedger, trusted_view
+from ..facts.ledger import TrustLedger
 from ..match.enumerate import enumerate_rules
 from ..model.graph import PropertyGraph
 from ..rules.rule import Rule, Unary
-from .detect import detect, precondition_attributes, resolvable
+from .detect import detect, resolvable, trusted_batch
 
 
 @dataclass(frozen=True)
@@ -20,6 +20,7 @@ class Repair:
     graph: PropertyGraph
     ledger: TrustLedger
     rounds: int
+    settled: bool = True  # whether the last round found nothing new
 
 
 FIX_SCHEMA = "round int, rule_id string, label string, vid string, attr string, old string, new string, state string"
@@ -66,10 +67,12 @@ def derive(graph: PropertyGraph, rule: Rule, pairs: DataFrame, ledger: TrustLedg
     return out
 
 
-def repair(graph: PropertyGraph, rules: list[Rule], facts: TrustLedger, max_rounds: int = 10, everything: bool = False) -> Repair:
-    """Chases the rules from the facts.
+def repair(graph: PropertyGraph, rules: list[Rule], facts: TrustLedger, max_rounds: int = 1000, everything: bool = False) -> Repair:
+    """Chases the rules from the facts until a round finds nothing new, or max_rounds are over (then settled is False).
 
-    Every round derives all fixes from the ledger at its start: the order of rules cannot
+    A round enumerates all rules in one batch over shared star tables.  From the second round on
+    only vertices that gained a fact are combined anew (rules that read them at the end of an
+    arm: all).  Every round derives all fixes from the ledger at its start: the order of rules cannot
     matter.  One value for an untrusted cell is applied and trusted from then on; several
     values make the cell contested, for good, and nothing is written.  Merged vertices get the
     least id as entity.  Each round is written to files.  everything: preconditions read all
@@ -80,15 +83,16 @@ def repair(graph: PropertyGraph, rules: list[Rule], facts: TrustLedger, max_roun
     folder = stage_folder(spark)
     empty = spark.createDataFrame([], FIX_SCHEMA)
     fixes, values, contested = empty, staged(facts.values, f"{folder}/facts"), empty
-    pairs_same = None
+    touched, all_same = None, None
     identities = facts.identities
-    done = 0
+    done, settled = 0, False
     for k in range(1, max_rounds + 1):
         ledger = TrustLedger(values, identities)
         proposed, same = None, None
+        view, batch = (graph, rules) if everything else trusted_batch(graph, rules, ledger)
+        found = enumerate_rules(view, batch, touched=touched)
         for rule in rules:
-            view = graph if everything else trusted_view(graph, ledger, precondition_attributes(rule))
-            pairs = enumerate_rules(view, [rule])[rule.name]
+            pairs = found[rule.name]
             if rule.kind == "duplicate":
                 own = pairs.select(F.lit(rule.left.center).alias("label"), F.col("x").cast("string").alias("x"), F.col("y").cast("string").alias("y"))
                 same = own if same is None else same.unionByName(own)
@@ -97,14 +101,15 @@ def repair(graph: PropertyGraph, rules: list[Rule], facts: TrustLedger, max_roun
                 proposed = new if proposed is None else proposed.unionByName(new)
         grown = False
         if same is not None:
-            same = staged(same.distinct(), f"{folder}/same{k}")
-            n = same.count()
-            if pairs_same is None or n != pairs_same:
-                grown, pairs_same = n > 0, n
-                if n:
-                    merged = merge_entities(same.select(F.concat_ws(":", "label", "x").alias("x"), F.concat_ws(":", "label", "y").alias("y")))
-                    part = lambda c, i: F.split_part(F.col(c), F.lit(":"), F.lit(i))
-                    identities = merged.select(part("vid", 1).alias("label"), part("vid", 2).alias("vid"), part("entity", 2).alias("entity"))
+            fresh = same.distinct() if all_same is None else same.distinct().join(all_same, ["label", "x", "y"], "left_anti")
+            fresh = staged(fresh, f"{folder}/same{k}")
+            if not fresh.isEmpty():
+                grown = True
+                all_same = fresh if all_same is None else all_same.unionByName(fresh)
+                merged = merge_entities(all_same.select(F.concat_ws(":", "label", "x").alias("x"), F.concat_ws(":", "label", "y").alias("y")))
+                part = lambda c, i: F.split_part(F.col(c), F.lit(":"), F.lit(i))
+                identities = merged.select(part("vid", 1).alias("label"), part("vid", 2).alias("vid"), part("entity", 2).alias("entity"))
+        touched = {}
         if proposed is not None:
             cell = ["label", "vid", "attr"]
             known = values.select(*cell, F.col("val").alias("known"))
@@ -124,11 +129,14 @@ def repair(graph: PropertyGraph, rules: list[Rule], facts: TrustLedger, max_roun
                 fixes = fixes.unionByName(decided)
                 contested = contested.unionByName(decided.where("state = 'contested'"))
                 values = staged(values.unionByName(applied.select(*cell, F.col("new").alias("val"), F.lit("fix").alias("origin"), "round")), f"{folder}/facts{k}")
+                labels = [r["label"] for r in applied.select("label").distinct().collect()]  # schema-sized
+                touched = {label: applied.where(F.col("label") == label).select("vid").distinct() for label in labels}
                 graph = apply_fixes(graph, applied, folder, k)
         done = k
         if not grown:
+            settled = True
             break
-    return Repair(fixes, graph, TrustLedger(values, identities), done)
+    return Repair(fixes, graph, TrustLedger(values, identities), done, settled)
 
 
 def _written(graph: PropertyGraph, rule: Rule) -> set[tuple[str, str]]:

@@ -6,10 +6,11 @@ from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from ..baselines import block_compare, common_arms, fragments, general_pattern, majority, pair_classifier, vertex_programs
+from ..baselines import block_compare, common_arms, fragments, general_pattern, majority, pair_classifier, rule_at_a_time, vertex_programs
 from ..facts.entities import merge_entities
 from ..facts.ledger import TrustLedger, seed_counts, seed_facts
 from ..fuse.adaptive import Marks, pick_mode
+from ..fuse.estimate import Statistics
 from ..fuse.split import fuse as fuse_stars
 from ..fuse.split import lift, saving, split, work_ratio
 from ..match import stars
@@ -23,7 +24,7 @@ from ..models import similarity
 from ..models.cluster import text_clusters
 from ..plan.run import TableStore, run
 from ..plan.schedule import PlacementGraph, SchedulingInstance, brute_force_schedule, makespan, partition_to_schedule, schedule_all
-from ..rules.rule import Cross, RuleError, Unary, parse_rule, rule_text, to_json
+from ..rules.rule import Cross, Rule, RuleError, Unary, parse_rule, rule_text, to_json
 from ..tasks import detect as detection
 from ..tasks import mine as mining
 from ..tasks.repair import is_clean, repair
@@ -346,11 +347,12 @@ def fuse_work_ratio(spark, sf_dir):
 
 @query("fuse_plan_modes")
 def fuse_plan_modes(spark, sf_dir):
-    marks, rows = Marks(1e6, 1e8), []
+    marks, rows, g = Marks(1e6, 1e8), [], from_tables(spark, sf_dir)
+    known = Statistics.of(g, [h for names in FAMILIES.values() for n in names for h in split(RULES[n])])
     for backlog in (0.0, 1e7, 1e9):
         mode = pick_mode(backlog, marks)
         for family, names in FAMILIES.items():
-            rows.append((backlog, mode, family, len(fused_plan([RULES[n] for n in names], mode))))
+            rows.append((backlog, mode, family, len(fused_plan([RULES[n] for n in names], mode, g, known))))
     return local(spark, rows, "backlog double, mode string, family string, star_tables int")
 
 
@@ -377,10 +379,20 @@ def compression(spark, sf_dir):
     return local(spark, [(flat, compact, compression_ratio(flat, compact))], "flat_bytes long, compact_bytes long, ratio double")
 
 
-@query("star_row_estimate", "SELECT count(DISTINCT l_partkey) AS exact, true AS within FROM lineitem")
+_ESTIMATED = {("R4", "l"): "SELECT count(*) FROM part", ("R7", "l"): "SELECT count(DISTINCT l_partkey) FROM lineitem",
+              ("R7", "r"): "SELECT count(DISTINCT l_partkey) FROM lineitem JOIN part ON p_partkey = l_partkey WHERE p_type = 'PROMO'", ("R12", "r"): "SELECT count(*) FROM orders WHERE o_orderstatus = 'F'"}
+
+
+@query("star_row_estimate", " UNION ALL ".join(f"SELECT '{r}' AS rule_id, '{s}' AS side, ({q}) AS n_rows, true AS within" for (r, s), q in _ESTIMATED.items()))
 def star_row_estimate(spark, sf_dir):
-    lines = from_tables(spark, sf_dir).table("lineitem")
-    return lines.agg(F.count_distinct("l_partkey").alias("exact"), F.approx_count_distinct("l_partkey", 0.02).alias("estimate")).select("exact", (F.abs(F.col("estimate") - F.col("exact")) <= 0.2 * F.col("exact")).alias("within"))
+    """Rows of star tables against the planner's estimate: within a quarter, or ten rows."""
+    g, rows = from_tables(spark, sf_dir), []
+    for rule, side in _ESTIMATED:
+        half = split(RULES[rule])["lr".index(side)]
+        known, star = Statistics.of(g, [half]), lift(half)
+        exact = stars.match_star(g, star).frame.count()
+        rows.append((rule, side, exact, abs(known.rows_of(star) - exact) <= max(10, exact / 4)))
+    return local(spark, rows, "rule_id string, side string, n_rows long, within boolean")
 
 
 # Jobs ------------------------------------------------------------------------
@@ -451,7 +463,7 @@ def _scored_frame(spark, scored):
 
 @query("mine_part_rules")
 def mine_part_rules(spark, sf_dir):
-    return _scored_frame(spark, mining.mine(from_tables(spark, sf_dir), _MINE_PART, 1, 0.9))
+    return _scored_frame(spark, mining.mine(from_tables(spark, sf_dir), _MINE_PART, 1, 0.15))
 
 
 @query("mine_customer_rules")
@@ -476,11 +488,91 @@ def implies_cases(spark, sf_dir):
 
 @query("review_accept")
 def review_accept(spark, sf_dir):
-    scored = mining.mine(from_tables(spark, sf_dir), _MINE_PART, 1, 0.5)
-    accepted = {r.name for r in mining.review(scored, lambda s: s.confidence >= 0.9)}
+    scored = mining.mine(from_tables(spark, sf_dir), _MINE_PART, 1, 0.05)
+    accepted = {r.name for r in mining.review(scored, lambda s: s.confidence >= 0.15)}
     return local(spark, [(s.rule.name, s.rule.name in accepted) for s in scored], "rule_id string, accepted boolean")
 
 
+def _widened(name: str, side_arms: str) -> Rule:
+    """A workload rule's stars with further arms, as a seed."""
+    return parse_rule(side_arms.replace("SEED", f"seed{name}"))
+
+
+_SUP = "sup <of_part lineitem >from_supplier supplier.s_suppkey"
+#: Seeds, predicates to add, consequences: families that hold R1, R4, R7, R11 and R12.
+MINED = {
+    "R1": ("SEED: customer[nation=c_nationkey, region >customer_nation nation.n_regionkey, segment=c_mktsegment] ~ customer[nation=c_nationkey, region >customer_nation nation.n_regionkey, segment=c_mktsegment] : l.nation=r.nation -> l.region=r.region",
+           [Cross("segment", "=", "segment")], [Cross("region", "=", "region")]),
+    "R4": ("SEED: part[name, brand, type] ~ part[name, brand, type] : l.name=r.name -> l.id=r.id", [Cross("brand", "=", "brand"), Cross("type", "=", "type")], [Cross("id", "=", "id")]),
+    "R7": (f"SEED: part[{_SUP}, brand, type] ~ part[{_SUP}, brand, type] : l.sup=r.sup & l.brand=r.brand -> l.type='PROMO'", [Unary("r", "type", "=", "PROMO")], [Unary("l", "type", "=", "PROMO")]),
+    "R11": ("SEED: customer[nation=c_nationkey, region >customer_nation nation.n_regionkey, acctbal] ~ supplier[nation=s_nationkey, region >supplier_nation nation.n_regionkey, acctbal] : l.nation=r.nation -> l.region=r.region",
+            [Cross("acctbal", "<", "acctbal"), Cross("acctbal", ">=", "acctbal")], [Cross("region", "=", "region")]),
+    "R12": ("SEED: lineitem[orderkey=l_orderkey, linestatus=l_linestatus] ~ orders[orderkey=o_orderkey, status=o_orderstatus] : l.orderkey=r.orderkey -> l.linestatus='F'",
+            [Unary("r", "status", "=", "F"), Unary("r", "status", "!=", "F")], [Unary("l", "linestatus", "=", "F")]),
+}
+
+
+def _mined(spark, sf_dir, name, sigma=1, delta=0.0, every=False, percent=None):
+    text, predicates, consequences = MINED[name]
+    seed = _widened(name, text)
+    g = from_tables(spark, sf_dir)
+    g = g if percent is None else sample_graph(g, percent, seed.left.center) if seed.left.center != "lineitem" else sample_graph(g, percent, "orders")
+    known = None
+    if name == "R4":  # copies known beforehand: parts of one name, brand and type
+        part = g.table("part")
+        first = part.groupBy("p_name", "p_brand", "p_type").agg(F.min("vid").alias("entity"))
+        known = part.join(first, ["p_name", "p_brand", "p_type"]).select("vid", "entity")
+    return mining.mine_family(g, seed, predicates, consequences, sigma, delta, identities=known, every=every)
+
+
+def _family_sql(name: str, pairs: str, sets: dict[str, str], goal: str, text: str) -> str:
+    rows = [f"SELECT '{name}' AS family, 'seed{name}:{label}>{text}' AS rule_id, count(*) AS candidates, count(*) FILTER (WHERE {goal}) AS satisfied FROM {pairs}" + (f" WHERE {test}" if test else "") for label, test in sets.items()]
+    return " UNION ALL ".join(f"SELECT * FROM ({r}) WHERE satisfied > 0" for r in rows)
+
+
+_SUPPLIED = "(SELECT DISTINCT l_partkey AS pk, l_suppkey AS sk FROM lineitem)"
+_FAMILIES_SQL = [
+    _family_sql("R1", "(SELECT l.c_mktsegment AS s1, r.c_mktsegment AS s2, a.n_regionkey AS g1, b.n_regionkey AS g2 FROM customer l JOIN customer r ON l.c_nationkey = r.c_nationkey AND l.c_custkey < r.c_custkey JOIN nation a ON a.n_nationkey = l.c_nationkey JOIN nation b ON b.n_nationkey = r.c_nationkey)",
+                {"": "", "l.segment=r.segment": "s1 = s2"}, "g1 = g2", "l.region=r.region"),
+    _family_sql("R4", "(SELECT l.p_brand AS b1, r.p_brand AS b2, l.p_type AS t1, r.p_type AS t2 FROM part l JOIN part r ON l.p_name = r.p_name AND l.p_partkey < r.p_partkey)",
+                {"": "", "l.brand=r.brand": "b1 = b2", "l.type=r.type": "t1 = t2", "l.brand=r.brand&l.type=r.type": "b1 = b2 AND t1 = t2"}, "b1 = b2 AND t1 = t2", "l.id=r.id"),
+    _family_sql("R7", f"(SELECT DISTINCT l.p_partkey, r.p_partkey AS rk, l.p_type AS t1, r.p_type AS t2 FROM part l JOIN part r ON l.p_brand = r.p_brand AND l.p_partkey <> r.p_partkey JOIN {_SUPPLIED} a ON a.pk = l.p_partkey JOIN {_SUPPLIED} b ON b.pk = r.p_partkey AND a.sk = b.sk)",
+                {"": "", "r.type=''PROMO''": "t2 = 'PROMO'"}, "t1 = 'PROMO'", "l.type=''PROMO''"),
+    _family_sql("R11", "(SELECT c_acctbal AS a1, s_acctbal AS a2, a.n_regionkey AS g1, b.n_regionkey AS g2 FROM customer JOIN supplier ON c_nationkey = s_nationkey JOIN nation a ON a.n_nationkey = c_nationkey JOIN nation b ON b.n_nationkey = s_nationkey)",
+                {"": "", "l.acctbal<r.acctbal": "a1 < a2", "l.acctbal>=r.acctbal": "a1 >= a2"}, "g1 = g2", "l.region=r.region"),
+    _family_sql("R12", "(SELECT DISTINCT l_orderkey, l_linenumber, l_partkey, l_suppkey, floor(l_extendedprice * 100) AS pr, l_linestatus AS s1, o_orderstatus AS s2 FROM lineitem JOIN orders ON l_orderkey = o_orderkey)",
+                {"": "", "r.status=''F''": "s2 = 'F'", "r.status!=''F''": "s2 <> 'F'"}, "s1 = 'F'", "l.linestatus=''F''"),
+]
+
+
+@query("mine_families", " UNION ALL ".join(_FAMILIES_SQL))
+def mine_families(spark, sf_dir):
+    """Support and confidence of every rule of five families: several operators, constants, lists, entities, differing stars."""
+    rows = [(name, s.rule.name, s.candidates, s.satisfied) for name in MINED for s in _mined(spark, sf_dir, name, every=True)]
+    return local(spark, rows, "family string, rule_id string, candidates long, satisfied long")
+
+
+@query("mine_from_sample")
+def mine_from_sample(spark, sf_dir):
+    """The same families on half of the centres, with thresholds: which rules come out."""
+    least = {"R1": 0.9, "R4": 0.9, "R7": 0.16, "R11": 0.9, "R12": 0.4}
+    rows = [(name, s.rule.name, s.support, s.confidence) for name, d in least.items() for s in _mined(spark, sf_dir, name, 2, d, percent=50)]
+    return local(spark, rows, "family string, rule_id string, support long, confidence double")
+
+
+@query("candidate_predicates")
+def candidate_predicates(spark, sf_dir):
+    g = from_tables(spark, sf_dir)
+    found = mining.candidate_predicates(g, RULES["R12"].left, RULES["R12"].right) + mining.candidate_predicates(g, RULES["R4"].left, RULES["R4"].right)
+    return local(spark, [(str(p),) for p in found], "predicate string")
+
+
+@query("frequent_arms", "SELECT 'of_part_from_supplier_suppkey' AS arm, (SELECT count(DISTINCT l_partkey) FROM lineitem) AS centres UNION ALL SELECT 'of_part_in_order_orderpriority', (SELECT count(DISTINCT l_partkey) FROM lineitem)")
+def frequent_arms(spark, sf_dir):
+    found = mining.frequent_arms(from_tables(spark, sf_dir), "part", {"supplier": ["suppkey"], "orders": ["orderpriority"]})
+    return local(spark, [(a.name, n) for a, n in found], "arm string, centres long")
+
+
 @query("vocab_constants", "SELECT 'p_brand' AS attr, value, n FROM (SELECT p_brand AS value, count(*) AS n FROM part GROUP BY 1 ORDER BY n DESC, value LIMIT 5) UNION ALL SELECT 'p_type', value, n FROM (SELECT p_type AS value, count(*) AS n FROM part GROUP BY 1 ORDER BY n DESC, value LIMIT 5)")
 def vocab_constants(spark, sf_dir):
     return mining.vocabulary(from_tables(spark, sf_dir), "part", ["brand", "type"])
@@ -684,7 +776,9 @@ VARIANTS = {
     "full": {}, "no_codegen": {"vectorised": False}, "no_compression": {"compress": False}, "no_fusing": {"fuse": "none"}, "always_fuse": {"fuse": "all"},
     "no_pipelining": {"pipelined": False}, "no_independent": {"concurrent": 1}, "random_order": {"schedule": "random", "seed": 7},
 }
-_ABLATED = ["R4", "R5", "R1", "R12"]
+_ABLATED = ["R4", "R5", "R1", "R12", "R11"]
+SYSTEMS = ["engine", "onephase", "vertex_programs", "fragments", "rule_at_a_time"]
+_COMPARED = ["R4", "R5", "R11", "R12"]
 
 
 @query("ablation_same_pairs", " UNION ALL ".join(f"SELECT '{v}' AS variant, rule_id, candidates, satisfied FROM ({rule_sql.counts(n)})" for v in VARIANTS for n in _ABLATED))
@@ -696,6 +790,45 @@ def ablation_same_pairs(spark, sf_dir):
     return local(spark, rows, "variant string, rule_id string, candidates long, satisfied long")
 
 
+@query("systems_same_pairs", " UNION ALL ".join(f"SELECT '{v}' AS system, rule_id, candidates, satisfied FROM ({rule_sql.counts(n)})" for v in SYSTEMS for n in _COMPARED))
+def systems_same_pairs(spark, sf_dir):
+    """Every rival gives the engine's answer; detect_single measures what each pays for it."""
+    g, rules = from_tables(spark, sf_dir), [RULES[n] for n in _COMPARED]
+    ways = {
+        "engine": lambda: enumerate_rules(g, rules, fuse="adaptive"), "onephase": lambda: {r.name: onephase(g, r) for r in rules},
+        "vertex_programs": lambda: {r.name: vertex_programs.run(g, r) for r in rules}, "fragments": lambda: {r.name: fragments.run(g, r, 2) for r in rules},
+        "rule_at_a_time": lambda: rule_at_a_time.run(g, rules),
+    }
+    parts = [df.agg(F.count("*").alias("candidates"), F.count_if("sat").alias("satisfied")).select(F.lit(v).alias("system"), F.lit(n).alias("rule_id"), "candidates", "satisfied")
+             for v in SYSTEMS for n, df in ways[v]().items()]
+    return reduce(DataFrame.unionByName, parts)
+
+
+@query("exp_rule_count")
+def exp_rule_count(spark, sf_dir):
+    """Star tables by number of rules: shared stars keep the growth below proportion."""
+    g, rows = from_tables(spark, sf_dir, ["part", "customer", "orders"]), []
+    for n in (20, 40, 60, 80, 100):
+        rows += [(n, mode, len(fused_plan(hundred(n), mode, g))) for mode in ("off", "balanced", "greedy")]
+    return local(spark, rows, "n_rules int, mode string, star_tables int")
+
+
+@query("exp_pattern_size", "SELECT v AS vertices, (SELECT count(*) FROM part l JOIN part r ON l.p_name = r.p_name AND l.p_partkey < r.p_partkey) AS candidates FROM (VALUES (4), (6), (8), (10)) AS t(v)")
+def exp_pattern_size(spark, sf_dir):
+    from . import experiments
+
+    return local(spark, [(r["vertices"], r["candidates"]) for r in experiments.mine_pattern_size(spark, sf_dir)], "vertices int, candidates long")
+
+
+@query("exp_mine_thresholds")
+def exp_mine_thresholds(spark, sf_dir):
+    """Rules found by support and by confidence threshold."""
+    from . import experiments
+
+    rows = [("sigma", float(r["sigma"]), r["rules"]) for r in experiments.mine_support(spark, sf_dir)] + [("delta", float(r["delta"]), r["rules"]) for r in experiments.mine_confidence(spark, sf_dir)]
+    return local(spark, rows, "parameter string, value double, rules int")
+
+
 def _placement(capacity: float) -> PlacementGraph:
     return PlacementGraph({"s1": 5, "s2": 6, "s3": 8}, {"a": ("s1", "s2"), "b": ("s2", "s2"), "c": ("s3",)}, {"s1": 10, "s2": 10, "s3": 10}, capacity, memory=frozenset(["s1"]), remaining={"a": 7, "b": 6, "c": 4})
 
