@@ -1,31 +1,56 @@
-"""A supervised pair matcher without rules: logistic regression over similarity features."""
+"""A supervised pair matcher: logistic regression over similarity features, alone or as a predicate inside rules."""
 
 from __future__ import annotations
 
-from pyspark.ml.classification import LogisticRegression
+from collections.abc import Callable
+
+from pyspark.ml.classification import LogisticRegression, LogisticRegressionModel
 from pyspark.ml.feature import VectorAssembler
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from ..models import similarity
 
 FEATURES = ["same_text", "word_jaccard", "edit", "length_gap"]
 
 
+def feature_columns(left: Column, right: Column) -> dict[str, Column]:
+    """The features of two texts; each is the same when the texts change places."""
+    a, b = F.lower(F.trim(left)), F.lower(F.trim(right))
+    longest = F.greatest(F.length(a), F.length(b), F.lit(1))
+    return {
+        "same_text": (a == b).cast("double"),
+        "word_jaccard": F.coalesce(similarity.score("jaccard", left, right), F.lit(0.0)),
+        "edit": 1 - F.levenshtein(a, b) / longest,
+        "length_gap": F.abs(F.length(a) - F.length(b)) / longest,
+    }
+
+
 def features(pairs: DataFrame) -> DataFrame:
     """pairs with columns a_text, b_text get the feature columns."""
-    a, b = F.lower(F.trim("a_text")), F.lower(F.trim("b_text"))
-    longest = F.greatest(F.length(a), F.length(b), F.lit(1))
-    return (
-        pairs.withColumn("same_text", (a == b).cast("double"))
-        .withColumn("word_jaccard", F.coalesce(similarity.score("jaccard", F.col("a_text"), F.col("b_text")), F.lit(0.0)))
-        .withColumn("edit", 1 - F.levenshtein(a, b) / longest)
-        .withColumn("length_gap", F.abs(F.length(a) - F.length(b)) / longest)
-    )
+    return pairs.withColumns(feature_columns(F.col("a_text"), F.col("b_text")))
+
+
+def _assembled(pairs: DataFrame) -> DataFrame:
+    return VectorAssembler(inputCols=FEATURES, outputCol="features", handleInvalid="keep").transform(features(pairs))
+
+
+def fit(train: DataFrame) -> LogisticRegressionModel:
+    """train has a_text, b_text and label."""
+    return LogisticRegression(labelCol="label", maxIter=50).fit(_assembled(train).withColumn("label", F.col("label").cast("double")))
+
+
+def as_score(model: LogisticRegressionModel) -> Callable[[Column, Column], Column]:
+    """The fitted matcher as an expression over two texts (0 to 1): what `similarity.register` takes."""
+    weights, bias = dict(zip(FEATURES, map(float, model.coefficients), strict=True)), float(model.intercept)
+
+    def score(left: Column, right: Column) -> Column:
+        made = feature_columns(left, right)
+        return 1 / (1 + F.exp(-(F.lit(bias) + sum(made[f] * F.lit(w) for f, w in weights.items()))))
+
+    return score
 
 
 def fit_predict(train: DataFrame, pairs: DataFrame) -> DataFrame:
     """pairs with predicted (0.0 or 1.0); train has a_text, b_text and label."""
-    assemble = VectorAssembler(inputCols=FEATURES, outputCol="features", handleInvalid="keep")
-    model = LogisticRegression(labelCol="label", maxIter=50).fit(assemble.transform(features(train)).withColumn("label", F.col("label").cast("double")))
-    scored = model.transform(assemble.transform(features(pairs)))
+    scored = fit(train).transform(_assembled(pairs))
     return scored.select(*pairs.columns, F.col("prediction").alias("predicted"))

@@ -9,7 +9,8 @@ from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, functions as F
 
 from ..models import similarity
-from ..rules.rule import Cross, Model, Rule, Unary
+from ..rules.rule import LEARNED, Cross, Model, Rule, Unary
+from . import buckets
 from .reach import COMPARE
 
 cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
@@ -84,6 +85,8 @@ def scalar_condition(p, listed: dict[str, bool]) -> Column:
     name = lambda side, arm: ("x" if side == "l" else "y") if arm == "id" else f"{side}_{arm}"
     a, b = F.col(name("l", p.left)), F.col(name("r", p.right))
     if isinstance(p, Model):
+        if p.name in LEARNED:
+            return condition(p, listed)
         model, theta = similarity.SCALAR[p.name], p.theta
         return F.udf(lambda u, v: u is not None and v is not None and model(u, v) >= theta, "boolean")(a, b)
     op = p.op
@@ -119,8 +122,10 @@ def combine(rule: Rule, left, right, strategy: str = "auto", reflexive: bool = F
     equal = [p for p in cross if isinstance(p, Cross) and p.op == "="]
     ordered = [p for p in cross if isinstance(p, Cross) and p.op in ("<", "<=", ">", ">=")]
     if strategy == "auto":
-        models = [p for p in cross if isinstance(p, Model)]
-        tight = any(p.name.endswith("jaccard") and p.theta >= PREFIX_THETA for p in models)
+        models = [p for p in cross if isinstance(p, Model) and p.name not in LEARNED]
+        tight = any(p.name in ("jaccard", "token_jaccard") and p.theta >= PREFIX_THETA for p in models)
+        if any(isinstance(p, Model) for p in cross) and not (models or equal or ordered):
+            raise CannotBound("a learned score needs an equality, an order or an indexed model beside it")
         strategy = "similarity" if tight else "bucket" if equal else "range" if ordered else "similarity" if models else "product"
     same_label = rule.left.center == rule.right.center
     apart = None
@@ -178,7 +183,9 @@ def _bucket(rule, lf, rf, listed, equal, apart):
         for c in [apart, *[condition(p, listed) for p in sorted(rest, key=_weight)]]:
             pairs = pairs.where(c) if c is not None else pairs
         return pairs
-    first = lists[0]  # one list predicate unfolds into keys; the others are tested on lists
+    first = lists[0]  # one list predicate unfolds into keys, the one that lets the fewest pairs meet; the others are tested on lists
+    if len(lists) > 1:
+        first = lists[buckets.choose_key(lf, rf, [(_column("l", p.left), _column("r", p.right)) for p in lists], listed)]
     a, b = _column("l", first.left), _column("r", first.right)
     read_l = {f"l_{n}" for n in _read(rule, rest, first, "l")}
     read_r = {f"r_{n}" for n in _read(rule, rest, first, "r")}
@@ -235,9 +242,9 @@ def _range(rule, lf, rf, listed, ordered, apart, bins: int | None = None):
 
 
 def _similarity(rule, lf, rf, apart):
-    models = [p for p in rule.cross if isinstance(p, Model)]
+    models = [p for p in rule.cross if isinstance(p, Model) and p.name not in LEARNED]
     if not models:
-        raise CannotBound("no model")
+        raise CannotBound("no model that finds its candidates")
     first = models[0]
     a, b = _column("l", first.left), _column("r", first.right)
     met = similarity.candidates(first.name, lf.select("x", F.col(a).alias("value")), rf.select("y", F.col(b).alias("value")), first.theta)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 import re
 import sys
+from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
@@ -12,6 +13,7 @@ from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, functions as F
 
 from ..facts.entities import stage_folder, staged
+from ..rules.rule import LEARNED, MODELS
 
 cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
 
@@ -32,7 +34,20 @@ def cosine(u: Column, v: Column) -> Column:
     return F.try_divide(dot(u, v), F.sqrt(dot(u, u)) * F.sqrt(dot(v, v)))
 
 
+def register(name: str, expression: Callable[[Column, Column], Column]) -> None:
+    """Makes a learned score a predicate: name(l.arm, r.arm)>=theta in rules.
+
+    It must not change when its arguments change places.  It finds no candidates itself, so a
+    rule needs an equality or an indexed model beside it.
+    """
+    if name in MODELS:
+        raise ValueError(f"{name} is a model already")
+    LEARNED[name] = expression
+
+
 def score(name: str, a: Column, b: Column) -> Column:
+    if name in LEARNED:
+        return LEARNED[name](a, b)
     if name == "jaccard":
         return jaccard(tokens(a), tokens(b))
     if name == "token_jaccard":

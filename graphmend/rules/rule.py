@@ -9,6 +9,7 @@ from dataclasses import dataclass
 OPERATORS = ("<=", ">=", "!=", "=", "<", ">")
 FLIP = {"<": ">", ">": "<", "<=": ">=", ">=": "<=", "=": "=", "!=": "!="}
 MODELS = ("jaccard", "token_jaccard", "cosine", "contains")
+LEARNED: dict = {}  # name -> expression over two leaves, symmetric in them; see similarity.register
 
 
 class RuleError(ValueError):
@@ -165,7 +166,7 @@ class Rule:
         for p in (*self.when, self.then):
             if not isinstance(p, Model) and p.op not in OPERATORS:
                 raise RuleError(f"unknown operator {p.op}")
-            if isinstance(p, Model) and p.name not in MODELS:
+            if isinstance(p, Model) and p.name not in MODELS and p.name not in LEARNED:
                 raise RuleError(f"unknown model {p.name}")
         return self
 

@@ -6,14 +6,14 @@ from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from ..baselines import block_compare, common_arms, fragments, general_pattern, majority, pair_classifier, rule_at_a_time, vertex_programs
+from ..baselines import block_compare, common_arms, fragments, general_pattern, learned_values, majority, pair_classifier, rule_at_a_time, vertex_programs
 from ..facts.entities import merge_entities
 from ..facts.ledger import TrustLedger, seed_counts, seed_facts
 from ..fuse.adaptive import Marks, pick_mode
 from ..fuse.estimate import Statistics
 from ..fuse.split import fuse as fuse_stars
 from ..fuse.split import lift, saving, split, work_ratio
-from ..match import stars
+from ..match import buckets, stars
 from ..match.enumerate import bruteforce, enumerate_rules, exists_match, fused_plan, onephase
 from ..match.reach import reach, walk
 from ..measure.accuracy import f1, fp_fn_delta
@@ -326,6 +326,21 @@ def bucket_key_choice(spark, sf_dir):
     return reduce(DataFrame.unionByName, [one(c) for c in ("p_name", "p_brand", "p_type")])
 
 
+_PACKED = """
+WITH s AS (SELECT p_partkey, p_brand, p_type, count(DISTINCT s_suppkey) AS n FROM part JOIN lineitem ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY ALL),
+b AS (SELECT p_brand AS bucket, count(*) AS n_rows, CAST(sum(16 + 8 * 3 + 8 * n) AS BIGINT) AS bytes FROM s GROUP BY 1)
+SELECT bucket, n_rows, bytes, CAST(ceil(bytes / 4096.0) AS INTEGER) AS parts FROM b"""
+
+
+@query("bucket_packing", _PACKED)
+def bucket_packing(spark, sf_dir):
+    """What the buckets of a star table weigh, and how many tasks of 4 KB each is dealt to."""
+    half = _whole_half("R7")
+    rows, columns = stars.retrieve(stars.match_star(from_tables(spark, sf_dir), lift(half)), half)
+    rows = rows.select("center", *[F.col(columns[n][0]).alias(n) for n in ("brand", "type", "sup")])
+    return buckets.loads(rows, "brand", ["sup"], target_bytes=4096)
+
+
 # Fusing ----------------------------------------------------------------------
 
 
@@ -729,19 +744,33 @@ def block_compare_r4(spark, sf_dir):
     return block_compare.run(from_tables(spark, sf_dir, ["part"]).table("part"), "vid", ["p_brand", "p_name", "p_type"])
 
 
-@query("matcher_predictions")
-def matcher_predictions(spark, sf_dir):
-    """Logistic regression on name pairs of one price and size; 80/20 by the key's last two digits."""
+def _labelled_pairs(spark, sf_dir):
+    """Parts with copies, their pairs of one type and size with texts and labels, and the fold of a pair by its first key."""
     g, truth = _noisy_parts(spark, sf_dir)
     part = g.table("part")
     pairs = block_compare.run(part, "vid", ["p_type", "p_size"]).join(truth.withColumn("label", F.lit(1)), ["x", "y"], "left").fillna(0, ["label"])
     text = part.select("vid", F.concat_ws(" ", "p_name", "p_brand", F.col("p_retailprice").cast("string")).alias("text"))
     pairs = pairs.join(text.select(F.col("vid").alias("x"), F.col("text").alias("a_text")), "x").join(text.select(F.col("vid").alias("y"), F.col("text").alias("b_text")), "y")
-    fold = F.pmod(F.floor(F.col("x") / 10) * 7 + F.col("x"), F.lit(10))
+    return g.with_label("part", part.join(text.withColumnRenamed("text", "p_text"), "vid")), pairs, F.pmod(F.floor(F.col("x") / 10) * 7 + F.col("x"), F.lit(10))
+
+
+@query("matcher_predictions")
+def matcher_predictions(spark, sf_dir):
+    """Logistic regression on name pairs of one type and size; 80/20 by the key's last two digits."""
+    _, pairs, fold = _labelled_pairs(spark, sf_dir)
     scored = pair_classifier.fit_predict(pairs.where(fold < 8), pairs.where(fold >= 8))
     return scored.select("x", "y", "label", "predicted")
 
 
+@query("matcher_in_rule")
+def matcher_in_rule(spark, sf_dir):
+    """The learned matcher as a predicate of a rule: copies among parts of one type and size."""
+    g, pairs, fold = _labelled_pairs(spark, sf_dir)
+    similarity.register("part_matcher", pair_classifier.as_score(pair_classifier.fit(pairs.where(fold < 8))))
+    rule = parse_rule("ER: part[type, size, text] ~ part[type, size, text] : l.type=r.type & l.size=r.size & part_matcher(l.text,r.text)>=0.5 -> l.id=r.id")
+    return enumerate_rules(g, [rule])["ER"].select("x", "y")
+
+
 @query("matcher_only_f1")
 def matcher_only_f1(spark, sf_dir):
     scored = matcher_predictions(spark, sf_dir)
@@ -764,6 +793,28 @@ def majority_f1(spark, sf_dir):
     return f1(found, truth.select("vid", "good"), ["vid", "good"], "majority")
 
 
+_BAYES = f"""
+WITH names AS (SELECT n_name, coalesce(lead(n_name) OVER (ORDER BY n_name), first_value(n_name) OVER (ORDER BY n_name)) AS next FROM (SELECT DISTINCT n_name FROM customer JOIN nation ON c_nationkey = n_nationkey)),
+c AS (SELECT c_custkey, c_mktsegment, c_nationkey, n_name AS good, CASE WHEN {_CORRUPT} THEN next ELSE n_name END AS seen, {_TRUST} AS trusted FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN names USING (n_name)),
+t AS (SELECT * FROM c WHERE trusted), k AS (SELECT count(DISTINCT c_mktsegment) AS k1, count(DISTINCT c_nationkey) AS k2 FROM t),
+p AS (SELECT seen AS value, count(*) AS n FROM t GROUP BY 1), a AS (SELECT seen AS value, c_mktsegment, count(*) AS n1 FROM t GROUP BY ALL), b AS (SELECT seen AS value, c_nationkey, count(*) AS n2 FROM t GROUP BY ALL),
+s AS (SELECT c_custkey, seen, good, trusted, value, round(ln(n) + ln((coalesce(n1, 0) + 1) / (n + k1)) + ln((coalesce(n2, 0) + 1) / (n + k2)), 9) AS score
+FROM c CROSS JOIN p CROSS JOIN k LEFT JOIN a USING (value, c_mktsegment) LEFT JOIN b USING (value, c_nationkey)),
+g AS (SELECT c_custkey, seen, good, trusted, first(value ORDER BY score DESC, value) AS predicted FROM s GROUP BY ALL), f AS (SELECT * FROM g WHERE NOT trusted AND predicted <> seen),
+n AS (SELECT count(*) AS found, (SELECT count(*) FROM customer WHERE {_CORRUPT}) AS truth, count(*) FILTER (WHERE seen <> good AND predicted = good) AS hit FROM f)
+SELECT 'learned' AS task, found, truth, hit, round(coalesce(hit / nullif(found, 0), 0), 6) AS precision, round(hit / truth, 6) AS recall, round(2 * hit / (found + truth), 6) AS f1 FROM n"""
+
+
+@query("learned_values_f1", _BAYES)
+def learned_values_f1(spark, sf_dir):
+    noisy, truth, _ = _noisy_customers(spark, sf_dir)
+    table = noisy.table("customer")
+    trusted = F.pmod(F.col("vid") * 11 + 5, F.lit(100)) < 3
+    guess = learned_values.fit_predict(table.withColumn("trusted", trusted), "vid", ["c_mktsegment", "c_nationkey"], "c_country", F.col("trusted"))
+    found = guess.join(table.select("vid", "c_country", trusted.alias("t")), "vid").where("not t and predicted <> c_country").select("vid", F.col("predicted").alias("good"))
+    return f1(found, truth.select("vid", "good"), ["vid", "good"], "learned")
+
+
 @query("general_cycle_pattern", "SELECT DISTINCT o_custkey AS c, l_orderkey AS o, s_suppkey AS s, c_nationkey AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey AND s_nationkey = c_nationkey")
 def general_cycle_pattern(spark, sf_dir):
     """A cycle: an order's customer and one of its suppliers live in one nation."""
