@@ -93,29 +93,65 @@ def candidates(name: str, left: DataFrame, right: DataFrame, theta: float) -> Da
     raise ValueError(name)
 
 
+def _prefixes(sets: DataFrame, theta: float) -> DataFrame:
+    """The rarest tokens of each set that a similar one must share: id, sides, n, token, its place i from the rarest.
+
+    A token is one number, its frequency and 20 bits of its hash: tokens that share a number
+    only make more candidates, as equal numbers sort together in every set.
+    """
+    long = sets.select("id", "in_l", "in_r", F.explode("s").alias("word"))
+    counts = long.groupBy("word").agg((F.count("*") * (1 << 20) + F.pmod(F.xxhash64("word"), F.lit(1 << 20))).alias("token"))
+    ranked = long.join(counts, "word").groupBy("id").agg(F.first("in_l").alias("in_l"), F.first("in_r").alias("in_r"), F.sort_array(F.collect_list("token")).alias("r")).withColumn("n", F.size("r"))
+    length = (F.col("n") - F.ceil(F.col("n") * theta - 1e-9) + 1).cast("int")
+    return ranked.select("id", "in_l", "in_r", "n", F.posexplode(F.slice("r", F.lit(1), length)).alias("i", "token")).withColumn("i", F.col("i") + 1)
+
+
+def similar_sets(sets: DataFrame, theta: float) -> DataFrame:
+    """Pairs (a, b) of ids of different sets (id, s, in_l, in_r) with Jaccard theta or more and one on either side.
+
+    Prefix filter: tokens are ordered from the rarest, and the longer of two similar sets
+    shares one of its first n - ceil(theta n) + 1 tokens with an even shorter prefix of the
+    other.  Sets meet by token and band of lengths; lengths and the tokens' places bound the overlap before any set is fetched; then
+    the sets are compared.
+    """
+    prefix = staged(_prefixes(sets, theta), f"{stage_folder(sets.sparkSession)}/prefix")
+    share = 2 * theta / (1 + theta)
+    short = prefix.where(F.col("i") <= F.col("n") - F.ceil(F.col("n") * share - 1e-9) + 1)
+    band = F.floor(F.log("n") / (math.log(1 / min(theta, 0.999)) + 1e-6))  # similar sets lie in one band of lengths or in neighbouring ones
+    one, two = (f.select("token", w.alias("band"), *[F.col(c).alias(f"{c}_{k}") for c in ("id", "n", "i", "in_l", "in_r")])
+                for f, k, w in ((short, "a", band), (prefix, "b", F.explode(F.array(band - 1, band)))))
+    met = one.join(two, ["token", "band"]).where("(n_a < n_b or (n_a = n_b and id_a < id_b)) and ((in_l_a and in_r_b) or (in_r_a and in_l_b))")
+    met = met.where(f"n_a >= {theta!r} * n_b - 1e-9 and least(i_a, i_b) + least(n_a - i_a, n_b - i_b) >= {share / 2!r} * (n_a + n_b) - 1e-9")
+    met = met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")).distinct()
+    full = met.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
+    return full.where(jaccard(F.col("sa"), F.col("sb")) >= theta - 1e-12).select("a", "b")
+
+
 def jaccard_join(left: DataFrame, right: DataFrame, theta: float) -> DataFrame:
-    """All pairs (x, y) of token lists (x|y, t) with Jaccard theta or more, by the prefix filter.
+    """All pairs (x, y) of token lists (x|y, t) with Jaccard theta or more; exact, empty lists match nothing.
 
-    Tokens are ordered from the rarest; two lists that are similar enough share a token among
-    their first n - ceil(theta n) + 1, so only those are joined.  Lengths prune, then the
-    lists themselves are compared.  Exact; empty lists match nothing.  The lists are read
-    several times, so they are written once to the shared folder.
+    Equal lists are one set (told apart by 128 bits), so copies are compared once and only
+    their members are listed, as the answer has it.  A table joined with itself is read once.
     """
-    folder = stage_folder(left.sparkSession)
-    left, right = staged(left.select("x", "t"), f"{folder}/left"), staged(right.select("y", "t"), f"{folder}/right")
-    both = left.select(F.col("t")).unionByName(right.select("t"))
-    counts = both.select(F.explode("t").alias("token")).groupBy("token").agg(F.count("*").alias("df"))
-
-    def prefix(frame, key):
-        long = frame.select(key, F.size("t").alias("n"), F.explode("t").alias("token")).join(counts, "token")
-        ranked = long.groupBy(key).agg(F.first("n").alias("n"), F.sort_array(F.collect_list(F.struct("df", "token"))).alias("s"))
-        length = (F.col("n") - F.ceil(F.col("n") * theta - 1e-9) + 1).cast("int")
-        return ranked.select(key, "n", F.explode(F.slice("s", F.lit(1), length)).alias("s")).select(key, F.col("n").alias(f"n_{key}"), "s.token")
-
-    met = prefix(left, "x").join(prefix(right, "y"), "token")
-    met = met.where(f"least(n_x, n_y) >= {theta!r} * greatest(n_x, n_y) - 1e-9").select("x", "y").distinct()
-    full = met.join(left.withColumnRenamed("t", "tx"), "x").join(right.withColumnRenamed("t", "ty"), "y")
-    return full.where(jaccard(F.col("tx"), F.col("ty")) >= theta - 1e-12).select("x", "y")
+    spark = left.sparkSession
+    folder = stage_folder(spark)
+    s = F.sort_array("t")
+    name = F.struct(F.xxhash64(s).alias("u"), F.xxhash64(F.lit(1), s).alias("v")).alias("id")
+    named = lambda f, key: f.where("size(t) > 0").select(F.col(key).alias("k"), name, s.alias("s"))
+    rows = staged(named(left, "x"), f"{folder}/left")
+    if left.toDF("k", "t").sameSemantics(right.toDF("k", "t")):
+        other = rows
+        sets = rows.groupBy("id").agg(F.first("s").alias("s")).withColumns({"in_l": F.lit(True), "in_r": F.lit(True)})
+    else:
+        other = staged(named(right, "y"), f"{folder}/right")
+        sides = rows.select("id", "s", F.lit(True).alias("in_l"), F.lit(False).alias("in_r")).unionByName(other.select("id", "s", F.lit(False).alias("in_l"), F.lit(True).alias("in_r")))
+        sets = sides.groupBy("id").agg(F.first("s").alias("s"), F.max("in_l").alias("in_l"), F.max("in_r").alias("in_r"))
+    sets = staged(sets, f"{folder}/sets")
+    pairs = staged(similar_sets(sets, theta), f"{folder}/pairs")
+    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    if theta <= 1:
+        both = both.unionByName(sets.where("in_l and in_r").select(F.col("id").alias("a"), F.col("id").alias("b")))
+    return both.join(rows.select(F.col("id").alias("a"), F.col("k").alias("x")), "a").join(other.select(F.col("id").alias("b"), F.col("k").alias("y")), "b").select("x", "y")
 
 
 def cosine_join(left: DataFrame, right: DataFrame, theta: float, block: int = 2_000) -> DataFrame:

@@ -92,3 +92,21 @@ def test_two_list_predicates_give_the_same_pairs(spark, sf_dir):
     lists = g.table("lineitem").groupBy("l_partkey").agg(F.collect_set("l_suppkey").alias("s"), F.collect_set("l_orderkey").alias("o"))
     both = lists.alias("a").join(lists.alias("b"), F.expr("a.l_partkey < b.l_partkey and arrays_overlap(a.s, b.s) and arrays_overlap(a.o, b.o)"))
     assert pairs[0] == pairs[1] == {(r[0], r[1]) for r in both.select("a.l_partkey", "b.l_partkey").collect()} and pairs[0]
+
+
+@pytest.mark.parametrize("theta", [0.3, 0.5, 0.8, 1.0])
+def test_similar_sets_equal_all_pairs(spark, theta):
+    rng = random.Random(int(theta * 10))
+    words = [f"w{i}" for i in range(30)]
+    lists = [sorted(set(rng.choices(words, weights=range(1, 31), k=rng.randint(1, 14)))) for _ in range(120)]
+    lists += [rng.sample(x, len(x)) for x in rng.choices(lists, k=30)] + [[], [], ["w1"]]
+    rows = list(enumerate(lists))
+    a = spark.createDataFrame(rows, "id long, t array<string>")
+    own = similarity.jaccard_join(a.select(F.col("id").alias("x"), "t"), a.select(F.col("id").alias("y"), "t"), theta)
+    near = lambda p, q: p and q and len(set(p) & set(q)) / len(set(p) | set(q)) >= theta - 1e-12
+    got = [tuple(r) for r in own.collect()]
+    assert len(got) == len(set(got)) and set(got) == {(i, j) for i, p in rows for j, q in rows if near(p, q)}
+    b = spark.createDataFrame([(f"r{i}", t) for i, t in rows if i % 3], "id string, t array<string>")
+    two = similarity.jaccard_join(a.where("id % 2 = 0").select(F.col("id").alias("x"), "t"), b.select(F.col("id").alias("y"), "t"), theta)
+    got = [tuple(r) for r in two.collect()]
+    assert len(got) == len(set(got)) and set(got) == {(i, f"r{j}") for i, p in rows for j, q in rows if i % 2 == 0 and j % 3 and near(p, q)}
