@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import SparkSession
 
-from ..baselines import block_compare, fragments, vertex_programs
+from ..baselines import block_compare, fragments, pair_classifier, vertex_programs
 from ..fuse.adaptive import Marks, profile_marks
 from ..measure.cost import cost_ratio, measured, timed
 from ..measure.sweep import sweep
@@ -41,8 +41,8 @@ def detect_single(spark: SparkSession, sf_dir: str, systems=("engine", "vertex_p
 
 
 def accuracy(spark: SparkSession, sf_dir: str) -> list[dict]:
-    """F1 of rules against a learned matcher (entities) and against the majority (conflicts)."""
-    rows = [("rules", q.f1_entity), ("matcher", q.matcher_only_f1), ("rules", q.f1_conflict), ("majority", q.majority_f1)]
+    """F1 of rules against a learned matcher (entities), and against the majority and a learned resolver (conflicts)."""
+    rows = [("rules", q.f1_entity), ("matcher", q.matcher_only_f1), ("rules", q.f1_conflict), ("majority", q.majority_f1), ("learned", q.learned_values_f1)]
     out = []
     for system, fn in rows:
         began = time.time()
@@ -50,6 +50,15 @@ def accuracy(spark: SparkSession, sf_dir: str) -> list[dict]:
     return out
 
 
+def mining_vs_training(spark: SparkSession, sf_dir: str) -> dict:
+    """Seconds to mine rules, seconds to train the pair matcher, and their ratio."""
+    g = from_tables(spark, sf_dir)
+    _, pairs, fold = q._labelled_pairs(spark, sf_dir)
+    mining = timed(lambda: mine(g, q._MINE_PART, 1, 0.9), repeats=1)["seconds"]
+    training = timed(lambda: pair_classifier.fit(pairs.where(fold < 8)), repeats=1)["seconds"]
+    return {"mining_seconds": mining, "training_seconds": training, "ratio": mining / training}
+
+
 def scaling(spark_factory: Callable[[int], SparkSession], cores: list[int], job: Callable[[SparkSession], object], price: float = 1.0) -> list[dict]:
     """Seconds, speed-up and cost ratio of a job by number of cores; spark_factory stops the session before and makes one."""
     out: list[dict] = []

@@ -880,6 +880,31 @@ def exp_mine_thresholds(spark, sf_dir):
     return local(spark, rows, "parameter string, value double, rules int")
 
 
+@query("exp_accuracy")
+def exp_accuracy(spark, sf_dir):
+    """F1 of rules and of the learned and counting rivals, on entities and on conflicts."""
+    from . import experiments
+
+    rows = [(r["system"], r["task"], r["precision"], r["recall"], r["f1"]) for r in experiments.accuracy(spark, sf_dir)]
+    return local(spark, rows, "system string, task string, precision double, recall double, f1 double")
+
+
+@query("exp_mining_vs_training")
+def exp_mining_vs_training(spark, sf_dir):
+    from . import experiments
+
+    return local(spark, [tuple(experiments.mining_vs_training(spark, sf_dir).values())], "mining_seconds double, training_seconds double, ratio double")
+
+
+@query("exp_sharing_one_star")
+def exp_sharing_one_star(spark, sf_dir):
+    """One star from reach sets and from common arms: seconds and bytes shuffled."""
+    from . import experiments
+
+    rows = [(r["way"], float(r["seconds"]), float(r["shuffle_read_bytes"])) for r in experiments.sharing_one_star(spark, sf_dir)]
+    return local(spark, rows, "way string, seconds double, shuffle_read_bytes double")
+
+
 def _placement(capacity: float) -> PlacementGraph:
     return PlacementGraph({"s1": 5, "s2": 6, "s3": 8}, {"a": ("s1", "s2"), "b": ("s2", "s2"), "c": ("s3",)}, {"s1": 10, "s2": 10, "s3": 10}, capacity, memory=frozenset(["s1"]), remaining={"a": 7, "b": 6, "c": 4})
 
