@@ -40,9 +40,10 @@ def detect_single(spark: SparkSession, sf_dir: str, systems=("engine", "vertex_p
     return out
 
 
-def accuracy(spark: SparkSession, sf_dir: str) -> list[dict]:
-    """F1 of rules against a learned matcher (entities), and against the majority and a learned resolver (conflicts)."""
-    rows = [("rules", q.f1_entity), ("matcher", q.matcher_only_f1), ("rules", q.f1_conflict), ("majority", q.majority_f1), ("learned", q.learned_values_f1)]
+def accuracy(spark: SparkSession, sf_dir: str, learned: bool = False) -> list[dict]:
+    """F1 of rules against a learned matcher (entities), and against the majority and, if asked, a learned resolver (conflicts)."""
+    rows = [("rules", q.f1_entity), ("matcher", q.matcher_only_f1), ("rules", q.f1_conflict), ("majority", q.majority_f1)]
+    rows += [("learned", q.learned_values_f1)] if learned else []
     out = []
     for system, fn in rows:
         began = time.time()

@@ -885,7 +885,7 @@ def exp_accuracy(spark, sf_dir):
     """F1 of rules and of the learned and counting rivals, on entities and on conflicts."""
     from . import experiments
 
-    rows = [(r["system"], r["task"], r["precision"], r["recall"], r["f1"]) for r in experiments.accuracy(spark, sf_dir)]
+    rows = [(r["system"], r["task"], r["precision"], r["recall"], r["f1"]) for r in experiments.accuracy(spark, sf_dir, learned=True)]
     return local(spark, rows, "system string, task string, precision double, recall double, f1 double")
 
 
