@@ -103,27 +103,24 @@ def op_coalesce_nullif(spark, sf_dir):
 
 def _docs_labels(kind):
     def fn(spark, sf_dir):
-        docs = t(spark, sf_dir, "documents").select("doc_id", "lang").where("doc_id % 3 = 0")
-        labels = t(spark, sf_dir, "labels").where("doc_id % 2 = 0")
-        return docs.join(labels, "doc_id", kind)
+        return t(spark, sf_dir, "documents").select("doc_id", "lang").join(t(spark, sf_dir, "labels"), "doc_id", kind)
 
     fn.__name__ = f"op_join_{kind}"
     return fn
 
 
-_D, _L = "(SELECT doc_id, lang FROM documents WHERE doc_id % 3 = 0)", "(SELECT * FROM labels WHERE doc_id % 2 = 0)"
 for _kind in ("inner", "left", "right", "full"):
-    op(f"SELECT doc_id, lang, quality, toxic FROM {_D} {_kind.upper()} JOIN {_L} USING (doc_id)")(_docs_labels(_kind))
+    op(f"SELECT doc_id, lang, quality, toxic FROM documents {_kind.upper()} JOIN labels USING (doc_id)")(_docs_labels(_kind))
 
 
-@op(f"SELECT doc_id, lang FROM {_D} SEMI JOIN {_L} USING (doc_id)")
+@op("SELECT doc_id, lang FROM documents SEMI JOIN labels USING (doc_id)")
 def op_join_semi(spark, sf_dir):
-    return t(spark, sf_dir, "documents").select("doc_id", "lang").where("doc_id % 3 = 0").join(t(spark, sf_dir, "labels").where("doc_id % 2 = 0"), "doc_id", "left_semi")
+    return t(spark, sf_dir, "documents").select("doc_id", "lang").join(t(spark, sf_dir, "labels"), "doc_id", "left_semi")
 
 
-@op(f"SELECT doc_id, lang FROM {_D} ANTI JOIN {_L} USING (doc_id)")
+@op("SELECT doc_id, lang FROM documents ANTI JOIN labels USING (doc_id)")
 def op_join_anti(spark, sf_dir):
-    return t(spark, sf_dir, "documents").select("doc_id", "lang").where("doc_id % 3 = 0").join(t(spark, sf_dir, "labels").where("doc_id % 2 = 0"), "doc_id", "left_anti")
+    return t(spark, sf_dir, "documents").select("doc_id", "lang").join(t(spark, sf_dir, "labels"), "doc_id", "left_anti")
 
 
 def _hinted(hint):
@@ -361,10 +358,12 @@ def op_limit_offset(spark, sf_dir):
 
 
 def _keys(spark, sf_dir):
-    return t(spark, sf_dir, "customer").where("c_acctbal > 0").select(F.col("c_nationkey").alias("k")), t(spark, sf_dir, "supplier").where("s_suppkey <= 20").select(F.col("s_nationkey").alias("k"))
+    """Nations of customers in credit, and of suppliers in debt."""
+    credit = t(spark, sf_dir, "customer").where("c_acctbal > 0").select(F.col("c_nationkey").alias("k"))
+    return credit, t(spark, sf_dir, "supplier").where("s_acctbal < 0").select(F.col("s_nationkey").alias("k"))
 
 
-_C, _S = "SELECT c_nationkey AS k FROM customer WHERE c_acctbal > 0", "SELECT s_nationkey AS k FROM supplier WHERE s_suppkey <= 20"
+_C, _S = "SELECT c_nationkey AS k FROM customer WHERE c_acctbal > 0", "SELECT s_nationkey AS k FROM supplier WHERE s_acctbal < 0"
 
 
 @op(f"{_C} UNION {_S}")
