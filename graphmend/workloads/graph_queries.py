@@ -29,7 +29,7 @@ from ..tasks import detect as detection
 from ..tasks import mine as mining
 from ..tasks.repair import is_clean, repair
 from . import rule_sql
-from .rules import FAMILIES, RULES, hundred
+from .rules import FAMILIES, RICH, RULES, hundred, star_rules, star_specs
 
 QUERIES: dict = {}
 ORACLE_SQL: dict = {}
@@ -982,3 +982,8 @@ def detect_hundred_rules(spark, sf_dir):
     return local(spark, [(n, c, s) for n, (c, s) in report.counts.items()], "rule_id string, candidates long, satisfied long")
 
 
+@query("detect_star_rules", rule_sql.star_counts(star_specs(), {label: spec[3][0] for label, spec in RICH.items()}))
+def detect_star_rules(spark, sf_dir):
+    """Candidates of 100 generated rules with paths and lists, in one run over fused star tables."""
+    report = run(from_tables(spark, sf_dir), star_rules(), concurrent=8)
+    return local(spark, [(n, c, s) for n, (c, s) in report.counts.items()], "rule_id string, candidates long, satisfied long")

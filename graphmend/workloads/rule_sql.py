@@ -70,3 +70,31 @@ def violations(name: str, kind: str) -> str:
 
 def counts(name: str) -> str:
     return f"SELECT '{name}' AS rule_id, count(*) AS candidates, count(*) FILTER (WHERE sat) AS satisfied, count(*) FILTER (WHERE NOT sat) AS violated FROM ({PAIRS[name]})"
+
+
+#: Of each label with generated star rules: single values (vid first), then (vid, leaf) of the arm with many leaves.
+_STARS = {
+    "part": ("SELECT p_partkey AS vid, p_name AS name, p_brand AS brand, p_type AS type, p_size AS size FROM part", "sup", "SELECT DISTINCT l_partkey AS vid, l_suppkey AS leaf FROM lineitem JOIN supplier ON l_suppkey = s_suppkey"),
+    "customer": (
+        "SELECT c_custkey AS vid, n_regionkey AS region, c_mktsegment AS segment, c_nationkey AS nation FROM customer JOIN nation ON c_nationkey = n_nationkey",
+        "item", "SELECT DISTINCT o_custkey AS vid, l_partkey AS leaf FROM orders JOIN lineitem ON l_orderkey = o_orderkey"),
+    "orders": (
+        "SELECT o_orderkey AS vid, c_nationkey AS nation, o_custkey AS cust, o_orderstatus AS status, o_orderpriority AS priority FROM orders JOIN customer ON o_custkey = c_custkey",
+        "item", "SELECT DISTINCT l_orderkey AS vid, l_partkey AS leaf FROM lineitem"),
+}
+
+
+def star_counts(specs: list[tuple[str, tuple[str, ...], str, str | None, bool]], constants: dict[str, str]) -> str:
+    """Counts of generated star rules S0, S1, ...; constants: the column of a label's constant."""
+    parts, views = [], []
+    for label, (single, _, leaves) in _STARS.items():
+        views += [f"one_{label} AS ({single})", f"many_{label} AS ({leaves})"]
+    for i, (label, keys, target, constant, both) in enumerate(specs):
+        many = _STARS[label][1]
+        on = [f"l.{k} = r.{k}" for k in keys if k != many]
+        if constant:
+            on += [f"{side}.{constants[label]} = '{constant}'" for side in ("lr" if both else "l")]
+        on.append("l.vid <> r.vid" if constant and not both else "l.vid < r.vid")
+        met = f"SELECT DISTINCT l.vid, r.vid AS other, coalesce(l.{target} = r.{target}, false) AS sat FROM one_{label} l JOIN many_{label} a ON a.vid = l.vid JOIN many_{label} b ON b.leaf = a.leaf JOIN one_{label} r ON r.vid = b.vid AND {' AND '.join(on)}"
+        parts.append(f"SELECT 'S{i}' AS rule_id, count(*) AS candidates, count(*) FILTER (WHERE sat) AS satisfied FROM ({met})")
+    return f"WITH {', '.join(views)} {' UNION ALL '.join(parts)}"

@@ -72,3 +72,48 @@ def hundred(n: int = 100) -> list[Rule]:
                             out.append(Rule(f"G{len(out)}", wide, wide, (*when, Unary("l", column, "=", v)), Cross(target, "=", target)))
                             out.append(Rule(f"G{len(out)}", wide, wide, (*when, Unary("l", column, "=", v), Unary("r", column, "=", v)), Cross(target, "=", target)))
     return out[:n]
+
+
+_SUP, _ITEM = "sup <of_part lineitem >from_supplier supplier.s_suppkey", "item <in_order lineitem.l_partkey"
+_BOUGHT = "item <placed_by orders <in_order lineitem.l_partkey"
+_NATION = "region >customer_nation nation.n_regionkey"
+#: Of each label: arms by name, keys of a precondition, consequences, the arm of a constant and its values.
+RICH = {
+    "part": (
+        {"sup": _SUP, "name": "name", "brand": "brand", "type": "type", "size": "size"},
+        [("name", "sup"), ("brand", "size", "sup"), ("brand", "type", "sup"), ("type", "size", "brand", "sup"), ("name", "brand", "sup"), ("name", "size", "sup")], ["type", "brand", "size"],
+        ("type", ["PROMO", "STANDARD", "ECONOMY", "SMALL", "MEDIUM", "LARGE"])),
+    "customer": (
+        {"item": _BOUGHT, "region": _NATION, "segment": "segment=c_mktsegment", "nation": "nation=c_nationkey"},
+        [("nation", "item"), ("region", "segment", "item"), ("nation", "segment", "item")], ["region", "segment", "nation"],
+        ("segment", ["BUILDING", "MACHINERY", "AUTOMOBILE", "HOUSEHOLD", "FURNITURE"])),
+    "orders": (
+        {"item": _ITEM, "nation": "nation >placed_by customer.c_nationkey", "cust": "cust=o_custkey", "status": "status=o_orderstatus", "priority": "priority=o_orderpriority"},
+        [("cust", "item"), ("nation", "item"), ("nation", "priority", "item"), ("cust", "priority", "item")], ["status", "priority", "nation"],
+        ("status", ["F", "O", "P"])),
+}
+
+
+def star_specs(n: int = 100) -> list[tuple[str, tuple[str, ...], str, str | None, bool]]:
+    """(label, keys, consequence, constant, whether both sides hold it) of the first n star rules, labels in turn."""
+    from itertools import chain, zip_longest
+
+    by_label = []
+    for label, (_, keys, targets, (column, values)) in RICH.items():
+        plain = [(label, k, t, None, False) for k in keys for t in targets if t not in k]
+        by_label.append(plain + [(label, k, t, v, both) for _, k, t, _, _ in plain if column not in (*k, t) for v in values for both in (False, True)])
+    return [s for s in chain(*zip_longest(*by_label)) if s][:n]
+
+
+def star_rules(n: int = 100) -> list[Rule]:
+    """Up to n generated rules whose stars have paths of one to three edges, one of them with many leaves."""
+    out = []
+    for i, (label, keys, target, constant, both) in enumerate(star_specs(n)):
+        arms, column = RICH[label][0], RICH[label][3][0]
+        names = [*keys, target] + ([column] if constant else [])
+        star = f"{label}[{', '.join(arms[a] for a in names)}]"
+        when = [f"l.{k}=r.{k}" for k in keys]
+        if constant:
+            when += [f"{side}.{column}='{constant}'" for side in ("lr" if both else "l")]
+        out.append(parse_rule(f"S{i}: {star} ~ {star} : {' & '.join(when)} -> l.{target}=r.{target}"))
+    return out
