@@ -27,31 +27,41 @@ def timed(fn: Callable, repeats: int = 5, limit_s: float = 8 * 3600) -> dict:
     return {"seconds": sum(took) / len(took) if took else float("nan"), "runs": len(took), "outcome": outcome.value, "value": value}
 
 
-def stage_totals(spark: SparkSession) -> dict[str, float]:
-    """Sums over all finished stages of this application so far: bytes read, written, shuffled, spilled, and CPU seconds."""
+def stage_totals(spark: SparkSession, after: int = -1) -> dict[str, float]:
+    """Sums over the stages numbered above `after`: bytes read, written, shuffled, spilled, and CPU seconds.
+
+    last: the highest number there is.  complete: 0.0 if Spark has forgotten some of these
+    stages (it keeps spark.ui.retainedStages of them), so that the sums are too small.
+    """
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(60_000)  # the store hears of a stage a moment after its end
     store = spark.sparkContext._jsc.sc().statusStore()
     gateway = spark.sparkContext._gateway
     stages = store.stageList(None, False, False, gateway.new_array(gateway.jvm.double, 0), None)
     out = dict.fromkeys(("input_bytes", "output_bytes", "shuffle_read_bytes", "shuffle_write_bytes", "spill_bytes", "cpu_s"), 0.0)
+    seen = set()
     for i in range(stages.size()):
         s = stages.apply(i)
+        if s.stageId() <= after:
+            continue
+        seen.add(s.stageId())
         out["input_bytes"] += s.inputBytes()
         out["output_bytes"] += s.outputBytes()
         out["shuffle_read_bytes"] += s.shuffleReadBytes()
         out["shuffle_write_bytes"] += s.shuffleWriteBytes()
         out["spill_bytes"] += s.diskBytesSpilled()
         out["cpu_s"] += s.executorCpuTime() / 1e9
-    return out
+    last = max(seen, default=after)
+    return out | {"last": last, "complete": float(len(seen) == last - after)}
 
 
 def measured(spark: SparkSession, fn: Callable) -> dict[str, float]:
-    """What one call costs: wall seconds, I/O volume, shuffle read, busy share of the cores."""
-    before, began = stage_totals(spark), time.time()
+    """What one call costs: wall seconds, I/O volume, shuffle read, busy share of the cores, from its own stages."""
+    before, began = stage_totals(spark)["last"], time.time()
     fn()
-    wall, after = time.time() - began, stage_totals(spark)
-    diff = {k: after[k] - before[k] for k in after}
-    diff |= {"seconds": wall, "io_bytes": diff["input_bytes"] + diff["output_bytes"] + diff["spill_bytes"], "busy": diff["cpu_s"] / max(1e-9, wall * spark.sparkContext.defaultParallelism)}
-    return diff
+    wall = time.time() - began
+    cost = stage_totals(spark, before)
+    cost |= {"seconds": wall, "io_bytes": cost["input_bytes"] + cost["output_bytes"] + cost["spill_bytes"], "busy": cost["cpu_s"] / max(1e-9, wall * spark.sparkContext.defaultParallelism)}
+    return cost
 
 
 def compression_ratio(flat_bytes: float, compact_bytes: float) -> float:

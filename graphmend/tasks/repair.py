@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, functions as F
 
@@ -40,31 +41,35 @@ def _cells(graph: PropertyGraph, label: str, column: str, at: str, name: str) ->
     return graph.table(label).select(F.col("vid").cast("string").alias(at), F.col(column).cast("string").alias(name))
 
 
-def derive(graph: PropertyGraph, rule: Rule, pairs: DataFrame, ledger: TrustLedger) -> DataFrame:
-    """Proposed values (rule_id, label, vid, attr, new) of one rule's pairs, from the ledger as it stands.
+def derive(graph: PropertyGraph, rules: list[Rule], found: dict[str, DataFrame], ledger: TrustLedger) -> DataFrame | None:
+    """Proposed values (rule_id, label, vid, attr, new) of the rules' pairs, from the ledger as it stands.
 
     A constant is proposed for its cell; an equality copies from the side whose cell is
-    trusted to the one whose cell is not.
+    trusted to the one whose cell is not.  The copies of all rules are united before they
+    meet the ledger, so a round joins it twice, however many rules there are.
     """
-    pairs = pairs.select(F.col("x").cast("string").alias("x"), F.col("y").cast("string").alias("y"))
-    head = F.lit(rule.name).alias("rule_id")
-    if isinstance(rule.then, Unary):
-        label, column = _target(rule, rule.then.side)
-        column = graph.attribute(label, column)
-        at = F.col("x" if rule.then.side == "l" else "y")
-        return pairs.select(head, F.lit(label).alias("label"), at.alias("vid"), F.lit(column).alias("attr"), F.lit(str(rule.then.constant)).alias("new")).distinct()
-    out = None
-    for side, here, there in (("l", "x", "y"), ("r", "y", "x")):
-        label, column = _target(rule, side)
-        column = graph.attribute(label, column)
-        other_label, other = _target(rule, "r" if side == "l" else "l")
-        other = graph.attribute(other_label, other)
-        source = ledger.values.where((F.col("label") == other_label) & (F.col("attr") == other)).select(F.col("vid").alias("from_vid"), F.col("val").alias("new"))
-        own = ledger.values.where((F.col("label") == label) & (F.col("attr") == column)).select(F.col("vid").alias("own_vid"))
-        one = pairs.join(source, F.col(there) == F.col("from_vid")).join(own, F.col(here) == F.col("own_vid"), "left_anti")
-        one = one.select(head, F.lit(label).alias("label"), F.col(here).alias("vid"), F.lit(column).alias("attr"), "new").distinct()
-        out = one if out is None else out.unionByName(one)
-    return out
+    constants, copies = [], []
+    for rule in rules:
+        pairs = found[rule.name].select(F.col("x").cast("string").alias("x"), F.col("y").cast("string").alias("y"))
+        head = F.lit(rule.name).alias("rule_id")
+        if isinstance(rule.then, Unary):
+            label, column = _target(rule, rule.then.side)
+            at = F.col("x" if rule.then.side == "l" else "y")
+            constants.append(pairs.select(head, F.lit(label).alias("label"), at.alias("vid"), F.lit(graph.attribute(label, column)).alias("attr"), F.lit(str(rule.then.constant)).alias("new")))
+            continue
+        ends = {side: (label, graph.attribute(label, column)) for side in "lr" for label, column in [_target(rule, side)]}
+        for side, here, there in (("l", "x", "y"), ("r", "y", "x")):
+            (label, column), (other_label, other) = ends[side], ends["r" if side == "l" else "l"]
+            copies.append(pairs.select(
+                head, F.lit(label).alias("label"), F.col(here).alias("vid"), F.lit(column).alias("attr"),
+                F.lit(other_label).alias("from_label"), F.col(there).alias("from_vid"), F.lit(other).alias("from_attr")))
+    parts = [reduce(DataFrame.unionByName, constants).distinct()] if constants else []
+    if copies:
+        source = ledger.values.select(F.col("label").alias("from_label"), F.col("vid").alias("from_vid"), F.col("attr").alias("from_attr"), F.col("val").alias("new"))
+        met = reduce(DataFrame.unionByName, copies).join(source, ["from_label", "from_vid", "from_attr"])
+        met = met.select("rule_id", "label", "vid", "attr", "new").distinct()
+        parts.append(met.join(ledger.values.select("label", "vid", "attr"), ["label", "vid", "attr"], "left_anti").select("rule_id", "label", "vid", "attr", "new"))
+    return reduce(DataFrame.unionByName, parts) if parts else None
 
 
 def repair(graph: PropertyGraph, rules: list[Rule], facts: TrustLedger, max_rounds: int = 1000, everything: bool = False) -> Repair:
@@ -88,17 +93,14 @@ def repair(graph: PropertyGraph, rules: list[Rule], facts: TrustLedger, max_roun
     done, settled = 0, False
     for k in range(1, max_rounds + 1):
         ledger = TrustLedger(values, identities)
-        proposed, same = None, None
+        same = None
         view, batch = (graph, rules) if everything else trusted_batch(graph, rules, ledger)
         found = enumerate_rules(view, batch, touched=touched)
         for rule in rules:
-            pairs = found[rule.name]
             if rule.kind == "duplicate":
-                own = pairs.select(F.lit(rule.left.center).alias("label"), F.col("x").cast("string").alias("x"), F.col("y").cast("string").alias("y"))
+                own = found[rule.name].select(F.lit(rule.left.center).alias("label"), F.col("x").cast("string").alias("x"), F.col("y").cast("string").alias("y"))
                 same = own if same is None else same.unionByName(own)
-            else:
-                new = derive(graph, rule, pairs, ledger)
-                proposed = new if proposed is None else proposed.unionByName(new)
+        proposed = derive(graph, [r for r in rules if r.kind != "duplicate"], found, ledger)
         grown = False
         if same is not None:
             fresh = same.distinct() if all_same is None else same.distinct().join(all_same, ["label", "x", "y"], "left_anti")

@@ -7,8 +7,10 @@ from collections.abc import Callable
 
 from pyspark.sql import SparkSession
 
-from ..baselines import block_compare, fragments, pair_classifier, vertex_programs
+from ..baselines import block_compare, fragments, pair_classifier, rule_at_a_time, vertex_programs
+from ..facts.ledger import seed_facts
 from ..fuse.adaptive import Marks, profile_marks
+from ..match.enumerate import fused_plan
 from ..measure.cost import cost_ratio, measured, timed
 from ..measure.sweep import sweep
 from ..model.graph import from_tables, sample_graph
@@ -16,13 +18,17 @@ from ..plan.run import run
 from ..rules.rule import Arm, Cross, Rule, Star
 from ..tasks.detect import counts
 from ..tasks.mine import mine, sample_report
+from ..tasks.repair import repair
 from . import graph_queries as q
-from .rules import hundred
+from .rules import hundred, star_rules
 
 
-def detect_single(spark: SparkSession, sf_dir: str, systems=("engine", "vertex_programs", "fragments", "block_compare"), n_rules: int = 100, row_budget: int = 5_000_000) -> list[dict]:
+SYSTEMS = ("engine", "vertex_programs", "fragments", "rule_at_a_time", "block_compare")
+
+
+def detect_single(spark: SparkSession, sf_dir: str, systems=SYSTEMS, n_rules: int = 100, row_budget: int = 5_000_000, family: Callable = star_rules) -> list[dict]:
     """Detection time and I/O of the rules by system; a rival stops at its row budget."""
-    g, rules, out = from_tables(spark, sf_dir), hundred(n_rules), []
+    g, rules, out = from_tables(spark, sf_dir), family(n_rules), []
 
     def rival(one: Callable) -> Callable:
         return lambda: [one(r).count() for r in rules]
@@ -31,6 +37,7 @@ def detect_single(spark: SparkSession, sf_dir: str, systems=("engine", "vertex_p
         "engine": lambda: run(g, rules, concurrent=8),
         "vertex_programs": rival(lambda r: vertex_programs.run(g, r, row_budget)),
         "fragments": rival(lambda r: fragments.run(g, r, 2)),
+        "rule_at_a_time": lambda: [df.count() for df in rule_at_a_time.run(g, rules).values()],
         "block_compare": lambda: block_compare.run(g.table("part"), "vid", ["p_brand", "p_type"], "p_name", 0.3).count(),
     }
     for name in systems:
@@ -111,16 +118,33 @@ def mine_pattern_size(spark, sf_dir: str, sizes=(4, 6, 8, 10)) -> list[dict]:
     return sweep("pattern_size", sizes, one)
 
 
-def mine_sampling(spark, sf_dir: str, percents=(10, 20, 50)) -> list[dict]:
+def mine_sampling(spark, sf_dir: str, percents=(10, 20, 50), sigma: int = 8, delta: float = 0.05) -> list[dict]:
+    """Rules found in samples, against those of the whole; a sample's threshold shrinks with the square of its share."""
     g = from_tables(spark, sf_dir)
-    full = mine(g, q._MINE_PART, 8, 0.5)
-    return sweep("percent", percents, lambda p: sample_report(full, mine(sample_graph(g, p, "part"), q._MINE_PART, max(1, 8 * p * p // 10_000), 0.5), p))
+    full = mine(g, q._MINE_PART, sigma, delta, max_rules=1000)
+
+    def one(p: int) -> dict:
+        found = mine(sample_graph(g, p, "part"), q._MINE_PART, max(1, sigma * p * p // 10_000), delta, max_rules=1000)
+        return {"rules": len(full)} | sample_report(full, found, p)
+
+    return sweep("percent", percents, one)
+
+
+#: What the repairs by number of rules trust: keys and consequences of the generated rules, on a share of each label.
+_TRUSTED = {"part": ["name", "brand", "type", "size"], "customer": ["c_mktsegment", "c_nationkey"], "orders": ["o_orderstatus", "o_orderpriority"]}
+
+
+def repair_rule_count(spark, sf_dir: str, sizes=(20, 40, 60, 80, 100), max_rounds: int = 1000) -> list[dict]:
+    """Time of repairing with the first n rules, and star tables a round matches: shared stars keep both below proportion."""
+    g, rules = from_tables(spark, sf_dir, ["part", "customer", "orders"]), hundred()
+    facts = seed_facts(g, _TRUSTED)
 
+    def one(n: int) -> dict:
+        done = repair(g, rules[:n], facts, max_rounds=max_rounds, everything=True)
+        applied = done.fixes.where("state = 'applied'").count()
+        return {"star_tables": len(fused_plan(rules[:n], "greedy", g)), "rounds": done.rounds, "applied": applied, "settled": done.settled}
 
-def repair_rule_count(spark, sf_dir: str, sizes=(20, 40, 60, 80, 100)) -> list[dict]:
-    """Time of enumerating the first n rules: shared stars keep the growth below proportion."""
-    g, rules = from_tables(spark, sf_dir), hundred()
-    return sweep("rules", sizes, lambda n: {"star_tables": run(g, rules[:n], concurrent=8).star_tables})
+    return sweep("rules", sizes, one)
 
 
 def ablation(spark, sf_dir: str, n_rules: int = 20) -> list[dict]:
@@ -129,7 +153,7 @@ def ablation(spark, sf_dir: str, n_rules: int = 20) -> list[dict]:
     for name, options in q.VARIANTS.items():
         held = {}
         cost = measured(spark, lambda o=options, h=held: h.update(report=run(g, rules, **o)))
-        out.append({"variant": name, "seconds": cost["seconds"], "star_bytes": held["report"].star_bytes, "shuffle_read_bytes": cost["shuffle_read_bytes"], "busy": cost["busy"]})
+        out.append({"variant": name, "seconds": cost["seconds"], "star_bytes": held["report"].star_bytes, "shuffle_read_bytes": cost["shuffle_read_bytes"], "busy": cost["busy"], "complete": cost["complete"]})
     return [row | {"time_multiple": row["seconds"] / out[0]["seconds"]} for row in out]
 
 
