@@ -987,3 +987,30 @@ def detect_star_rules(spark, sf_dir):
     """Candidates of 100 generated rules with paths and lists, in one run over fused star tables."""
     report = run(from_tables(spark, sf_dir), star_rules(), concurrent=8)
     return local(spark, [(n, c, s) for n, (c, s) in report.counts.items()], "rule_id string, candidates long, satisfied long")
+
+
+@query("exp_repair_rule_count")
+def exp_repair_rule_count(spark, sf_dir):
+    """Repairs with growing numbers of rules: seconds, rounds, star tables a round matches, cells written."""
+    from . import experiments
+
+    rows = [(r["rules"], float(r["seconds"]), r["star_tables"], r["rounds"], r["applied"], r["settled"]) for r in experiments.repair_rule_count(spark, sf_dir, (5, 10))]
+    return local(spark, rows, "n_rules int, seconds double, star_tables int, rounds int, applied long, settled boolean")
+
+
+@query("exp_sampling")
+def exp_sampling(spark, sf_dir):
+    """Rules mined from samples: recall against all rules, supports scaled back against the true ones."""
+    from . import experiments
+
+    rows = [(r["percent"], r["rules"], r["recall"], r["support_ratio"]) for r in experiments.mine_sampling(spark, sf_dir)]
+    return local(spark, rows, "percent int, n_rules int, recall double, support_ratio double")
+
+
+@query("exp_ablation")
+def exp_ablation(spark, sf_dir):
+    """Costs of every switch turned off, from the stages of its own run."""
+    from . import experiments
+
+    rows = [(r["variant"], float(r["seconds"]), float(r["star_bytes"]), float(r["shuffle_read_bytes"]), float(r["busy"]), r["complete"] == 1) for r in experiments.ablation(spark, sf_dir, 4)]
+    return local(spark, rows, "variant string, seconds double, star_bytes double, shuffle_read_bytes double, busy double, complete boolean")

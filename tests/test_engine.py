@@ -13,6 +13,7 @@ from graphmend.facts.ledger import TrustLedger, seed_facts
 from graphmend.fuse.estimate import Statistics, graph_size
 from graphmend.fuse.split import split
 from graphmend.match.enumerate import enumerate_rules, fused_plan
+from graphmend.measure.cost import measured
 from graphmend.model.graph import PropertyGraph, from_tables
 from graphmend.model.noise import followers
 from graphmend.plan.run import run
@@ -22,7 +23,7 @@ from graphmend.tasks import mine as mining
 from graphmend.tasks.detect import detect
 from graphmend.tasks.repair import repair
 from graphmend.workloads import graph_queries
-from graphmend.workloads.rules import RULES, hundred
+from graphmend.workloads.rules import RULES, hundred, star_rules
 
 
 def _smallest(state: PlacementGraph, rule: str) -> float:
@@ -148,3 +149,18 @@ def test_candidate_predicates_compare_like_with_like(spark, sf_dir):
     said = {str(p) for p in mining.candidate_predicates(g, RULES["R12"].left, RULES["R12"].right)}
     assert any("left='orderkey', op='=', right='orderkey'" in p for p in said) and not any("left='orderkey', op='=', right='status'" in p for p in said)
     assert any("Unary(side='r', arm='status', op='=', constant='F')" in p for p in said)
+
+
+def test_star_rules_have_paths_and_lists():
+    rules = star_rules()
+    assert len(rules) == 100 == len({r.name for r in rules}) and star_rules(7) == rules[:7]
+    assert all(any(a.steps and not a.single for a in r.left.arms) for r in rules)
+
+
+def test_costs_are_of_the_call_alone(spark, sf_dir):
+    orders = spark.read.parquet(f"{sf_dir}/orders.parquet")
+    job = lambda: orders.groupBy("o_custkey").count().write.format("noop").mode("overwrite").save()
+    first, second = measured(spark, job), measured(spark, job)
+    assert first["shuffle_read_bytes"] > 0 and first["complete"] == second["complete"] == 1
+    assert abs(first["shuffle_read_bytes"] - second["shuffle_read_bytes"]) < 0.1 * first["shuffle_read_bytes"]
+    assert measured(spark, lambda: None)["cpu_s"] == 0
