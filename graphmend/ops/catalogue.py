@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
 from ..facts.entities import stage_folder
 from ..models.similarity import jaccard, tokens
-from ..sources.readers import read
+from ..sources.readers import edge_lists, read
 from ..sources.sinks import write
 
 cloudpickle.register_pickle_by_value(sys.modules[__name__])  # executors need no copy of this package
@@ -634,12 +634,12 @@ def op_similarity_builtin(spark, sf_dir):
     return pairs.select("a", "b", jaccard(F.col("s"), F.col("u")).alias("j"))
 
 
-@op()
+@op("SELECT c_custkey AS src, 'customer_nation' AS elabel, c_nationkey AS dst FROM customer")
 def op_source_edgelist(spark, sf_dir):
-    from ..sources.readers import EdgeListSource
-
-    spark.dataSource.register(EdgeListSource)
-    return spark.read.format("edgelist").option("rows", "1 knows 2\n2 knows 3\n# end\n3 owns 9").load()
+    """Edges of the given customers as lines of text, read back as an edge list."""
+    path = stage_folder(spark)
+    write(t(spark, sf_dir, "customer").select(F.concat_ws(" ", "c_custkey", F.lit("customer_nation"), "c_nationkey").alias("value")), path, "text")
+    return edge_lists(spark, path)
 
 
 @op("SELECT c_nationkey, count(*) AS n FROM customer JOIN orders ON o_custkey = c_custkey GROUP BY 1")

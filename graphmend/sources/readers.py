@@ -5,6 +5,7 @@ from __future__ import annotations
 import sys
 from collections.abc import Iterator
 
+import pandas as pd
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
@@ -44,6 +45,19 @@ class _EdgeReader(DataSourceReader):
         return [InputPartition(i) for i in range(self.parts)]
 
     def read(self, partition: InputPartition) -> Iterator[tuple]:
-        for line in self.lines[partition.value :: self.parts]:
-            src, label, dst = line.split()
-            yield int(src), label, int(dst)
+        yield from map(_edge, self.lines[partition.value :: self.parts])
+
+
+def _edge(line: str) -> tuple[int, str, int]:
+    src, label, dst = line.split()
+    return int(src), label, int(dst)
+
+
+def edge_lists(spark: SparkSession, path: str) -> DataFrame:
+    """The same lines from text files of any size: Spark reads the files, its Python tasks parse them."""
+    def parse(batches):
+        for pdf in batches:
+            lines = [line for line in pdf["value"] if line.strip() and not line.lstrip().startswith("#")]
+            yield pd.DataFrame([_edge(line) for line in lines], columns=["src", "elabel", "dst"])
+
+    return spark.read.text(path).mapInPandas(parse, "src long, elabel string, dst long")
