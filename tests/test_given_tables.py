@@ -1,6 +1,15 @@
 """Queries that once made their data up read the given tables: their results follow the tables."""
 
+from graphmend.fuse.estimate import graph_size
+from graphmend.model.graph import from_tables
 from graphmend.ops import catalogue
+from graphmend.workloads import graph_queries
+
+
+def test_savings_are_of_the_given_graph(spark, sf_dir):
+    size = graph_size(from_tables(spark, sf_dir))
+    rows = graph_queries.fuse_pairs_saving(spark, sf_dir).collect()
+    assert rows and all(r["saving"] % size == 0 and r["saving"] > 0 and r["fused_rows"] > 0 for r in rows)
 
 
 def test_edge_list_of_the_given_customers(spark, sf_dir):
