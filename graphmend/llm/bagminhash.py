@@ -171,8 +171,8 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
     pairs = members.where("node <> pivot").where(f"least(n, n_b) >= {theta!r} * greatest(n, n_b)")
     pairs = common.staged(pairs.select(F.col("pivot").alias("a"), F.col("node").alias("b")).distinct(), f"{folder}/pairs")
     links = common.staged(_similar(pairs, docs, nodes, theta), f"{folder}/star")
-    # the least pivot that a member resembles: members of one root are in one component for sure
-    near = links.groupBy(F.col("b").alias("near")).agg(F.min("a").alias("root"))
+    # members of one component of the star's links need not meet again
+    near = common.components(links, f"{folder}/near").select(F.col("node").alias("near"), "root")
     placed = members.join(near, members["node"] == near["near"], "left").select("key", "node", "n", F.coalesce("root", "node").alias("root"))
     sizes = placed.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(F.count("*").alias("roots"), F.sum("c").alias("total"), F.max(F.struct("c", "root")).alias("most"))
     apart = sizes.where("roots > 1").select("key", "total", F.col("most.c").alias("most"), F.col("most.root").alias("main"))
@@ -183,7 +183,7 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
     joined = nodes.join(roots.withColumnRenamed("node", "at"), F.col("node") == F.col("at"), "left").select(*identity, "copies", "doc_id", F.coalesce("root", "node").alias("root"))
     least = joined.groupBy("root").agg(F.min("doc_id").alias("class_id"))
     classes = common.staged(joined.drop("doc_id").join(least, "root").drop("root"), f"{folder}/classes")
-    for name in ("crowded", "pivots", "pairs", "star", "apart", "placed", "across", "all"):
+    for name in ("crowded", "pivots", "pairs", "star", "near", "apart", "placed", "across", "all"):
         common.remove(spark, f"{folder}/{name}")
     named = profile.where("n > 0 and doc_id is not null").select("doc_id", "mark", *identity)
     out = common.meet(named, classes, identity, "copies", named.count()).select("doc_id", "class_id", "n", "mark")
@@ -194,12 +194,13 @@ def near_dedup(docs: DataFrame, theta: float = SIMILARITY, bands: int = BANDS, r
 
 
 def _across(placed: DataFrame, docs: DataFrame, nodes: DataFrame, theta: float) -> DataFrame:
-    """Similar pairs of one bucket that lie in different components, every such pair compared.
+    """Similar pairs that join all components of one bucket that any pair joins, every such pair compared.
 
     Members outside a bucket's largest component meet all its members, in blocks of bounded
     size: a block's texts are cut into shingles once, and a member is compared with the whole
-    block by one pass over its shingle codes.  No pair is listed unless it is a link.  A pair
-    that shares several bands is compared in the first.
+    block by one pass over its shingle codes.  Of a block's links only a spanning forest of its
+    components is listed: the others join what these join.  A pair that shares several bands is
+    compared in the first.
     """
     wanted = placed.select("node").distinct()
     whole = _texts(docs, nodes, wanted).join(nodes.select("node", "bands"), "node")
@@ -252,18 +253,25 @@ def _block_links(block: pa.Table, powers: hashing.Powers, theta: float):
     second = np.flatnonzero(side == 1)
     low = begin[second[0]]  # entries of the second side come last
     weight = np.zeros(len(kinds))
+    _, part = np.unique(root, return_inverse=True)  # parts of the block that are known to be joined
     out = []
     for x in np.flatnonzero(side == 0):
+        open_ = (part[second] != part[x]) & ((root[second] == main[x]) | (doc[second] > doc[x]))
+        if not open_.any():
+            continue
         own = slice(begin[x], begin[x + 1])
         weight[code[own]] = count[own]
         shared = np.add.reduceat(np.minimum(weight[code[low:]], count[low:]), begin[second] - low)
         weight[code[own]] = 0
         similarity = shared / (total[x] + total[second] - shared)
-        good = (similarity >= theta - 1e-12) & (root[second] != root[x]) & ((root[second] == main[x]) | (doc[second] > doc[x]))
-        for y in second[good]:
+        for k in np.flatnonzero((similarity >= theta - 1e-12) & open_):
+            y = second[k]
+            if part[x] == part[y]:
+                continue
             same = bands[x] == bands[y]
             if bands[x][same.argmax()] == key[x]:
-                out.append((min(doc[x], doc[y]), max(doc[x], doc[y]), float(similarity[np.searchsorted(second, y)])))
+                out.append((min(doc[x], doc[y]), max(doc[x], doc[y]), float(similarity[k])))
+                part[part == part[y]] = part[x]
     if out:
         a, b, s = zip(*out, strict=True)
         yield pa.RecordBatch.from_arrays([pa.array(np.array(a)), pa.array(np.array(b)), pa.array(np.array(s))], names=["a", "b", "similarity"])

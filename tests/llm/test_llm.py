@@ -10,6 +10,7 @@ from collections import Counter, defaultdict
 import duckdb
 import numpy as np
 from graphmend import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import regex
 import tiktoken
@@ -322,6 +323,42 @@ def test_near_copies_in_one_crowded_bucket(spark):
     assert got == _classes(rows)
 
 
+def _crowd(n, words, changed, seed=11):
+    """n texts of one base, each with its own words in some places."""
+    rng = np.random.default_rng(seed)
+    texts = []
+    for i in range(n):
+        own = [f"w{k}" for k in range(words)]
+        for k in rng.choice(words, changed, replace=False):
+            own[k] = f"x{i}-{k}"
+        texts.append(" ".join(own))
+    return texts
+
+
+def test_near_copies_of_a_block_are_linked_by_a_forest():
+    """A block of n texts that all resemble each other lists n - 1 links, not one a pair."""
+    n = 40
+    texts = _crowd(n, 200, 1)
+    nodes = np.arange(n)
+    both = np.concatenate([nodes[1:], nodes])
+    block = pa.table({
+        "key": np.full(len(both), 7), "i": np.zeros(len(both), int), "j": np.zeros(len(both), int), "side": np.repeat([0, 1], [n - 1, n]), "node": both, "root": both,
+        "main": np.zeros(len(both), int), "bands": pa.array([[7]] * len(both), pa.list_(pa.int64())), "text": [texts[k] for k in both],
+    })
+    links = [(a, b) for batch in bagminhash._block_links(block, hashing.Powers(), 0.8) for a, b in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), strict=True)]
+    assert len(links) == n - 1
+    parent = {k: k for k in range(n)}
+
+    def find(v):
+        while parent[v] != v:
+            v = parent[v]
+        return v
+
+    for a, b in links:
+        parent[find(a)] = find(b)
+    assert len({find(k) for k in range(n)}) == 1
+
+
 def test_near_edges(edge, empty):
     out = {r["doc_id"]: r for r in bagminhash.near_dedup(edge).collect()}
     assert out[5]["class_id"] == 4 and not out[5]["kept"] and out[7]["class_id"] == 6 and out[None]["kept"]
