@@ -35,8 +35,14 @@ def _assembled(pairs: DataFrame) -> DataFrame:
 
 
 def fit(train: DataFrame) -> LogisticRegressionModel:
-    """train has a_text, b_text and label."""
-    return LogisticRegression(labelCol="label", maxIter=50).fit(_assembled(train).withColumn("label", F.col("label").cast("double")))
+    """train has a_text, b_text and label.
+
+    Pairs of equal features and label are one row that weighs as many, so features are made
+    in one pass and the rounds of the fit read a small table.
+    """
+    made = features(train).groupBy(*FEATURES, F.col("label").cast("double").alias("label")).agg(F.count("*").cast("double").alias("weight"))
+    rows = VectorAssembler(inputCols=FEATURES, outputCol="features", handleInvalid="keep").transform(made)
+    return LogisticRegression(labelCol="label", weightCol="weight", maxIter=50).fit(rows)
 
 
 def as_score(model: LogisticRegressionModel) -> Callable[[Column, Column], Column]:
