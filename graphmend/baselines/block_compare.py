@@ -29,3 +29,21 @@ def among(df: DataFrame, key: str, blocks: list[str], pairs: DataFrame) -> DataF
     side = lambda at, k: df.select(F.col(key).alias(at), *[F.col(b).alias(f"{k}{i}") for i, b in enumerate(blocks)])
     met = pairs.where("x < y").join(side("x", "l"), "x").join(side("y", "r"), "y")
     return met.where(" and ".join(f"l{i} = r{i}" for i in range(len(blocks)))).select("x", "y").distinct()
+
+
+DEALT = 2048  # rows of a block that are compared in one task with as many others
+
+
+def dealt(df: DataFrame, key: str, blocks: list[str]) -> DataFrame:
+    """The rows of df once for each share (blocks, i, j) of their block's pairs; share: the part of the block a row is from.
+
+    A block falls into parts of about DEALT rows by key; parts i and j meet in a share, so
+    every two rows of a block are together in one share that takes one of each part (or both
+    of its only part), and a heavy block is dealt to many tasks.
+    """
+    held = df.where(" and ".join(f"{b} is not null" for b in blocks))
+    parts = held.groupBy(*blocks).agg(F.ceil(F.count("*") / F.lit(DEALT)).alias("_parts"))
+    share = F.pmod(F.xxhash64(key), F.col("_parts")).cast("int")
+    rows = held.join(parts, blocks).withColumn("share", share)
+    rows = rows.withColumn("_other", F.explode(F.sequence(F.lit(0), (F.col("_parts") - 1).cast("int"))))
+    return rows.withColumns({"i": F.least("share", "_other"), "j": F.greatest("share", "_other")}).drop("_other", "_parts")

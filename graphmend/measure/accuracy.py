@@ -19,9 +19,10 @@ def _rates(both: DataFrame, task: str) -> DataFrame:
     return both.select(F.lit(task).alias("task"), "found", "truth", "hit", F.round(zero(p), 6).alias("precision"), F.round(zero(r), 6).alias("recall"), F.round(zero(F.try_divide(2 * F.col("hit"), F.col("found") + F.col("truth"))), 6).alias("f1"))
 
 
-def f1_scored(scored: DataFrame, found: Column, truth: Column, task: str) -> DataFrame:
-    """`f1` of rows that come once each, by whether they were found and whether they are true: one pass."""
-    both = scored.agg(F.count_if(found).alias("found"), F.count_if(truth).alias("truth"), F.count_if(found & truth).alias("hit"))
+def f1_scored(scored: DataFrame, found: Column, truth: Column, task: str, weight: str | None = None) -> DataFrame:
+    """`f1` of rows that come once each, by whether they were found and whether they are true: one pass; weight: how many a row stands for."""
+    many = (lambda c: F.count_if(c)) if weight is None else (lambda c: F.coalesce(F.sum(F.when(c, F.col(weight))), F.lit(0)).cast("long"))
+    both = scored.agg(many(found).alias("found"), many(truth).alias("truth"), many(found & truth).alias("hit"))
     return _rates(both, task)
 
 
