@@ -234,6 +234,38 @@ def as_score(model: LogisticRegressionModel) -> Callable[[Column, Column], Colum
     return score
 
 
+def as_made(model: LogisticRegressionModel) -> tuple[Callable[[Column], Column], Callable[[Column, Column, float], Column]]:
+    """The fitted matcher over what is made of a text once a row: text, words and length; `made` of `similarity.register`.
+
+    The score is made only if its words and lengths let it reach theta with some edit distance.
+    """
+    weights, bias = dict(zip(FEATURES, map(float, model.coefficients), strict=True)), float(model.intercept)
+
+    def make(value: Column) -> Column:
+        text = F.lower(F.trim(value))
+        return F.struct(text.alias("text"), similarity.tokens(value).alias("words"), F.length(text).alias("length"))
+
+    def reaches(a: Column, b: Column, theta: float) -> Column:
+        longest = F.greatest(a["length"], b["length"], F.lit(1))
+        made = {
+            "same_text": (a["text"] == b["text"]).cast("double"), "word_jaccard": F.coalesce(similarity.jaccard(a["words"], b["words"]), F.lit(0.0)),
+            "edit": 1 - F.levenshtein(a["text"], b["text"]) / longest, "length_gap": F.abs(a["length"] - b["length"]) / longest,
+        }
+        exact = 1 / (1 + F.exp(-(F.lit(bias) + sum(made[f] * F.lit(w) for f, w in weights.items())))) >= theta
+        if not 0 < theta < 1:
+            return exact
+        most = F.lit(max(0.0, weights["edit"])) * (1 - made["length_gap"])  # texts differ by their gap at least
+        lacks = math.log(theta / (1 - theta)) - bias - 1e-6 - most - sum(made[f] * F.lit(weights[f]) for f in ("same_text", "length_gap"))
+        if weights["word_jaccard"] > 0:  # what the words must bring, asked of their shared number, which is made once
+            least = F.greatest(lacks / weights["word_jaccard"], F.lit(0.0))
+            possible = similarity.shared_words(a["words"], b["words"]) * (1 + least) >= least * (F.size(a["words"]) + F.size(b["words"])) - 1e-6
+        else:
+            possible = lacks <= 0
+        return F.when(possible, exact).otherwise(F.lit(False))
+
+    return make, reaches
+
+
 def fit_predict(train: DataFrame, pairs: DataFrame) -> DataFrame:
     """pairs with predicted (0.0 or 1.0); train has a_text, b_text and label."""
     scored = fit(train).transform(_assembled(pairs))
