@@ -26,6 +26,12 @@ def f1_scored(scored: DataFrame, found: Column, truth: Column, task: str, weight
     return _rates(both, task)
 
 
+def f1_counts(total: DataFrame, hit: DataFrame, truth: DataFrame, keys: list[str], task: str) -> DataFrame:
+    """`f1` from one row (n) of how many rows were found and those of the true ones among them."""
+    size = lambda df, name: df.select(*keys).distinct().agg(F.count("*").alias(name))
+    return _rates(total.select(F.col("n").alias("found")).crossJoin(size(truth, "truth")).crossJoin(size(hit, "hit")), task)
+
+
 def fp_fn_counts(model: tuple[DataFrame, DataFrame], rules: tuple[DataFrame, DataFrame], truth: DataFrame, keys: list[str]) -> DataFrame:
     """`fp_fn_delta` from one row (n) of how many pairs each gives and those of the true ones among them."""
     size = lambda df, name: df.select(*keys).distinct().agg(F.count("*").alias(name))
